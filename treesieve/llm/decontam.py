@@ -40,7 +40,9 @@ def fingerprints(rows: DataFrame, words: str, *, span: int, gram: int) -> DataFr
     """rows with __grams, all k-gram hashes, and __prints, the winnowed distinct ones.
 
     The arrays are built in steps, each a column of its own: inside a lambda an
-    expression would be evaluated again for every element.
+    expression would be evaluated again for every element.  For the same reason
+    they are exploded by explode_outer: for explode the optimizer infers a
+    filter on the array's size and pushes it, and all these steps, below them.
     """
     width = span - gram + 1
     rows = rows.withColumn("__hashes", F.transform(F.col(words), lambda w: F.xxhash64(w)))
@@ -63,7 +65,7 @@ def item_windows(items: DataFrame, item_id: str, item_text: str, span: int) -> D
     rows = rows.withColumn("__len", F.least(F.size("__words"), F.lit(span)))
     starts = F.sequence(F.lit(0), F.size("__words") - F.col("__len"))
     return (
-        rows.select("__item", "__len", "__words", F.explode(starts).alias("__start"))
+        rows.select("__item", "__len", "__words", F.explode_outer(starts).alias("__start"))
         .select("__item", "__len", F.array_join(F.slice("__words", F.col("__start") + 1, F.col("__len")), " ").alias("__window"))
         .distinct()
     )
@@ -104,10 +106,10 @@ def contaminated_spans(
     if span in lengths:
         ours = windows.where(F.col("__len") == span).withColumn("__words", F.split("__window", " "))
         prints = (
-            fingerprints(ours, "__words", span=span, gram=gram).select(F.explode("__prints").alias("__print")).distinct()
+            fingerprints(ours, "__words", span=span, gram=gram).select(F.explode_outer("__prints").alias("__print")).distinct()
         )
         # rows whose fingerprints meet an item's, with those they share
-        hit = fingerprints(rows, "__words", span=span, gram=gram).select("__id", "__tag", F.explode("__prints").alias("__print"))
+        hit = fingerprints(rows, "__words", span=span, gram=gram).select("__id", "__tag", F.explode_outer("__prints").alias("__print"))
         hit = hit.join(send(prints), "__print").groupBy("__id", "__tag").agg(F.collect_set("__print").alias("__met"))
         near = _again(rows, hit)
         near = near.withColumn("__hashes", F.transform("__words", lambda w: F.xxhash64(w)))
@@ -121,19 +123,19 @@ def contaminated_spans(
                 lambda p: F.sequence(F.greatest(p - (span - gram), F.lit(0)), p),
             )
         )
-        starts = near.withColumn("__start", F.explode(F.array_distinct(around))).where(
+        starts = near.withColumn("__start", F.explode_outer(F.array_distinct(around))).where(
             F.col("__start") + span <= F.size("__words")
         )
         found.append(_windows_at(starts.withColumn("__len", F.lit(span)), "__start", "__len"))
     for length in [n for n in lengths if n < span]:
         ours = windows.where(F.col("__len") == length).withColumn("__words", F.split("__window", " "))
         keyed = ours.withColumn("__hashes", F.transform("__words", lambda w: F.xxhash64(w)))
-        prints = keyed.select(F.explode(_gram_hashes("__words", "__hashes", length)).alias("__print")).distinct()
+        prints = keyed.select(F.explode_outer(_gram_hashes("__words", "__hashes", length)).alias("__print")).distinct()
         every = rows.withColumn("__hashes", F.transform("__words", lambda w: F.xxhash64(w)))
         every = every.withColumn("__grams", _gram_hashes("__words", "__hashes", length)).drop("__hashes")
-        at = every.select("__id", "__tag", F.posexplode("__grams").alias("__start", "__print"))
+        at = every.select("__id", "__tag", F.posexplode_outer("__grams").alias("__start", "__print"))
         at = at.join(send(prints), "__print").groupBy("__id", "__tag").agg(F.collect_set("__start").alias("__starts"))
-        near = _again(rows, at).withColumn("__start", F.explode("__starts"))
+        near = _again(rows, at).withColumn("__start", F.explode_outer("__starts"))
         found.append(_windows_at(near.withColumn("__len", F.lit(length)), "__start", "__len"))
     if not found:
         return spark.createDataFrame([], "__start int, __len int, __window string").join(

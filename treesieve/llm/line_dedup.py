@@ -12,7 +12,7 @@ def line_keys(docs: DataFrame, id_col: str, text_col: str, min_chars: int) -> Da
     """A row (id, tag, pos, h) for each line whose key is long enough to count."""
     text = whole_text(text_col)
     lines = docs.select(
-        F.col(id_col).alias("__id"), text_tag(text).alias("__tag"), F.posexplode(F.split(text, "\n")).alias("__pos", "__line")
+        F.col(id_col).alias("__id"), text_tag(text).alias("__tag"), F.posexplode_outer(F.split(text, "\n")).alias("__pos", "__line")
     )
     key = F.trim(F.col("__line"), F.lit(WHITE))
     return lines.withColumn("__key", key).where(F.length("__key") >= min_chars).select(

@@ -71,11 +71,11 @@ ORACLE_SQL = {
             FROM sides s JOIN shared USING (kind, chosen_id, rejected_id)),
         placed AS (
             SELECT *, coalesce(sum(length(turn_text)) FILTER (k > n_shared) OVER (
-                PARTITION BY kind, chosen_id, rejected_id, side ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS at
+                PARTITION BY kind, chosen_id, rejected_id, side ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS off
             FROM drawn),
         spanned AS (
             SELECT *, CASE WHEN role = 'assistant' AND k > n_shared
-                THEN (at + length(role) + 5)::BIGINT || ':' || (length(text) + 1)::BIGINT END AS span FROM placed)
+                THEN (off + length(role) + 5)::BIGINT || ':' || (length(text) + 1)::BIGINT END AS span FROM placed)
         SELECT kind, chosen_id, rejected_id, any_value(n_shared)::BIGINT AS n_shared,
             sha256(coalesce(string_agg(turn_text, '' ORDER BY k) FILTER (side = 'c' AND k <= n_shared), '')) AS prompt_sha256,
             sha256(coalesce(string_agg(turn_text, '' ORDER BY k) FILTER (side = 'c' AND k > n_shared), '')) AS chosen_sha256,
