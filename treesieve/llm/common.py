@@ -97,7 +97,7 @@ def materialize(df: DataFrame, name: str, *, codec: str = "zstd") -> DataFrame:
 
 def input_bytes(df: DataFrame) -> int:
     """The optimizer's estimate of df's size, 0 where it has none."""
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return size if size < 1 << 56 else 0
 
 
