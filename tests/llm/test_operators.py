@@ -361,7 +361,7 @@ def test_suffixes(spark, seed):
 
 @pytest.mark.parametrize("text", [b"banana", b"aaaaaaaaab", b"mississippi" * 40, bytes(range(256)) * 3, b"z"])
 def test_suffix_array(text):
-    got = suffix_dedup.suffix_array(np.frombuffer(text, np.uint8), 512).tolist()
+    got = suffix_dedup.suffix_array(np.frombuffer(text, np.uint8), 1024).tolist()
     assert got == sorted(range(len(text)), key=lambda k: text[k:])
 
 
