@@ -28,7 +28,7 @@ NO_ID = -(1 << 63)  # stands for a null id, before all others
 #: Items handled at a time; an index among them takes 20 bits.
 CHUNK = 1 << 20
 #: Units that a task gathers before it deals them out.
-FLUSH = 1 << 20
+FLUSH = 1 << 19
 # Odd multipliers of the hashes; any odd numbers do.
 MIX = [U64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)]
 COLUMNS = {"a": U64, "c": U64, "doc": np.int64, "tag": np.int64, "lo": np.int64, "n": np.int64, "src": np.int64}

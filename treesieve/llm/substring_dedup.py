@@ -23,7 +23,7 @@ from .common import materialize, partitions_for
 
 GRAM = 5
 #: Bytes of input files for a bucket of documents, and for a shard of anchors.
-BUCKET_BYTES, SHARD_BYTES = 4 << 20, 4 << 20
+BUCKET_BYTES, SHARD_BYTES = 2 << 20, 2 << 20
 RESULT = "doc bigint, n_words bigint, n_removed bigint, spans array<struct<start:bigint,length:bigint>>, kept string"
 
 
@@ -99,7 +99,7 @@ def _word_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tup
         who = np.array(ids, np.int64).reshape(-1, 2)[text]
         return a, c, who[:, 0], who[:, 1], lo - s[text] + np.array(shift)[text], n
 
-    most = P.CHUNK >> 2  # words at a time
+    most = P.CHUNK >> 3  # words at a time
     parts: list[bytes] = []
     starts: list[int] = []
     ends: list[int] = []
@@ -190,17 +190,19 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
         found = P.from_table(told, P.FOUND)
         doc, tag, text = P.texts_of(texts)
         machine = PhraseAutomaton(length)
-        split = [x.split() for x in text]
         done = set()
         for k, mine in enumerate(P.spans_by_document(found, doc, tag)):
             if not len(mine) or (doc[k], tag[k]) in done:
                 continue
             done.add((doc[k], tag[k]))
+            words = text[k].split()
             for lo, sources in _passages(found["lo"][mine], found["n"][mine], found["src"][mine]):
-                machine.add(machine.ids(split[k][lo : lo + len(sources) + length - 1]), sources)
+                machine.add(machine.ids(words[lo : lo + len(sources) + length - 1]), sources)
         machine.compile()
         out = []
-        for d, words in zip(doc.tolist(), split, strict=True):
+        for k, d in enumerate(doc.tolist()):
+            words = text[k].split()
+            text[k] = b""
             gone = machine.removed(machine.ids(words), d)
             if not gone.any():
                 out.append((d, len(words), 0, [], b" ".join(words).decode("utf-8", "replace")))
