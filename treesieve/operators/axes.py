@@ -154,7 +154,7 @@ def _probe(u: DataFrame, v: DataFrame, r: Relation) -> DataFrame:
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left) or not len(right):
-            return pd.DataFrame({n: [] for n in columns})
+            return right[columns].iloc[:0].astype(object)
         left = left.rename(columns=lambda n: n.removeprefix("u_"))
         left, right = left.sort_values("s"), right.sort_values("s")
         arrays = lambda df: {c: df[c].to_numpy() for c in ("s", "e", "h", "parent_s")}
