@@ -12,9 +12,11 @@ from __future__ import annotations
 
 import hashlib
 import json
+import re
 from functools import lru_cache
 
 import pyarrow as pa
+import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -22,8 +24,10 @@ from .common import whole_text, without
 
 # The white space at which texts are cut.
 CUTS = b" \t\n\x0b\x0c\r"
-#: Fragments that a worker remembers; the cache starts anew beyond it.
-CACHE = 200_000
+#: Fragments in a generation of a worker's cache; it keeps this one and the last.
+CACHE = 150_000
+#: Texts of these characters only are the same under NFC and lowered alike by any Unicode version.
+PLAIN = re.compile("[\\x21-\\x7e\\xa1-\\u02ff]+")
 RESULT = "n_tokens bigint, ids binary, decoded binary"
 
 
@@ -40,6 +44,29 @@ def default_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+Encoded = tuple[bytes, bytes, int]
+
+
+class Cache:
+    """A bounded memory of two generations: what is asked for moves to the younger, the older is dropped whole."""
+
+    def __init__(self, most: int) -> None:
+        self.most = most
+        self.now: dict = {}
+        self.before: dict = {}
+
+    def get(self, key):
+        got = self.now.get(key)
+        if got is None and (got := self.before.get(key)) is not None:
+            self.put(key, got)
+        return got
+
+    def put(self, key, value) -> None:
+        if len(self.now) >= self.most:
+            self.before, self.now = self.now, {}
+        self.now[key] = value
+
+
 class Encoder:
     """One tokenizer file, as read by a worker."""
 
@@ -60,10 +87,14 @@ class Encoder:
         # inside a word no end mark is due
         self.inner = BPE(vocab=model["vocab"], merges=merges) if self.suffix else self.last
         self.alphabet = byte_alphabet()
-        self.inside = self._pairs(model["vocab"])
+        self.letter = [c for c, _ in sorted(self.alphabet.items(), key=lambda x: x[1])]
+        pairs = self._pairs(model["vocab"])
+        self.inside = bytes((a, b) in pairs for a in range(256) for b in range(256))
         for c in CUTS:
-            assert not any((b, c) in self.inside or (c, b) in self.inside for b in range(256)), "white space inside a token"
-        self.cache: dict[bytes, tuple[bytes, bytes, int]] = {}
+            assert not any((b, c) in pairs or (c, b) in pairs for b in range(256)), "white space inside a token"
+        self.words, self.pieces = Cache(CACHE), Cache(CACHE)
+        split = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
+        self.split = regex.compile(split)
 
     def _pairs(self, vocab: dict[str, int]) -> set[tuple[int, int]]:
         """The byte pairs that occur inside some token."""
@@ -73,43 +104,57 @@ class Encoder:
             found.update(p for p in zip(codes, codes[1:], strict=False) if None not in p)
         return found
 
-    def fragments(self, piece: str) -> list[str]:
-        """A pre-token cut wherever the two bytes occur together in no token."""
-        codes = [self.alphabet[c] for c in piece]
-        cuts = [0, *[i for i in range(1, len(codes)) if (codes[i - 1], codes[i]) not in self.inside], len(codes)]
-        return [piece[a:b] for a, b in zip(cuts, cuts[1:], strict=False)]
-
-    def word(self, raw: bytes) -> tuple[bytes, bytes, int]:
-        """Ids and tokens of the text between two cuts, each joined by spaces, and their number."""
+    def fragments(self, piece: bytes) -> list[str]:
+        """A pre-token cut wherever the two bytes occur together in no token, in the vocabulary's letters."""
+        inside, letter = self.inside, self.letter
+        text = "".join([letter[c] for c in piece])
+        cuts = [k for k in range(1, len(piece)) if not inside[piece[k - 1] << 8 | piece[k]]]
+        if not cuts:
+            return [text]
+        return [text[a:b] for a, b in zip([0, *cuts], [*cuts, len(text)], strict=True)]
+
+    def piece(self, text: str) -> Encoded:
+        """Ids and tokens of a normalized pre-token: its fragments one by one, the last with the end mark."""
+        got = self.pieces.get(text)
+        if got is None:
+            parts = self.fragments(text.encode())
+            found = [t for part in parts[:-1] for t in self.inner.tokenize(part)] + self.last.tokenize(parts[-1])
+            got = " ".join([str(t.id) for t in found]).encode(), " ".join([t.value for t in found]).encode(), len(found)
+            if len(text) <= 256:
+                self.pieces.put(text, got)
+        return got
+
+    def word(self, raw: bytes) -> Encoded:
+        """Ids and tokens of the text between two white spaces, each joined by spaces, and their number."""
         text = raw.decode("utf-8", "replace")
-        if any(s in text for s in self.special):
-            found = self.whole.encode(text, add_special_tokens=False)
-            ids, tokens = found.ids, found.tokens
+        if "<" in text and any(s in text for s in self.special):
+            whole = self.whole.encode(text, add_special_tokens=False)
+            return " ".join(map(str, whole.ids)).encode(), " ".join(whole.tokens).encode(), len(whole.ids)
+        if PLAIN.fullmatch(text):
+            pieces = self.split.findall(text.lower())
         else:
-            ids, tokens = [], []
-            pieces = self.whole.pre_tokenizer.pre_tokenize_str(self.whole.normalizer.normalize_str(text))
-            for piece, _ in pieces:
-                parts = self.fragments(piece)
-                for k, part in enumerate(parts):
-                    for t in (self.last if k == len(parts) - 1 else self.inner).tokenize(part):
-                        ids.append(t.id)
-                        tokens.append(t.value)
-        return " ".join(map(str, ids)).encode(), " ".join(tokens).encode(), len(ids)
+            normal = self.whole.normalizer.normalize_str(text)
+            pieces = [normal[a:b] for _, (a, b) in self.whole.pre_tokenizer.pre_tokenize_str(normal)]
+        if len(pieces) == 1:
+            return self.piece(pieces[0])
+        found = [self.piece(p) for p in pieces]
+        return b" ".join([x[0] for x in found]), b" ".join([x[1] for x in found]), sum([x[2] for x in found])
 
     def encode(self, raw: bytes) -> tuple[int, bytes, bytes]:
         """Number of tokens, ids and decoded text of a whole text."""
-        cache, found = self.cache, []
+        words, found = self.words, []
         for w in raw.split():
-            got = cache.get(w)
+            got = words.now.get(w) or words.get(w)
             if got is None:
-                if len(cache) >= CACHE:
-                    cache.clear()
                 got = self.word(w)
                 if len(w) <= 256:
-                    cache[w] = got
+                    words.put(w, got)
             if got[2]:
                 found.append(got)
-        return sum(x[2] for x in found), b" ".join([x[0] for x in found]), b" ".join([x[1] for x in found])
+        if not found:
+            return 0, b"", b""
+        ids, tokens, n = zip(*found, strict=True)
+        return sum(n), b" ".join(ids), b" ".join(tokens)
 
 
 @lru_cache(maxsize=4)
