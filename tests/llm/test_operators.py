@@ -183,7 +183,7 @@ def test_bpe(spark):
         assert r["decoded"] == whole.decode(e.ids, skip_special_tokens=False)
     assert len(got) == len(docs)
     encoder = bpe.encoder(bpe.default_path())
-    assert len(encoder.fragments("ab1cd")) >= 1 and "".join(encoder.fragments("ab-cd#1")) == "ab-cd#1"
+    assert len(encoder.fragments(b"ab1cd\xc3\x80")) > 1 and "".join(encoder.fragments(b"ab-cd#1")) == "ab-cd#1"
 
 
 # ---------------------------------------------------------------- 6
