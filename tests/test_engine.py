@@ -260,7 +260,7 @@ def test_baselines_agree(spark):
     counts = [sorted((r["doc_id"], r["n_matches"]) for r in method(docs, path).collect()) for method in (baselines.library_tree, baselines.lazy_tree, baselines.full_events, baselines.stream_automaton)]
     native = sorted((r["doc_id"], r["n"]) for r in docs.select("doc_id", finish.native_xpath(f"count({path})", "long").alias("n")).collect())
     assert all(x == native for x in counts)
-    assert baselines.library_tree(docs, path).agg(F.min("peak_bytes")).first()[0] > 0
+    assert baselines.library_tree(docs, path, memory=True).agg(F.min("peak_bytes")).first()[0] > 0
 
 
 def test_plans_have_no_nested_loop(forest):

@@ -435,6 +435,14 @@ def cost_recall(spark, sf_dir):
     return reduce(DataFrame.unionByName, out)
 
 
+@query
+def cost_memory(spark, sf_dir):
+    """Whole trees by peak memory against source bytes: documents whose tree takes over five times the source."""
+    docs = sources.document_documents(spark, sf_dir)
+    found = baselines.library_tree(docs, "/doc/line", memory=True).join(docs.select("doc_id", F.octet_length("body").alias("size")), "doc_id")
+    return found.agg(F.count("*").alias("n_docs"), F.count_if(c("peak_bytes") > measures.TREE_FACTOR * c("size")).alias("n_over"))
+
+
 @query
 def cost_completion(spark, sf_dir):
     docs, _ = W.text_index(spark, sf_dir, "documents")

@@ -50,36 +50,41 @@ def _walk(context: list, steps: tuple) -> list:
     return context
 
 
-def _measured(docs: DataFrame, count: Callable[[str], tuple[int, int, int]]) -> DataFrame:
-    """Runs count(body) -> (matches, events, buffered) for each document, with time and peak memory."""
+def _measured(docs: DataFrame, count: Callable[[str], tuple[int, int, int]], memory: bool) -> DataFrame:
+    """Runs count(body) -> (matches, events, buffered) for each document, with time and, if asked for, peak memory.
+
+    Tracing memory slows the work several times, so times are taken without it.
+    """
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
             out = []
             for d, body in zip(frame["doc_id"], frame["body"], strict=True):
-                tracemalloc.start()
+                if memory:
+                    tracemalloc.start()
                 began = time.perf_counter()
                 n, events, buffered = count(body) if body else (0, 0, 0)
                 seconds = time.perf_counter() - began
-                peak = tracemalloc.get_traced_memory()[1]
-                tracemalloc.stop()
+                peak = tracemalloc.get_traced_memory()[1] if memory else None
+                if memory:
+                    tracemalloc.stop()
                 out.append((d, n, peak, seconds, events, buffered))
             yield pd.DataFrame(out, columns=["doc_id", "n_matches", "peak_bytes", "seconds", "n_events", "n_buffered"])
 
     return docs.select("doc_id", "body").mapInPandas(run, RESULT)
 
 
-def library_tree(docs: DataFrame, path: str) -> DataFrame:
+def library_tree(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
     """A whole tree by the standard library, memory recorded."""
     (parsed,) = parse_path(path)
 
     def count(body: str) -> tuple[int, int, int]:
         return len(_walk([minidom.parseString(body)], parsed.steps)), 0, 0
 
-    return _measured(docs, count)
+    return _measured(docs, count, memory)
 
 
-def lazy_tree(docs: DataFrame, path: str) -> DataFrame:
+def lazy_tree(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
     """Pull parsing that builds a tree only below the first step that names a match."""
     (parsed,) = parse_path(path)
     last = parsed.steps[-1]
@@ -98,7 +103,7 @@ def lazy_tree(docs: DataFrame, path: str) -> DataFrame:
                 stack.pop()
         return n, events, 0
 
-    return _measured(docs, count)
+    return _measured(docs, count, memory)
 
 
 def _fits(stack: list, path: Path) -> bool:
@@ -168,7 +173,7 @@ class _Automaton(xml.sax.ContentHandler):
         self.waiting.pop()
 
 
-def stream_automaton(docs: DataFrame, path: str) -> DataFrame:
+def stream_automaton(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
     """A path processor over parse events."""
     (parsed,) = parse_path(path)
 
@@ -177,7 +182,7 @@ def stream_automaton(docs: DataFrame, path: str) -> DataFrame:
         xml.sax.parse(io.BytesIO(body.encode()), handler)
         return handler.n, handler.events, handler.buffered
 
-    return _measured(docs, count)
+    return _measured(docs, count, memory)
 
 
 class _Chain(xml.sax.ContentHandler):
@@ -198,7 +203,7 @@ class _Chain(xml.sax.ContentHandler):
         self.stack.pop()
 
 
-def full_events(docs: DataFrame, path: str) -> DataFrame:
+def full_events(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
     """Every parse event of every document, nothing skipped."""
     (parsed,) = parse_path(path)
 
@@ -207,7 +212,7 @@ def full_events(docs: DataFrame, path: str) -> DataFrame:
         xml.sax.parse(io.BytesIO(body.encode()), handler)
         return handler.n, handler.events, 0
 
-    return _measured(docs, count)
+    return _measured(docs, count, memory)
 
 
 def edge_join(nodes: DataFrame, names: list[str]) -> DataFrame:
