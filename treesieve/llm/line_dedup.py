@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WHITE, ascii_fold_key, text_tag, whole_text, without
+from .common import WHITE, ascii_fold_key, materialize, text_tag, whole_text, without
 
 
 def line_keys(docs: DataFrame, id_col: str, text_col: str, min_chars: int) -> DataFrame:
@@ -52,8 +52,10 @@ def drop_repeated_lines(
     """
     docs = without(docs, "n_lines", "n_dropped")
     lines = line_keys(docs, id_col, text_col, min_chars)
+    # written, so that their size is known to the join: few are broadcast, and beside many a common line's rows can be split
+    repeated = materialize(repeated_keys(lines, min_docs), "repeated-lines")
     gone = (
-        lines.join(repeated_keys(lines, min_docs), "__h")
+        lines.join(repeated, "__h")
         .where(~F.col("__id").eqNullSafe(F.col("__keeper")))
         .groupBy(F.col("__id").alias("__gid"), F.col("__tag").alias("__gtag"))
         .agg(F.collect_set("__pos").alias("__gone"))
