@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 import xxhash
 
-from treesieve.llm import bpe, chat, components, decontam, line_dedup, quality, simhash, substring_dedup, suffix_dedup, url_filter, warc
+from treesieve.llm import bpe, chat, components, decontam, line_dedup, passages, quality, simhash, substring_dedup, suffix_dedup, url_filter, warc
 
 SF = "/root/testdata/sf0.001"
 WORDS = "the a of and passage line model data Éa straße 日本 x1 long-word repeated tokens in on at by".split()
@@ -327,7 +327,7 @@ def brute_phrases(docs, length=13):
 def test_phrases(spark, seed):
     docs = corpus(seed)
     docs += [(200, docs[4][1][:300] + " tail " + docs[9][1][-300:]), (201, " ".join(docs[4][1].split()[3:]) + " x " + docs[4][1])]
-    got = substring_dedup.remove_repeated_phrases(table(spark, docs)).collect()
+    got = substring_dedup.remove_repeated_phrases(table(spark, docs), hot=2 if seed == 2 else 2048).collect()
     assert {r["doc"]: (r["n_words"], r["n_removed"], r["kept"]) for r in got} == brute_phrases(docs)
     assert substring_dedup.remove_repeated_phrases(empty(spark)).count() == 0
 
@@ -354,7 +354,7 @@ def brute_bytes(docs, length=100):
 def test_suffixes(spark, seed):
     docs = corpus(seed)
     docs += [(200, docs[4][1][:300] + " tail " + docs[9][1][-300:]), (201, docs[4][1][5:] + docs[4][1]), (202, "abcdefg" * 60 + "é" * 200)]
-    got = suffix_dedup.remove_repeated_bytes(table(spark, docs)).collect()
+    got = suffix_dedup.remove_repeated_bytes(table(spark, docs), hot=2 if seed == 2 else 2048).collect()
     assert {r["doc"]: (r["n_bytes"], r["n_removed"], len(r["spans"]), bytes(r["kept"])) for r in got} == brute_bytes(docs)
     assert suffix_dedup.remove_repeated_bytes(empty(spark)).count() == 0
 
@@ -365,6 +365,19 @@ def test_suffix_array(text):
     assert got == sorted(range(len(text)), key=lambda k: text[k:])
 
 
+def test_second_anchors_keep_equal_windows_together():
+    r = np.random.default_rng(2)
+    grams = r.integers(0, 1 << 60, 200).astype(np.uint64)
+    grams[[20, 60, 90]] = 7
+    runs = list(passages.second_runs(grams, 7, 120, 77))
+    assert sum(n for _, _, n in runs) == 120
+    for key, start, n in runs:
+        for k in range(start, start + n):
+            window = grams[k : k + 77]
+            (only,) = {x for x, _, _ in passages.second_runs(window, 7, 1, 77)}
+            assert only == key
+
+
 def test_repeated_rows_and_null_ids(spark):
     r = random.Random(5)
     t = sentence(r, 80)
@@ -377,4 +390,5 @@ def test_repeated_rows_and_null_ids(spark):
     got = sorted((r["doc"] or -1, r["n_removed"]) for r in suffix_dedup.remove_repeated_bytes(df).collect())
     assert got == [(-1, 0), (5, size), (5, size), (7, size)]
     assert {r["component_id"] for r in simhash.near_duplicates(df.limit(3)).collect()} == {5}
-    assert simhash.keep_one_of_each(df).count() == 1
+    parts = brute_components({i: plain_simhash(x) for i, x in docs if i is not None})
+    assert simhash.keep_one_of_each(df).count() == len(set(parts.values()))

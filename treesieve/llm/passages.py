@@ -34,6 +34,8 @@ MIX = [U64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779
 COLUMNS = {"a": U64, "c": U64, "doc": np.int64, "tag": np.int64, "lo": np.int64, "n": np.int64, "src": np.int64}
 BLOCK = "route int, kind int, " + ", ".join(f"{c} binary" for c in COLUMNS) + ", body binary"
 UNIT, FOUND, WANTED = 0, 1, 2
+#: An anchor with more contents than that has them dealt out by a second anchor.
+HOT = 2048
 
 
 def mixed(h: np.ndarray) -> np.ndarray:
@@ -237,7 +239,7 @@ def unit_blocks(chunks: Iterator[tuple], shards: int, buckets: int, *, within: b
         yield from flush()
 
 
-def settle(table: pa.Table, buckets: int, *, within: bool) -> list[tuple]:
+def settle(table: pa.Table, buckets: int, *, within: bool, hot: int = HOT) -> list[tuple]:
     """What a shard's units tell: FOUND for units whose content stands earlier, WANTED for the first of each content
     whose anchor occurs with other contents too, as these may agree in part."""
     u = from_table(table, UNIT)
@@ -253,8 +255,45 @@ def settle(table: pa.Table, buckets: int, *, within: bool) -> list[tuple]:
     out = list(deal(bucket_of(doc[later], tag[later], buckets), FOUND, {"doc": doc[later], "tag": tag[later], "lo": lo[later], "n": n[later], "src": doc[head[later]]}))
     # an anchor has several contents if a first of its own follows another; all places in the first document are asked for
     anchor = np.cumsum(np.concatenate([[True], a[1:] != a[:-1]])) - 1
-    want = np.flatnonzero((np.bincount(anchor, new) > 1)[anchor] & ~later)
-    out += deal(bucket_of(doc[want], tag[want], buckets), WANTED, {"a": a[want], "doc": doc[want], "tag": tag[want], "lo": lo[want], "n": n[want]})
+    contents = np.bincount(anchor, new)[anchor]
+    want = np.flatnonzero((contents > 1) & ~later)
+    is_hot = (contents[want] > hot).astype(np.int64)
+    out += deal(bucket_of(doc[want], tag[want], buckets), WANTED, {"a": a[want], "doc": doc[want], "tag": tag[want], "lo": lo[want], "n": n[want], "src": is_hot})
+    return out
+
+
+def second_runs(grams: np.ndarray, a: int, n: int, width: int) -> Iterator[tuple[int, int, int]]:
+    """(key, start, count) of runs of a unit's n windows that agree on their least gram but the anchor.
+
+    Equal windows have equal keys, so those of an anchor that very many
+    contents share can go to as many shards as they have other neighbours.
+    """
+    other = np.where(grams == U64(a), ~U64(0), grams)
+    least = sliding_least(other, width)[:n]
+    cut = np.concatenate([[0], np.flatnonzero(least[1:] != least[:-1]) + 1, [n]])
+    keys = mixed(least[cut[:-1]] ^ U64(a))
+    yield from zip(keys.tolist(), cut[:-1].tolist(), np.diff(cut).tolist(), strict=True)
+
+
+def contents_by_shard(want: dict[str, np.ndarray], pieces: Iterator[tuple[int, object]], shards: int, runs, part) -> list[tuple]:
+    """Blocks of the contents that were asked for, by shard.
+
+    pieces gives (place in want, content); part(content, start, count) cuts the
+    bytes of count windows from one, and runs(content, a, n) splits a hot one.
+    """
+    by_shard: dict[int, list[tuple]] = {}
+    home = shard_of(want["a"], shards).tolist()
+    for j, content in pieces:
+        doc, tag, lo, n = (int(want[k][j]) for k in ("doc", "tag", "lo", "n"))
+        if not want["src"][j]:
+            by_shard.setdefault(home[j], []).append((doc, tag, lo, n, part(content, 0, n)))
+            continue
+        for key, start, count in runs(content, int(want["a"][j]), n):
+            by_shard.setdefault((key >> 20) % shards, []).append((doc, tag, lo + start, count, part(content, start, count)))
+    out = []
+    for r, got in by_shard.items():
+        *columns, body = zip(*got, strict=True)
+        out.append(block(r, UNIT, {k: np.array(x, np.int64) for k, x in zip(("doc", "tag", "lo", "n"), columns, strict=True)}, b"".join(body)))
     return out
 
 

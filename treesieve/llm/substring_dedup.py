@@ -125,7 +125,7 @@ def _word_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tup
         yield of(b"".join(parts), starts, ends, shift, ids)
 
 
-def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 13) -> DataFrame:
+def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 13, hot: int = P.HOT) -> DataFrame:
     """(doc, n_words, n_removed, spans, kept): each text's words less those in a window that a smaller id has too.
 
     Words lie between white space [\\x20\\x09-\\x0D] and are compared unchanged;
@@ -133,7 +133,8 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
     lists the maximal removed runs of words; the kept words are joined by spaces.
 
     Documents are held a bucket at a time and anchors a shard at a time, both
-    in numbers that grow with the input.  The texts are shuffled once.
+    in numbers that grow with the input; an anchor with over ``hot`` contents is
+    dealt out by a second one.  The texts are shuffled once.
 
     Cases: null and empty texts have no words.  A null id comes before all
     others.  Rows that repeat an id are one document: they take nothing from
@@ -150,28 +151,29 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
         table = table.select([c for c in table.column_names if c != "shard"])
         if key[0].as_py() < 0:
             return table
-        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, within=False))])
+        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, within=False, hot=hot))])
 
     def fetch(key: tuple, texts: pa.Table, asked: pa.Table) -> pa.Table:
         """The contents that the shards ask of this bucket's documents, a line for each."""
         want = P.from_table(asked, P.WANTED)
         doc, tag, text = P.texts_of(texts)
-        shard = P.shard_of(want["a"], shards)
-        by_shard: dict[int, list] = {}
-        seen = set()
-        for k, mine in enumerate(P.spans_by_document(want, doc, tag)):
-            if not len(mine) or (doc[k], tag[k]) in seen:
-                continue
-            seen.add((doc[k], tag[k]))
-            words = text[k].split()
-            for j in mine.tolist():
-                lo, n = int(want["lo"][j]), int(want["n"][j])
-                by_shard.setdefault(int(shard[j]), []).append((j, b" ".join(words[lo : lo + n + length - 1])))
-        out = []
-        for r, got in by_shard.items():
-            at = np.array([j for j, _ in got])
-            out.append(P.block(r, P.UNIT, {x: want[x][at] for x in ("doc", "tag", "lo", "n")}, b"".join(x + b"\n" for _, x in got)))
-        return pa.Table.from_batches([P.to_batch(out)])
+        def pieces() -> Iterator[tuple[int, list[bytes]]]:
+            seen = set()
+            for k, mine in enumerate(P.spans_by_document(want, doc, tag)):
+                if not len(mine) or (doc[k], tag[k]) in seen:
+                    continue
+                seen.add((doc[k], tag[k]))
+                words = text[k].split()
+                for j in mine.tolist():
+                    lo, n = int(want["lo"][j]), int(want["n"][j])
+                    yield j, words[lo : lo + n + length - 1]
+
+        def runs(content: list[bytes], a: int, n: int) -> Iterator[tuple[int, int, int]]:
+            hashes = P.word_hashes(np.frombuffer(b" ".join(content) + b" ", np.uint8))[2]
+            return P.second_runs(P.word_grams(hashes, GRAM), a, n, length - GRAM + 1)
+
+        part = lambda content, start, count: b" ".join(content[start : start + count + length - 1]) + b"\n"
+        return pa.Table.from_batches([P.to_batch(P.contents_by_shard(want, pieces(), shards, runs, part))])
 
     def confirm(table: pa.Table) -> pa.Table:
         u = P.from_table(table)

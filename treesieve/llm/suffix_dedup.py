@@ -178,7 +178,7 @@ def _byte_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tup
         yield of(b"".join(parts), starts, ends, shift, ids)
 
 
-def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100) -> DataFrame:
+def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, hot: int = P.HOT) -> DataFrame:
     """(doc, n_bytes, n_removed, spans, kept): the UTF-8 bytes of each text less every byte that a repeated string covers.
 
     A string of ``length`` bytes is repeated if it also starts earlier, in a
@@ -186,7 +186,8 @@ def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col:
     lists the maximal removed runs; kept is binary, as a cut may part a character.
 
     Documents are held a bucket at a time and anchors a shard at a time, both
-    in numbers that grow with the input.  The texts are shuffled once.
+    in numbers that grow with the input; an anchor with over ``hot`` contents is
+    dealt out by a second one.  The texts are shuffled once.
 
     Cases: null and empty texts have no bytes.  A null id comes before all
     others.  Rows that repeat id and text are one document, returned for each
@@ -201,27 +202,27 @@ def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col:
         yield from P.unit_blocks(_byte_chunks(batches, length), shards, buckets, within=True)
 
     def settle(table: pa.Table) -> pa.Table:
-        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, within=True))])
+        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, within=True, hot=hot))])
 
     def fetch(key: tuple, texts: pa.Table, asked: pa.Table) -> pa.Table:
         """The contents that the shards ask of this bucket's documents."""
         want = P.from_table(asked, P.WANTED)
         doc, tag, text = P.texts_of(texts)
-        shard = P.shard_of(want["a"], shards)
-        by_shard: dict[int, list] = {}
-        seen = set()
-        for k, mine in enumerate(P.spans_by_document(want, doc, tag)):
-            if not len(mine) or (doc[k], tag[k]) in seen:
-                continue
-            seen.add((doc[k], tag[k]))
-            for j in mine.tolist():
-                lo, n = int(want["lo"][j]), int(want["n"][j])
-                by_shard.setdefault(int(shard[j]), []).append((j, text[k][lo : lo + n + length - 1]))
-        out = []
-        for r, got in by_shard.items():
-            at = np.array([j for j, _ in got])
-            out.append(P.block(r, P.UNIT, {x: want[x][at] for x in ("doc", "tag", "lo", "n")}, b"".join(x for _, x in got)))
-        return pa.Table.from_batches([P.to_batch(out)])
+        def pieces() -> Iterator[tuple[int, bytes]]:
+            seen = set()
+            for k, mine in enumerate(P.spans_by_document(want, doc, tag)):
+                if not len(mine) or (doc[k], tag[k]) in seen:
+                    continue
+                seen.add((doc[k], tag[k]))
+                for j in mine.tolist():
+                    lo, n = int(want["lo"][j]), int(want["n"][j])
+                    yield j, text[k][lo : lo + n + length - 1]
+
+        def runs(content: bytes, a: int, n: int) -> Iterator[tuple[int, int, int]]:
+            return P.second_runs(P.byte_grams(np.frombuffer(content, np.uint8), GRAM), a, n, length - GRAM + 1)
+
+        part = lambda content, start, count: content[start : start + count + length - 1]
+        return pa.Table.from_batches([P.to_batch(P.contents_by_shard(want, pieces(), shards, runs, part))])
 
     def sort(table: pa.Table) -> pa.Table:
         u = P.from_table(table)
