@@ -77,6 +77,10 @@ ORACLE_SQL = {
     "idx_position_lists_len": _site("SELECT name, count(*)::BIGINT AS n, min(s) AS first_s, max(s) AS last_s FROM site GROUP BY name"),
     "idx_key_stats": _site("SELECT name, count(*)::BIGINT AS n_nodes, 1::BIGINT AS n_docs, sum(e - s + 1)::BIGINT AS span_sum FROM site GROUP BY name"),
     "idx_edge_counts": _site("SELECT u.name AS parent_name, v.name AS child_name, count(*)::BIGINT AS n FROM site v JOIN site u ON v.parent_s = u.s GROUP BY ALL"),
+    "idx_path_summary": _site("""
+        SELECT path, count(*)::BIGINT AS n, 1::BIGINT AS n_docs FROM (
+            SELECT x.p, '/' || string_agg(u.name, '/' ORDER BY u.h) AS path
+            FROM (SELECT p, unnest(range(0, h + 1)) AS k FROM site) x JOIN site u ON u.p = x.p[1:k] GROUP BY x.p) GROUP BY path"""),
     "idx_bytes_ratio": """
         SELECT sum(x)::BIGINT AS n_chars, sum(n)::BIGINT AS n_nodes FROM (
             SELECT 1 + len(l) AS n,
@@ -129,6 +133,13 @@ ORACLE_SQL = {
     "final_w2_45": _site("SELECT ((e - s + 1) // 2)::BIGINT AS n FROM site WHERE ident = 'nation2'"),
     "final_pages_links": """
         SELECT page_id AS doc_id, unnest(regexp_extract_all(html, '<a href="/The">([^<]*)</a>', 1)) AS value FROM pages""",
+    "final_orders_totals": "SELECT o_orderkey AS doc_id, o_totalprice::VARCHAR AS value FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem WHERE l_returnflag = 'R')",
+    "final_pages_titles": """
+        SELECT page_id AS doc_id, replace(replace(replace(replace(regexp_extract(html, '<h1>(.*?)</h1>', 1, 's'), '&quot;', '"'), '&copy;', '©'), '&middot;', '·'), '&amp;', '&') AS value
+        FROM pages""",
+    "final_passage_contains": """
+        SELECT DISTINCT doc_id, item_id FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents), benchmark
+        WHERE contains(line, left(benchmark.text, 40)) AND NOT contains(left(benchmark.text, 40), chr(10))""",
     "final_orders_flwor": "SELECT l_orderkey AS doc_id, count(*)::BIGINT AS n, round(sum(l_extendedprice), 2) AS price FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_returnflag = 'R' GROUP BY 1",
     "final_conv_reverse": "SELECT u.conv_id AS doc_id, u.turn::VARCHAR AS value FROM conversations u WHERE u.role = 'user' AND EXISTS (SELECT 1 FROM conversations a WHERE a.conv_id = u.conv_id AND a.role = 'assistant' AND a.turn > u.turn)",
     "final_toxic_lines": "SELECT doc_id, value FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS value FROM documents JOIN labels USING (doc_id) WHERE toxic = 1) WHERE value <> ''",
@@ -153,6 +164,18 @@ ORACLE_SQL = {
         JOIN (SELECT name, count(*)::BIGINT AS n FROM site GROUP BY name) a ON a.name = x
         JOIN (SELECT name, count(*)::BIGINT AS n FROM site GROUP BY name) b ON b.name = y"""),
     "cost_selectivity": _site("SELECT round(100.0::DOUBLE * ((e - s + 1) // 2) / (SELECT count(*) FROM site), 2) AS percent FROM site WHERE ident = 'nation2'"),
+    "cost_index_sizes": _site("""
+        SELECT unnest(['plain', 'height', 'height_parent']) AS scheme, (count(*) + count(ident) + count(attr))::BIGINT AS n_rows FROM site
+        UNION ALL SELECT 'edges', count(*) - 1 FROM site
+        UNION ALL SELECT 'paths', count(DISTINCT path) FROM (
+            SELECT x.p, string_agg(u.name, '/' ORDER BY u.h) AS path
+            FROM (SELECT p, unnest(range(0, h + 1)) AS k FROM site) x JOIN site u ON u.p = x.p[1:k] GROUP BY x.p)"""),
+    "cost_completion": """
+        SELECT count(*)::BIGINT AS n_docs, count(*) FILTER (5 * x <= 50000)::BIGINT AS n_fit FROM (
+            SELECT strlen('<doc id="" lang="" source=""></doc>') + strlen(doc_id::VARCHAR) + strlen(coalesce(lang, '')) + strlen(coalesce(source, ''))
+                + CASE WHEN quality IS NULL THEN 0 ELSE strlen('" quality="0" toxic="0') END
+                + list_sum([13 + strlen(replace(replace(replace(replace(t, '&', '&amp;'), '<', '&lt;'), '>', '&gt;'), '"', '&quot;')) for t in l]) AS x
+            FROM (SELECT d.*, labels.quality, string_split(coalesce(text, ''), chr(10)) AS l FROM documents d LEFT JOIN labels USING (doc_id)))""",
     "cost_recall": """SELECT q AS query, 0::BIGINT AS n_missed FROM (VALUES
         ('/site/regions/*/nation/customer[@id="customer1"]/name'), ('/site/regions/asia'), ('/site/regions/asia/nation[@id="nation2"]'),
         ('//lineitem/ancestor::nation'), ('//supplier/following-sibling::customer')) t(q)""",
