@@ -25,7 +25,7 @@ from .common import whole_text, without
 # The white space at which texts are cut.
 CUTS = b" \t\n\x0b\x0c\r"
 #: Fragments in a generation of a worker's cache; it keeps this one and the last.
-CACHE = 150_000
+CACHE = 50_000
 #: Texts of these characters only are the same under NFC and lowered alike by any Unicode version.
 PLAIN = re.compile("[\\x21-\\x7e\\xa1-\\u02ff]+")
 RESULT = "n_tokens bigint, ids binary, decoded binary"
