@@ -9,13 +9,13 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .operators.analyze import contexts_of
+from .operators.analyze import contexts_of, step_nodes
 from .operators.events import candidate_events
 from .operators.gather import candidate_documents, external_links, kept_nodes, outermost, witnesses
 from .operators.index import build_postings, key_stats, load, save
 from .operators.scan import scan_nodes
-from .plans.simplify import DEFAULT, Plan, Policy, simplify
-from .plans.xpath import parse_path
+from .plans.simplify import DEFAULT, Plan, Policy, simplify, weights_of
+from .plans.xpath import Path, parse_path
 
 
 @dataclass(frozen=True)
@@ -72,6 +72,48 @@ def coverage(roots: DataFrame, nodes: DataFrame) -> DataFrame:
     return whole.join(inside, "doc_id", "left").select("doc_id", (F.coalesce("n", F.lit(0)) / F.col("all")).alias("share"))
 
 
+#: Up to this many nodes of a rare step, their documents' ids are sent to every executor.
+RARE = 200_000
+
+
+def narrowed(plans: list[Plan], index: Index, docs: DataFrame) -> tuple[Index, DataFrame]:
+    """Index and documents less those that miss the rarest step of every plan.
+
+    A candidate needs all steps of its plan in its document.  The lists' lengths
+    are known, so their documents' ids are only broadcast if they are few; else
+    nothing changes.
+    """
+    ids = []
+    for plan in plans:
+        steps = tuple(x.step for x in plan.links)
+        weights, total = weights_of(Path(plan.absolute, steps), index.stats)
+        lists = [total if w is None else w for w in weights]
+        rare = min(range(len(lists)), key=lists.__getitem__)
+        if lists[rare] > RARE:
+            return index, docs
+        ids.append(step_nodes(index.postings, steps[rare]).select("doc_id"))
+    few = F.broadcast(reduce(DataFrame.union, ids).distinct())
+    keep = lambda df: df.join(few, "doc_id", "left_semi")
+    return Index(keep(index.nodes), keep(index.postings), index.stats, index.markup), keep(docs)
+
+
+def covers(plans: list[Plan], index: Index, share: float) -> bool:
+    """Whether the statistics alone say that the query returns at least that share of everything.
+
+    Only for paths without predicates of which no step's spans, summed, fall below it.
+    """
+    links = [x for p in plans for x in p.links]
+    if any(x.step.predicates for x in links) or share > 1:
+        return False
+    names = sorted({x.step.test for x in links})
+    rows = index.stats.where("kind = 'e'").groupBy(F.when(F.col("name").isin(names), F.col("name")).otherwise("").alias("k")).agg(
+        F.sum("span_sum").alias("span"), F.sum("n_nodes").alias("n")
+    ).collect()
+    total = 2 * sum(r["n"] for r in rows)
+    spans = {r["k"]: r["span"] for r in rows}
+    return total > 0 and all(spans.get(n, 0) >= share * total for n in names)
+
+
 def prefilter(
     path: str,
     *,
@@ -95,6 +137,9 @@ def prefilter(
         plans = plans_of(path, found, policy, scan_ok=scan_ok)
         if any(p.bypass for p in plans):
             return docs.select("doc_id", "body").withColumn("n_links", F.lit(0).cast("bigint")) if output == "text" else found.nodes
+        if output == "text" and covers(plans, found, bypass_at):
+            return docs.select("doc_id", "body").withColumn("n_links", F.lit(0).cast("bigint"))
+        found, docs = narrowed(plans, found, docs)
         nodes = found.nodes.drop("attrs")
         roots, stubs, whole = [], [], []
         for plan in plans:

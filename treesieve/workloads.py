@@ -27,6 +27,7 @@ COPIES = (1, 2, 5, 10, 20, 30)
 SEGMENT = 1 << 17
 
 _BUILT: dict[tuple, Index] = {}
+_TEXTS: dict[tuple, DataFrame] = {}
 
 
 def _folder(spark: SparkSession) -> str:
@@ -56,8 +57,11 @@ def text_index(spark: SparkSession, sf_dir: str, kind: str) -> tuple[DataFrame,
         "features": sources.feature_documents,
         "passages": sources.passage_documents,
     }[kind]
-    docs = make(spark, sf_dir)
     markup = "html" if kind == "pages" else "xml"
+    key = (spark.sparkContext.applicationId, sf_dir, kind, "docs")
+    if key not in _TEXTS:  # the documents are files in the experiment, so they are written once as well
+        path = _folder(spark)
+        make(spark, sf_dir).write.parquet(path)
+        _TEXTS[key] = spark.read.parquet(path)
+    docs = _TEXTS[key]
     return docs, _once(spark, sf_dir, kind, lambda: scan_nodes(docs, markup=markup), markup)
-
-
