@@ -464,7 +464,7 @@ def cost_size_sweep(spark, sf_dir):
 
 
 def _to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
-    return streaming.run_to_end(stream, tempfile.mkdtemp(prefix="treesieve-stream-") if _local(stream) else W._folder(stream.sparkSession), mode=mode)
+    return streaming.run_to_end(stream, tempfile.mkdtemp(prefix="treesieve-stream-") if _local(stream) else W.new_folder(stream.sparkSession), mode=mode)
 
 
 def _local(stream: DataFrame) -> bool:

@@ -63,34 +63,34 @@ def _sweep_vertical(u: DataFrame, v: DataFrame, r: Relation, segment: int | None
     Downwards: the furthest end of the u rows so far lies past v's end.
     Upwards: the nearest end of the u rows to come lies before v's end.
     With a known gap, levels that cannot match go to other partitions.
-    With ``segment``, so do ranges of positions: each range's bound is carried
-    into the next ones, and no task holds a whole document.
+    With ``segment``, so do ranges of positions, and no task holds a whole
+    document: the holding side (u downwards, v upwards) is copied into each range
+    it reaches into.  As intervals of a level lie apart, those copies are at most
+    one for each range and level above the rows themselves.  Both sides are read
+    once, so a chain of steps grows by one shuffle a step.
     """
     down = r.kind.startswith("descendant")
     level = F.lit(0) if r.gap is None else F.col("h")
     shift = 0 if r.gap is None else (r.gap if down else -r.gap)
-    left = u.select("doc_id", "s", "e", level.alias("__level"), F.lit(0).alias("__side"))
     columns = v.columns
-    right = v.withColumn("__level", level - shift).withColumn("__side", F.lit(1))
+
+    def placed(df: DataFrame, holds: bool) -> DataFrame:
+        if not segment:
+            return df.withColumn("__seg", F.lit(0).cast("bigint"))
+        at = lambda c: F.floor(F.col(c) / segment)
+        return df.withColumn("__seg", F.explode(F.sequence(at("s"), at("e"))) if holds else at("s"))
+
+    left = placed(u.select("doc_id", "s", "e", level.alias("__level"), F.lit(0).alias("__side")), down)
+    right = placed(v.withColumn("__level", level - shift).withColumn("__side", F.lit(1)), not down)
     rows = right.unionByName(left, allowMissingColumns=True)
-    keys = ["doc_id", "__level"]
-    mine = F.when(F.col("__side") == 0, F.col("e"))
     order = [F.col("s") if down else F.col("s").desc(), F.col("__side")]
-    least = F.max if down else F.min
-    rows = rows.withColumn("__seg", F.floor(F.col("s") / segment) if segment else F.lit(0))
-    w = Window.partitionBy(*keys, "__seg").orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    rows = rows.withColumn("__bound", least(mine).over(w))
-    if segment:
-        ahead = Window.partitionBy(*keys).orderBy(F.col("__seg") if down else F.col("__seg").desc()).rowsBetween(Window.unboundedPreceding, -1)
-        carry = left.withColumn("__seg", F.floor(F.col("s") / segment)).groupBy(*keys, "__seg").agg(least("e").alias("__edge"))
-        wanted = right.select(*keys, F.floor(F.col("s") / segment).alias("__seg")).distinct()
-        carry = carry.join(wanted, [*keys, "__seg"], "full").withColumn("__carry", least("__edge").over(ahead)).drop("__edge")
-        rows = rows.where("__side = 1").join(carry, [*keys, "__seg"], "left")
-        pick = F.greatest if down else F.least
-        rows = rows.withColumn("__bound", pick("__bound", "__carry")).drop("__carry")
+    w = Window.partitionBy("doc_id", "__level", "__seg").orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    rows = rows.withColumn("__bound", (F.max if down else F.min)(F.when(F.col("__side") == 0, F.col("e"))).over(w))
     own = r.kind.endswith("or-self")
     test = {(True, True): F.col("__bound") >= F.col("e"), (True, False): F.col("__bound") > F.col("e"), (False, True): F.col("__bound") <= F.col("e"), (False, False): F.col("__bound") < F.col("e")}[down, own]
-    return rows.where((F.col("__side") == 1) & test).select(*columns)
+    found = rows.where((F.col("__side") == 1) & test).select(*columns)
+    # upwards, a node may hold contexts in several ranges
+    return found.dropDuplicates([c for c in ("doc_id", "s", "name", "kind") if c in columns]) if segment and not down else found
 
 
 def _sweep(u: DataFrame, v: DataFrame, r: Relation, segment: int | None) -> DataFrame:

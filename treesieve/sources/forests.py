@@ -7,6 +7,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .shared import written
+
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -33,11 +35,10 @@ def running_total(df: DataFrame, parent: list[str], key: str, size: Column, widt
     return df.join(ranges, [*parent, "__range"]).withColumn("before", F.col("__before") + F.col("__carry")).drop("__size", "__range", "__before", "__carry")
 
 
-def _nodes(df: DataFrame, name: Column, pre: Column, size: Column, h: int, parent: Column | None, attrs: Column | None = None) -> DataFrame:
-    """Rows of the node table from pre-order rank, subtree size and height; positions follow from these."""
+def _node(name: Column, pre: Column, size: Column, h: int, parent: Column | None, attrs: Column | None = None) -> Column:
+    """A row of the node table, as a struct, from pre-order rank, subtree size and height; positions follow from these."""
     s = 2 * pre - h - 1
-    return df.select(
-        F.col("doc_id"),
+    return F.struct(
         name.alias("name"),
         s.cast("bigint").alias("s"),
         (s + 2 * size - 1).cast("bigint").alias("e"),
@@ -59,71 +60,60 @@ def site_tree(spark: SparkSession, sf_dir: str, copies: int = 1) -> DataFrame:
     """The node table of one document: continents, nations, suppliers, customers, orders, lines; and parts.
 
     Subtree sizes are summed bottom-up and ranks handed top-down; the order of
-    siblings is never a global sort.  ``copies`` gives that many such documents.
+    siblings is never a global sort.  Each level is written before the next
+    reads it, so none is computed twice, and a row yields its node and its leaves
+    at once.  ``copies`` gives that many such documents.
     """
     t = lambda name: load(spark, sf_dir, name)
-    c = F.col
+    c, lit, none = F.col, F.lit, F.lit(0)
     lines = t("lineitem").select(c("l_orderkey").alias("o"), c("l_returnflag"), *LINE_ORDER)
     n_lines = lines.groupBy("o").agg(F.count("*").alias("n"))
     orders = t("orders").select(c("o_orderkey").alias("o"), c("o_custkey").alias("c"), "o_orderstatus")
-    orders = orders.join(n_lines, "o", "left").withColumn("o_size", 2 + 3 * F.coalesce("n", F.lit(0))).drop("n")
+    orders = written(orders.join(n_lines, "o", "left").select("o", "c", "o_orderstatus", (2 + 3 * F.coalesce("n", none)).alias("o_size")), "orders")
     c_sums = orders.groupBy("c").agg(F.sum("o_size").alias("n"))
     customers = t("customer").select(c("c_custkey").alias("c"), c("c_nationkey").alias("n_key"))
-    customers = customers.join(c_sums, "c", "left").withColumn("c_size", 2 + F.coalesce("n", F.lit(0))).drop("n")
+    customers = written(customers.join(c_sums, "c", "left").select("c", "n_key", (2 + F.coalesce("n", none)).alias("c_size")), "customers")
     suppliers = t("supplier").select(c("s_suppkey").alias("sup"), c("s_nationkey").alias("n_key"))
     nations = t("nation").select(c("n_nationkey").alias("n_key"), c("n_regionkey").alias("r"))
     nations = nations.join(customers.groupBy("n_key").agg(F.sum("c_size").alias("x")), "n_key", "left")
-    nations = nations.join(suppliers.groupBy("n_key").agg(F.count("*").alias("y")), "n_key", "left")
-    nations = nations.withColumn("n_sup", F.coalesce("y", F.lit(0))).withColumn("n_size", 2 + 2 * c("n_sup") + F.coalesce("x", F.lit(0))).drop("x", "y")
-    regions = t("region").select(c("r_regionkey").alias("r"), F.lower(F.replace("r_name", F.lit(" "), F.lit("_"))).alias("r_name"))
-    regions = regions.join(nations.groupBy("r").agg(F.sum("n_size").alias("x")), "r", "left").withColumn("r_size", 1 + F.coalesce("x", F.lit(0))).drop("x")
+    nations = nations.join(suppliers.groupBy("n_key").agg(F.count("*").alias("n_sup")), "n_key", "left").withColumn("n_sup", F.coalesce("n_sup", none))
+    nations = written(nations.select("n_key", "r", "n_sup", (2 + 2 * c("n_sup") + F.coalesce("x", none)).alias("n_size")), "nations")
+    regions = t("region").select(c("r_regionkey").alias("r"), F.lower(F.replace("r_name", lit(" "), lit("_"))).alias("r_name"))
+    regions = regions.join(nations.groupBy("r").agg(F.sum("n_size").alias("x")), "r", "left").select("r", "r_name", (1 + F.coalesce("x", none)).alias("r_size"))
+    regions = written(running_total(regions, [], "r", c("r_size")).withColumn("r_pre", 3 + c("before")).drop("before"), "regions")
     n_parts = t("part").agg(F.count("*").alias("n_parts"))
-    top = regions.agg((1 + F.coalesce(F.sum("r_size"), F.lit(0))).alias("all_size")).join(n_parts)
-    top = top.withColumn("doc_id", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(copies - 1).cast("bigint"))))
-    site = _nodes(top, F.lit("site"), F.lit(1), 2 + c("all_size") + 3 * c("n_parts"), 0, None)
-    all_regions = _nodes(top, F.lit("regions"), F.lit(2), c("all_size"), 1, F.lit(1))
-    all_parts = _nodes(top, F.lit("parts"), 2 + c("all_size"), 1 + 3 * c("n_parts"), 1, F.lit(1))
-
-    def in_each(df: DataFrame) -> DataFrame:
-        return df.withColumn("doc_id", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(copies - 1).cast("bigint"))))
+    top = written(regions.agg((1 + F.coalesce(F.sum("r_size"), none)).alias("all_size")).join(n_parts), "top")
 
-    regions = running_total(regions, [], "r", c("r_size")).withColumn("r_pre", 3 + c("before")).drop("before")
     nations = running_total(nations, ["r"], "n_key", c("n_size")).join(regions.select("r", "r_pre"), "r")
-    nations = nations.withColumn("n_pre", c("r_pre") + 1 + c("before")).drop("before")
-    suppliers = running_total(suppliers, ["n_key"], "sup", F.lit(2)).join(nations.select("n_key", "n_pre"), "n_key")
+    nations = written(nations.withColumn("n_pre", c("r_pre") + 1 + c("before")).drop("before"), "nation-ranks")
+    suppliers = running_total(suppliers, ["n_key"], "sup", lit(2)).join(nations.select("n_key", "n_pre"), "n_key")
     suppliers = suppliers.withColumn("pre", c("n_pre") + 2 + c("before"))
     customers = running_total(customers, ["n_key"], "c", c("c_size")).join(nations.select("n_key", "n_pre", "n_sup"), "n_key")
-    customers = customers.withColumn("c_pre", c("n_pre") + 2 + 2 * c("n_sup") + c("before")).drop("before", "n_pre", "n_sup")
+    customers = written(customers.withColumn("c_pre", c("n_pre") + 2 + 2 * c("n_sup") + c("before")).drop("before", "n_sup"), "customer-ranks")
     by_customer = Window.partitionBy("c").orderBy("o").rowsBetween(Window.unboundedPreceding, -1)
-    orders = orders.withColumn("before", F.coalesce(F.sum("o_size").over(by_customer), F.lit(0)))
-    orders = orders.join(customers.select("c", "c_pre"), "c").withColumn("o_pre", c("c_pre") + 2 + c("before")).drop("before")
+    orders = orders.withColumn("before", F.coalesce(F.sum("o_size").over(by_customer), none)).join(customers.select("c", "c_pre"), "c")
+    orders = written(orders.withColumn("o_pre", c("c_pre") + 2 + c("before")).drop("before"), "order-ranks")
     by_order = Window.partitionBy("o").orderBy(*LINE_ORDER)
     lines = lines.withColumn("k", F.row_number().over(by_order)).join(orders.select("o", "o_pre"), "o")
     lines = lines.withColumn("pre", c("o_pre") + 2 + 3 * (c("k") - 1))
-    parts = running_total(t("part").select("p_partkey"), [], "p_partkey", F.lit(3)).join(top.where("doc_id = 0").select("all_size"))
+    parts = running_total(t("part").select("p_partkey"), [], "p_partkey", lit(3)).join(F.broadcast(top.select("all_size")))
     parts = parts.withColumn("pre", 3 + c("all_size") + c("before"))
-    regions, nations, suppliers, customers, orders, lines, parts = map(in_each, (regions, nations, suppliers, customers, orders, lines, parts))
-    leaf = lambda df, name, pre, shift, h: _nodes(df, F.lit(name), c(pre) + shift, F.lit(1), h, c(pre))
-    pieces = [
-        site,
-        all_regions,
-        all_parts,
-        _nodes(regions, c("r_name"), c("r_pre"), c("r_size"), 2, F.lit(2)),
-        _nodes(nations, F.lit("nation"), c("n_pre"), c("n_size"), 3, c("r_pre"), _ident("nation", "n_key")),
-        leaf(nations, "name", "n_pre", 1, 4),
-        _nodes(suppliers, F.lit("supplier"), c("pre"), F.lit(2), 4, c("n_pre"), _ident("supplier", "sup")),
-        leaf(suppliers, "name", "pre", 1, 5),
-        _nodes(customers.join(nations.select("doc_id", "n_key", "n_pre"), ["doc_id", "n_key"]), F.lit("customer"), c("c_pre"), c("c_size"), 4, c("n_pre"), _ident("customer", "c")),
-        leaf(customers, "name", "c_pre", 1, 5),
-        _nodes(orders, F.lit("order"), c("o_pre"), c("o_size"), 5, c("c_pre"), F.map_concat(_ident("order", "o"), F.create_map(F.lit("status"), c("o_orderstatus")))),
-        leaf(orders, "total", "o_pre", 1, 6),
-        _nodes(lines, F.lit("lineitem"), c("pre"), F.lit(3), 6, c("o_pre"), F.create_map(F.lit("flag"), c("l_returnflag"))),
-        leaf(lines, "quantity", "pre", 1, 7),
-        leaf(lines, "price", "pre", 2, 7),
-        _nodes(parts, F.lit("part"), c("pre"), F.lit(3), 2, 2 + c("all_size"), _ident("part", "p_partkey")),
-        leaf(parts, "name", "pre", 1, 3),
-        leaf(parts, "brand", "pre", 2, 3),
-    ]
+
+    leaf = lambda name, pre, shift, h: _node(lit(name), c(pre) + shift, lit(1), h, c(pre))
+    of_order = F.map_concat(_ident("order", "o"), F.create_map(lit("status"), c("o_orderstatus")))
+    rows = {
+        "top": (top, _node(lit("site"), lit(1), 2 + c("all_size") + 3 * c("n_parts"), 0, None), _node(lit("regions"), lit(2), c("all_size"), 1, lit(1)),
+                _node(lit("parts"), 2 + c("all_size"), 1 + 3 * c("n_parts"), 1, lit(1))),
+        "region": (regions, _node(c("r_name"), c("r_pre"), c("r_size"), 2, lit(2))),
+        "nation": (nations, _node(lit("nation"), c("n_pre"), c("n_size"), 3, c("r_pre"), _ident("nation", "n_key")), leaf("name", "n_pre", 1, 4)),
+        "supplier": (suppliers, _node(lit("supplier"), c("pre"), lit(2), 4, c("n_pre"), _ident("supplier", "sup")), leaf("name", "pre", 1, 5)),
+        "customer": (customers, _node(lit("customer"), c("c_pre"), c("c_size"), 4, c("n_pre"), _ident("customer", "c")), leaf("name", "c_pre", 1, 5)),
+        "order": (orders, _node(lit("order"), c("o_pre"), c("o_size"), 5, c("c_pre"), of_order), leaf("total", "o_pre", 1, 6)),
+        "line": (lines, _node(lit("lineitem"), c("pre"), lit(3), 6, c("o_pre"), F.create_map(lit("flag"), c("l_returnflag"))), leaf("quantity", "pre", 1, 7), leaf("price", "pre", 2, 7)),
+        "part": (parts, _node(lit("part"), c("pre"), lit(3), 2, 2 + c("all_size"), _ident("part", "p_partkey")), leaf("name", "pre", 1, 3), leaf("brand", "pre", 2, 3)),
+    }
+    ids = F.explode(F.sequence(lit(0).cast("bigint"), lit(copies - 1).cast("bigint"))).alias("doc_id")
+    pieces = [df.select("*", ids).select("doc_id", F.inline(F.array(*nodes))) for df, *nodes in rows.values()]
     return reduce(DataFrame.unionByName, pieces)
 
 

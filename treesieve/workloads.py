@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from . import sources
 from .operators.scan import scan_nodes
 from .prefilter import Index, stored
+from .sources.shared import new_folder
 
 W1_STRICT = '/site/regions/customer[@id="customer1"]/name'
 W1_WILD = '/site/regions/*/nation/customer[@id="customer1"]/name'
@@ -30,16 +30,11 @@ _BUILT: dict[tuple, Index] = {}
 _TEXTS: dict[tuple, DataFrame] = {}
 
 
-def _folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
-    return f"{base.rstrip('/')}/treesieve-index/{uuid.uuid4().hex}"
-
-
 def _once(spark: SparkSession, sf_dir: str, kind: str, nodes: Callable[[], DataFrame], markup: str = "xml") -> Index:
     """An index is built and written once in a session, then loaded by every query."""
     key = (spark.sparkContext.applicationId, sf_dir, kind)
     if key not in _BUILT:
-        _BUILT[key] = stored(nodes(), _folder(spark), markup=markup)
+        _BUILT[key] = stored(nodes(), new_folder(spark), markup=markup)
     return _BUILT[key]
 
 
@@ -60,7 +55,7 @@ def text_index(spark: SparkSession, sf_dir: str, kind: str) -> tuple[DataFrame,
     markup = "html" if kind == "pages" else "xml"
     key = (spark.sparkContext.applicationId, sf_dir, kind, "docs")
     if key not in _TEXTS:  # the documents are files in the experiment, so they are written once as well
-        path = _folder(spark)
+        path = new_folder(spark)
         make(spark, sf_dir).write.parquet(path)
         _TEXTS[key] = spark.read.parquet(path)
     docs = _TEXTS[key]
