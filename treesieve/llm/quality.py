@@ -115,18 +115,9 @@ def fails(policy: Policy) -> Column:
 
 
 def keep(docs: DataFrame, *, text_col: str = "text", policy: Policy = CURRENT) -> DataFrame:
-    """The rows of docs that no rule of the policy rejects, with docs' columns."""
-    rows = docs.withColumn("__m", measures(whole_text(text_col))).select(*docs.columns, F.col("__m"))
-    failing = [F.expr(cond) for name, cond in _of_struct(policy)]
-    for f in failing:
-        rows = rows.where(~f)
-    return rows.select(*docs.columns)
-
-
-def _of_struct(policy: Policy) -> list[tuple[str, str]]:
-    import re
-
-    return [(n, re.sub(r"\b(" + "|".join(MEASURES) + r")\b", r"__m.\1", c)) for n, c in RULES if n in policy.rules]
+    """The rows of docs that no rule of the policy rejects, with docs' columns; decided by the ledger's bits."""
+    rows = docs.select(F.struct("*").alias("__row"), F.col(text_col).alias("__text"))
+    return ledger(rows, text_col="__text").where(~fails(policy)).select("__row.*")
 
 
 def ablations(found: DataFrame, policies: list[Policy] = POLICIES) -> DataFrame:

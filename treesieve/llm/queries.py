@@ -81,6 +81,11 @@ def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op8_ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each rule of each policy does, from the ledger's bits."""
+    return quality.ablations(quality.ledger(load(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
 def op9_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = substring_dedup.remove_repeated_phrases(load(spark, sf_dir, "documents"))
     return found.select(F.col("doc").alias("doc_id"), "n_words", "n_removed", sha256_hex(F.col("kept")).alias("kept_sha256"))
@@ -106,5 +111,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op8_quality,
         op9_phrases,
         op10_suffixes,
+        op8_ablations,
     )
 }
