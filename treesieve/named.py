@@ -327,7 +327,7 @@ def final_features_bbox(spark, sf_dir):
 
 @query
 def final_passage_contains(spark, sf_dir):
-    """Documents with a line that holds the first words of a passage."""
+    """Documents with a line that holds the first 40 characters of a passage; final_passage_whole asks for whole ones."""
     docs, _ = W.text_index(spark, sf_dir, "documents")
     heads = sources.load(spark, sf_dir, "benchmark").select("item_id", F.substring("text", 1, 40).alias("head")).where("head NOT LIKE '%\\n%'")
     word = lambda x: F.split(x, " ")
@@ -337,6 +337,35 @@ def final_passage_contains(spark, sf_dir):
     return grams.join(first, "w").where(F.contains("value", c("head"))).select("doc_id", "item_id").distinct()
 
 
+#: Words in a row by which a passage looks for the documents that may hold it.
+RUN = 5
+
+
+@query
+def final_passage_whole(spark, sf_dir):
+    """Documents that hold the whole text of a passage, anywhere and over any number of lines.
+
+    A passage's first and last word may be parts of a document's words, those
+    between are words of any document that holds it.  Hashes of their runs give
+    the candidates; whether the text is held is then asked of the texts as they
+    are.  A passage without words between is compared with every document.
+    """
+    docs = sources.load(spark, sf_dir, "documents").select("doc_id", c("text").alias("body")).where("body IS NOT NULL")
+    items = sources.load(spark, sf_dir, "benchmark").select("item_id", c("text").alias("item")).where("item IS NOT NULL")
+    words = lambda x: F.split(x, "\\s+")
+    inner = items.withColumn("ws", words("item")).withColumn("ws", F.slice("ws", 2, F.greatest(F.size("ws") - 2, F.lit(0))))
+    inner = inner.withColumn("k", F.least(F.size("ws"), F.lit(RUN)))
+    found = docs.join(inner.where("k = 0"), F.contains("body", c("item"))).select("doc_id", "item_id")
+    for k in sorted(r["k"] for r in inner.where("k > 0").select("k").distinct().collect()):
+        run = inner.where(c("k") == k).select("item_id", "item", F.xxhash64(*[F.get("ws", F.lit(j)) for j in range(k)]).alias("run"))
+        split = docs.withColumn("ws", words("body")).where(F.size("ws") >= k)
+        runs = F.transform(F.sequence(F.lit(0), F.size("ws") - k), lambda i: F.xxhash64(*[F.get(c("ws"), i + j) for j in range(k)]))  # noqa: B023
+        may = split.select("doc_id", F.explode_outer(F.array_distinct(runs)).alias("run")).join(run.select("item_id", "run"), "run").select("doc_id", "item_id").distinct()
+        held = may.join(run.select("item_id", "item").distinct(), "item_id").join(docs, "doc_id").where(F.contains("body", c("item")))
+        found = found.union(held.select("doc_id", "item_id"))
+    return found.distinct()
+
+
 @query
 def final_typed_rows(spark, sf_dir):
     docs, _ = W.text_index(spark, sf_dir, "orders")

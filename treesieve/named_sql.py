@@ -140,6 +140,7 @@ ORACLE_SQL = {
     "final_passage_contains": """
         SELECT DISTINCT doc_id, item_id FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents), benchmark
         WHERE contains(line, left(benchmark.text, 40)) AND NOT contains(left(benchmark.text, 40), chr(10))""",
+    "final_passage_whole": "SELECT DISTINCT doc_id, item_id FROM documents, benchmark WHERE contains(documents.text, benchmark.text)",
     "final_orders_flwor": "SELECT l_orderkey AS doc_id, count(*)::BIGINT AS n, round(sum(l_extendedprice), 2) AS price FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_returnflag = 'R' GROUP BY 1",
     "final_conv_reverse": "SELECT u.conv_id AS doc_id, u.turn::VARCHAR AS value FROM conversations u WHERE u.role = 'user' AND EXISTS (SELECT 1 FROM conversations a WHERE a.conv_id = u.conv_id AND a.role = 'assistant' AND a.turn > u.turn)",
     "final_toxic_lines": "SELECT doc_id, value FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS value FROM documents JOIN labels USING (doc_id) WHERE toxic = 1) WHERE value <> ''",
