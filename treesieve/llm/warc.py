@@ -167,11 +167,12 @@ def _split_records(data: bytes) -> Iterator[tuple[bytes, bytes]]:
         at = end + size + 4
 
 
-def import_warc(spark: SparkSession, path: str) -> DataFrame:
+def import_warc(spark: SparkSession, path: str, *, names: str = "{part-*,*.warc,*.warc.gz}") -> DataFrame:
     """(header, block) of every record in the WARC files below path, gzip or plain.
 
-    A file is read whole by one task, so files should stay below a few hundred
-    MB, as export_warc's do.
+    WARC files are those whose name fits ``names``; if there is none, this
+    raises.  A file is read whole by one task, so files should stay below a few
+    hundred MB, as export_warc's do.
     """
     import gzip
 
@@ -189,5 +190,7 @@ def import_warc(spark: SparkSession, path: str) -> DataFrame:
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(c, pa.binary()) for c in zip(*out, strict=True)], ["header", "block"])
 
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path)
+    files = spark.read.format("binaryFile").option("pathGlobFilter", names).option("recursiveFileLookup", "true").load(path)
+    if not files.inputFiles():
+        raise FileNotFoundError(f"no WARC files named {names} below {path}")
     return files.select("content").mapInArrow(parse, "header binary, block binary")
