@@ -13,10 +13,10 @@ from __future__ import annotations
 import hashlib
 import json
 import re
+import unicodedata
 from functools import lru_cache
 
 import pyarrow as pa
-import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -24,10 +24,10 @@ from .common import whole_text, without
 
 # The white space at which texts are cut.
 CUTS = b" \t\n\x0b\x0c\r"
-#: Fragments in a generation of a worker's cache; it keeps this one and the last.
-CACHE = 50_000
+#: Pre-tokens in a generation of a worker's cache, and words of texts that are not plain; it keeps this one and the last.
+CACHE, WORDS = 100_000, 20_000
 #: Texts of these characters only are the same under NFC and lowered alike by any Unicode version.
-PLAIN = re.compile("[\\x21-\\x7e\\xa1-\\u02ff]+")
+PLAIN = re.compile("[\\x09-\\x0d\\x20-\\x7e\\xa1-\\u02ff]*")
 RESULT = "n_tokens bigint, ids binary, decoded binary"
 
 
@@ -38,6 +38,14 @@ def byte_alphabet() -> dict[str, int]:
     return {chr(b): b for b in shown} | {chr(256 + n): b for n, b in enumerate(hidden)}
 
 
+def plain_classes(pattern: str) -> re.Pattern:
+    """A pre-token pattern for plain texts: its letters and numbers (in brackets) spelled out, which re scans several times faster."""
+    for kind in "LN":
+        chars = "".join(re.escape(chr(c)) for c in range(0x21, 0x300) if unicodedata.category(chr(c)).startswith(kind))
+        pattern = pattern.replace(f"\\p{{{kind}}}", chars)
+    return re.compile(pattern)
+
+
 def default_path() -> str:
     from treesieve import _tokenizer_assets
 
@@ -92,9 +100,9 @@ class Encoder:
         self.inside = bytes((a, b) in pairs for a in range(256) for b in range(256))
         for c in CUTS:
             assert not any((b, c) in pairs or (c, b) in pairs for b in range(256)), "white space inside a token"
-        self.words, self.pieces = Cache(CACHE), Cache(CACHE)
+        self.words, self.pieces = Cache(WORDS), Cache(CACHE)
         split = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
-        self.split = regex.compile(split)
+        self.split = plain_classes(split)
 
     def _pairs(self, vocab: dict[str, int]) -> set[tuple[int, int]]:
         """The byte pairs that occur inside some token."""
@@ -142,19 +150,28 @@ class Encoder:
 
     def encode(self, raw: bytes) -> tuple[int, bytes, bytes]:
         """Number of tokens, ids and decoded text of a whole text."""
+        text = raw.decode("utf-8", "replace")
+        if PLAIN.fullmatch(text) and not ("<" in text and any(s in text for s in self.special)):
+            known, piece = self.pieces.now.get, self.piece
+            found = [known(p) or piece(p) for p in self.split.findall(text.lower())]
+        else:
+            found = self._by_word(raw)
+        if not found:
+            return 0, b"", b""
+        ids, tokens, n = zip(*found, strict=True)
+        return sum(n), b" ".join(ids), b" ".join(tokens)
+
+    def _by_word(self, raw: bytes) -> list[Encoded]:
         words, found = self.words, []
         for w in raw.split():
-            got = words.now.get(w) or words.get(w)
+            got = words.get(w)
             if got is None:
                 got = self.word(w)
                 if len(w) <= 256:
                     words.put(w, got)
             if got[2]:
                 found.append(got)
-        if not found:
-            return 0, b"", b""
-        ids, tokens, n = zip(*found, strict=True)
-        return sum(n), b" ".join(ids), b" ".join(tokens)
+        return found
 
 
 @lru_cache(maxsize=4)
