@@ -1,15 +1,16 @@
 """Finding passages that recur, by content-defined units.
 
 A text is a row of items, words or bytes.  Every window of ``length`` items
-names one of its ``gram``-item runs, the one of least hash (of equal ones the
-leftmost).  Consecutive windows that name the same run form a unit; its anchor
-is the hash of that run.  Equal windows have equal anchors wherever they stand,
+names one of its ``gram``-item runs of least hash: of several the one that the
+window before named, or else the last, so that periodic text makes no more
+units than other text.  Consecutive windows that name the same run form a
+unit; its anchor is the hash of that run.  Equal windows have equal anchors wherever they stand,
 so units dealt out by anchor bring all equal windows together, at about
 2 / (length - gram + 2) units for an item instead of a row for each window.
 
 Units travel in blocks of packed columns.  Of units with the same anchor and
-content only the first moves on from a task, so a passage that a third of all
-documents hold costs a unit for each task.
+content only the first moves on from a task to the anchor's shard, so a passage
+that a third of all documents hold costs the shard a unit for each task.
 """
 
 from __future__ import annotations
@@ -33,7 +34,7 @@ FLUSH = 1 << 19
 MIX = [U64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)]
 COLUMNS = {"a": U64, "c": U64, "doc": np.int64, "tag": np.int64, "lo": np.int64, "n": np.int64, "src": np.int64}
 BLOCK = "route int, kind int, " + ", ".join(f"{c} binary" for c in COLUMNS) + ", body binary"
-UNIT, FOUND, WANTED = 0, 1, 2
+UNIT, FOUND, WANTED, ASKED, PASSAGE = range(5)
 #: An anchor with more contents than that has them dealt out by a second anchor.
 HOT = 2048
 
@@ -115,14 +116,34 @@ def sliding_least(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(x[: len(x) - (width - have)], x[width - have :]) if width > have else x
 
 
+def _named(grams: np.ndarray, width: int) -> np.ndarray:
+    """The place of the run that each window of ``width`` runs names."""
+    place = (grams & ~U64(CHUNK * 2 - 1)) | np.arange(len(grams), dtype=U64)
+    named = (sliding_least(place, width) & U64(CHUNK * 2 - 1)).astype(np.int64)
+    # the leftmost least so far; where the same hash follows itself, a place is kept until the window leaves it
+    least = grams[named]
+    tied = (named[1:] != named[:-1]) & (least[1:] == least[:-1])
+    if not tied.any():
+        return named
+    cut = np.concatenate([[0], np.flatnonzero(least[1:] != least[:-1]) + 1, [len(named)]])
+    of = np.unique(np.searchsorted(cut, np.flatnonzero(tied), "right") - 1)
+    for s, e in zip(cut[of].tolist(), cut[of + 1].tolist(), strict=True):
+        at = np.flatnonzero(grams[s : e + width - 1] == least[s]) + s
+        k = s
+        while k < e:
+            now = int(at[np.searchsorted(at, k + width) - 1])
+            named[k : min(now + 1, e)] = now
+            k = now + 1
+    return named
+
+
 def units(grams: np.ndarray, starts: np.ndarray, ends: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, ...]:
     """(anchor, text, lo, n) of each unit of texts that lie at starts:ends among the items."""
     none = np.empty(0, np.int64)
     width = length - gram + 1
     if len(grams) < width:
         return none.astype(U64), none, none, none
-    place = (grams & ~U64(CHUNK * 2 - 1)) | np.arange(len(grams), dtype=U64)
-    named = (sliding_least(place, width) & U64(CHUNK * 2 - 1)).astype(np.int64)
+    named = _named(grams, width)
     whole = ends - starts >= length
     first, past = starts[whole], ends[whole] - length + 1
     if not len(first):
@@ -191,18 +212,17 @@ def same_content(a: np.ndarray, c: np.ndarray, doc: np.ndarray, tag: np.ndarray,
     return order, new
 
 
-def unit_blocks(chunks: Iterator[tuple], shards: int, buckets: int, *, within: bool) -> Iterator[pa.RecordBatch]:
+def unit_blocks(chunks: Iterator[tuple], shards: int, settled) -> Iterator[pa.RecordBatch]:
     """Blocks of units from (anchor, content, doc, tag, lo, n) chunks.
 
-    Per flush, a unit whose content was met in an earlier place is settled at
-    once, as FOUND for its document's bucket; the others go to their anchor's
-    shard.  within: an earlier place of the same document counts.
+    Per flush, units whose content was met before are settled at once, as
+    settled() says; the others go to their anchor's shard.
     """
     gathered: list[tuple] = []
     size = 0
 
     def flush() -> Iterator[pa.RecordBatch]:
-        a, c, doc, tag, lo, n = (np.concatenate(x) for x in zip(*gathered, strict=True))
+        a, c, doc, tag, lo, n = columns = [np.concatenate(x) for x in zip(*gathered, strict=True)]
         with np.errstate(over="ignore"):
             key = a * MIX[0] + c
         order = np.argsort(key, kind="stable")
@@ -213,17 +233,9 @@ def unit_blocks(chunks: Iterator[tuple], shards: int, buckets: int, *, within: b
         again = np.flatnonzero(more)
         drop = np.zeros(len(key), bool)
         if len(again):
-            o, new = same_content(*(x[again] for x in (a, c, doc, tag, lo)))
-            again = again[o]
-            head = again[np.flatnonzero(new)[np.cumsum(new) - 1]]
-            later = doc[again] != doc[head]
-            itself = (doc[again] == doc[head]) & (tag[again] == tag[head]) & (lo[again] == lo[head]) & (again != head)
-            if within:
-                later |= (tag[again] != tag[head]) | (lo[again] != lo[head])
-            done, heads = again[later], head[later]
-            drop[done] = True
-            drop[again[itself]] = True
-            yield to_batch(list(deal(bucket_of(doc[done], tag[done], buckets), FOUND, {"doc": doc[done], "tag": tag[done], "lo": lo[done], "n": n[done], "src": doc[heads]})))
+            gone, blocks = settled(*(x[again] for x in columns))
+            drop[again[gone]] = True
+            yield to_batch(blocks)
         rest = np.flatnonzero(~drop)
         rows = deal(shard_of(a[rest], shards), UNIT, {"a": a[rest], "c": c[rest], "doc": doc[rest], "tag": tag[rest], "lo": lo[rest], "n": n[rest]})
         yield to_batch(list(rows))
@@ -239,24 +251,62 @@ def unit_blocks(chunks: Iterator[tuple], shards: int, buckets: int, *, within: b
         yield from flush()
 
 
-def settle(table: pa.Table, buckets: int, *, within: bool, hot: int = HOT) -> list[tuple]:
-    """What a shard's units tell: FOUND for units whose content stands earlier, WANTED for the first of each content
-    whose anchor occurs with other contents too, as these may agree in part."""
+Settled = tuple[np.ndarray, list[tuple]]
+
+
+def found_within(a, c, doc, tag, lo, n, *, buckets: int) -> Settled:
+    """(which units are done, blocks): FOUND, for the unit's own bucket, for each whose content also stands before it."""
+    o, new = same_content(a, c, doc, tag, lo)
+    doc, tag, lo, n = (x[o] for x in (doc, tag, lo, n))
+    head = np.flatnonzero(new)[np.cumsum(new) - 1]
+    itself = (doc == doc[head]) & (tag == tag[head]) & (lo == lo[head])
+    later = ~itself
+    itself &= head != np.arange(len(head))
+    found = {"doc": doc[later], "tag": tag[later], "lo": lo[later], "n": n[later], "src": doc[head[later]]}
+    return o[later | itself], list(deal(bucket_of(doc[later], tag[later], buckets), FOUND, found))
+
+
+def asked_of_sources(a, c, doc, tag, lo, n, *, buckets: int) -> Settled:
+    """(which units are done, blocks): ASKED, for the bucket of a smaller document with the same content, to send it as a
+    passage to the buckets whose later documents hold it.
+
+    A unit with r of the content's places before its document asks the r // 2-th
+    of them, so however many documents share it, each place is asked by few.
+    Further places in one document are done too, as its bucket will search it.
+    """
+    o, new = same_content(a, c, doc, tag, lo)
+    doc, tag, lo, n = (x[o] for x in (doc, tag, lo, n))
+    first = np.flatnonzero(new)[np.cumsum(new) - 1]
+    fresh = new.copy()
+    fresh[1:] |= doc[1:] != doc[:-1]
+    rank = np.flatnonzero(fresh)[np.cumsum(fresh) - 1] - first
+    repeat = np.zeros(len(o), bool)
+    repeat[1:] = ~fresh[1:] & (tag[1:] == tag[:-1])
+    later = np.flatnonzero(rank > 0)
+    source = first[later] + rank[later] // 2
+    pair = np.unique(source * buckets + bucket_of(doc[later], tag[later], buckets))
+    source, target = pair // buckets, pair % buckets
+    asked = {"doc": doc[source], "tag": tag[source], "lo": lo[source], "n": n[source], "src": target}
+    return o[(rank > 0) | repeat], list(deal(bucket_of(doc[source], tag[source], buckets), ASKED, asked))
+
+
+def settle(table: pa.Table, buckets: int, settled, *, hot: int = HOT) -> list[tuple]:
+    """What a shard's units tell: what settled() says of those whose content stands earlier, and WANTED for the first of each
+    content whose anchor occurs with other contents too, as these may agree in part."""
     u = from_table(table, UNIT)
-    a, c, doc, tag, lo, n = (u[k] for k in ("a", "c", "doc", "tag", "lo", "n"))
-    if not len(a):
+    columns = [u[k] for k in ("a", "c", "doc", "tag", "lo", "n")]
+    if not len(columns[0]):
         return []
-    order, new = same_content(a, c, doc, tag, lo)
-    a, c, doc, tag, lo, n = (x[order] for x in (a, c, doc, tag, lo, n))
-    head = np.flatnonzero(new)[np.cumsum(new) - 1]
-    later = doc != doc[head]
-    if within:
-        later |= (tag != tag[head]) | (lo != lo[head])
-    out = list(deal(bucket_of(doc[later], tag[later], buckets), FOUND, {"doc": doc[later], "tag": tag[later], "lo": lo[later], "n": n[later], "src": doc[head[later]]}))
+    gone, out = settled(*columns)
+    left = np.ones(len(columns[0]), bool)
+    left[gone] = False
+    a, c, doc, tag, lo, n = (x[left] for x in columns)
     # an anchor has several contents if a first of its own follows another; all places in the first document are asked for
+    order, new = same_content(a, c, doc, tag, lo)
+    a, doc, tag, lo, n = (x[order] for x in (a, doc, tag, lo, n))
     anchor = np.cumsum(np.concatenate([[True], a[1:] != a[:-1]])) - 1
     contents = np.bincount(anchor, new)[anchor]
-    want = np.flatnonzero((contents > 1) & ~later)
+    want = np.flatnonzero(contents > 1)
     is_hot = (contents[want] > hot).astype(np.int64)
     out += deal(bucket_of(doc[want], tag[want], buckets), WANTED, {"a": a[want], "doc": doc[want], "tag": tag[want], "lo": lo[want], "n": n[want], "src": is_hot})
     return out

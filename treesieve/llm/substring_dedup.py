@@ -1,15 +1,20 @@
 """Substring dedup with repeated-phrase automata.
 
 Recurring passages are confirmed first: units that share an anchor (see
-passages.py) meet in one shard, where windows of ``length`` words are compared
-word by word.  Each bucket of documents then compiles the passages confirmed
-for it into an Aho-Corasick automaton over word numbers, and all its documents
-stream through it, which locates every occurrence.
+passages.py) meet in one shard.  Where their whole content recurs, a smaller
+document that has it is asked to send its words as a passage to the buckets of
+documents in which it recurs; where contents differ, their windows of
+``length`` words are compared and runs that recur are sent.  Passages travel as
+words with the id of a document that has them, and without places: each bucket
+compiles those it was sent into Aho-Corasick automata of bounded size over word
+numbers, and all its documents stream through them.  Only what an automaton
+locates is removed, so every occurrence is one word by word.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import partial
 
 import ahocorasick
 import numpy as np
@@ -24,6 +29,8 @@ from .common import materialize, partitions_for
 GRAM = 5
 #: Bytes of input files for a bucket of documents, and for a shard of anchors.
 BUCKET_BYTES, SHARD_BYTES = 2 << 20, 2 << 20
+#: Words of passages in one automaton (about 60 bytes each); a bucket with more has several, one after the other.
+SHARD_WORDS = 1 << 20
 RESULT = "doc bigint, n_words bigint, n_removed bigint, spans array<struct<start:bigint,length:bigint>>, kept string"
 
 
@@ -44,47 +51,96 @@ def confirmed_windows(contents: list[bytes], doc: np.ndarray, lo: np.ndarray, le
 
 
 class PhraseAutomaton:
-    """Confirmed passages of a bucket, and for each of their windows a smaller document that has it."""
+    """Passages, and for each the smallest document known to have it."""
 
-    def __init__(self, length: int) -> None:
-        self.length = length
+    def __init__(self) -> None:
         self.number: dict[bytes, int] = {}
-        self.sources: list[np.ndarray] = []
-        self.place: dict[tuple[int, ...], int] = {}
+        self.sources: list[int] = []
+        self.size = 0
         self.machine = ahocorasick.Automaton(ahocorasick.STORE_INTS, ahocorasick.KEY_SEQUENCE)
 
-    def ids(self, words: list[bytes]) -> tuple[int, ...]:
+    def numbers(self, words: list[bytes]) -> tuple[int, ...]:
+        """The words' numbers, from 1 on, new ones for new words."""
         number = self.number
-        return tuple([number.setdefault(w, len(number)) for w in words])
+        return tuple([number.setdefault(w, len(number) + 1) for w in words])
 
-    def add(self, passage: tuple[int, ...], sources: np.ndarray) -> None:
-        k = self.place.setdefault(passage, len(self.sources))
-        if k < len(self.sources):
-            self.sources[k] = np.minimum(self.sources[k], sources)
+    def add(self, passage: tuple[int, ...], source: int) -> None:
+        k = self.machine.get(passage, -1) if self.sources else -1
+        if k >= 0:
+            self.sources[k] = min(self.sources[k], source)
         else:
-            self.sources.append(sources)
-            self.machine.add_word(passage, k)
+            self.machine.add_word(passage, len(self.sources))
+            self.sources.append(source)
+            self.size += len(passage)
 
     def compile(self) -> None:
-        if self.sources:
-            self.machine.make_automaton()
-
-    def removed(self, ids: tuple[int, ...], doc: int) -> np.ndarray:
-        """Which words of a document lie in a window that a smaller document has."""
+        self.lengths = [0] * len(self.sources)
+        for passage, k in self.machine.items():
+            self.lengths[k] = len(passage)
+        self.machine.make_automaton()
+
+    def located(self, words: list[bytes], doc: int) -> tuple[list[int], list[int]]:
+        """Where passages that a smaller document has begin and end among the words."""
+        number, sources, lengths = self.number, self.sources, self.lengths
         lo: list[int] = []
         past: list[int] = []
-        if self.sources:
-            for end, k in self.machine.iter(ids):
-                sources = self.sources[k]
-                start = end + 2 - self.length - len(sources)
-                if sources.max() < doc:
-                    lo.append(start)
-                    past.append(end + 1)
-                    continue
-                ok = np.flatnonzero(sources < doc)
-                lo.extend((start + ok).tolist())
-                past.extend((start + ok + self.length).tolist())
-        return P.covered(len(ids), np.array(lo, np.int64), np.array(past, np.int64))
+        for end, k in self.machine.iter(tuple([number.get(w, 0) for w in words])):
+            if sources[k] < doc:
+                lo.append(end + 1 - lengths[k])
+                past.append(end + 1)
+        return lo, past
+
+
+def automata(told: pa.Table, length: int, most: int) -> Iterator[PhraseAutomaton]:
+    """Compiled automata of all passages of the blocks, each of about ``most`` words."""
+    machine = PhraseAutomaton()
+    for row in range(told.num_rows):
+        part = told.slice(row, 1)
+        u, words = P.from_table(part), P.bodies(part).split(b" ")
+        ids = machine.numbers(words)
+        for source, lo, n in zip(u["doc"].tolist(), u["lo"].tolist(), u["n"].tolist(), strict=True):
+            if machine.size >= most:
+                machine.compile()
+                yield machine
+                machine = PhraseAutomaton()
+                ids = machine.numbers(words)
+            machine.add(ids[lo : lo + n + length - 1], source)
+    if machine.sources:
+        machine.compile()
+        yield machine
+
+
+def passage_blocks(words: list[bytes], doc: int, lo: np.ndarray, n: np.ndarray, target: np.ndarray, length: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, list[bytes]]]:
+    """(target, doc, lo, n, words): for each target the units asked of a document, those that overlap as one run of its words."""
+    order = np.lexsort((lo, target))
+    lo, n, target = lo[order], n[order], target[order]
+    past = lo + n + length - 1
+    fresh = np.ones(len(lo), bool)
+    fresh[1:] = (target[1:] != target[:-1]) | (lo[1:] > past[:-1])
+    at = np.flatnonzero(fresh)
+    ends = np.append(at[1:], len(lo))
+    for s, e in zip(at.tolist(), ends.tolist(), strict=True):
+        yield int(target[s]), doc, lo[s:e] - lo[s], n[s:e], words[int(lo[s]) : int(past[e - 1])]
+
+
+class PassageParcels:
+    """Passages gathered by target, one block for each."""
+
+    def __init__(self) -> None:
+        self.by: dict[int, list] = {}
+
+    def add(self, target: int, doc: int, lo: np.ndarray, n: np.ndarray, words: list[bytes]) -> None:
+        size, *parts = self.by.setdefault(target, [0, [], [], [], []])
+        for part, x in zip(parts, (np.full(len(lo), doc), lo + size, n), strict=False):
+            part.append(x)
+        parts[3].extend(words)
+        self.by[target][0] = size + len(words)
+
+    def blocks(self) -> list[tuple]:
+        return [
+            P.block(target, P.PASSAGE, {"doc": np.concatenate(doc), "lo": np.concatenate(lo), "n": np.concatenate(n)}, b" ".join(words))
+            for target, (_, doc, lo, n, words) in self.by.items()
+        ]
 
 
 def _word_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tuple]:
@@ -143,27 +199,33 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
     assert length > GRAM
     buckets, shards = partitions_for(docs, BUCKET_BYTES), partitions_for(docs, SHARD_BYTES)
     rows = P.numbered(docs, id_col, text_col)
+    done = partial(P.asked_of_sources, buckets=buckets)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        yield from P.unit_blocks(_word_chunks(batches, length), shards, buckets, within=False)
+        yield from P.unit_blocks(_word_chunks(batches, length), shards, done)
 
     def settle(key: tuple, table: pa.Table) -> pa.Table:
-        table = table.select([c for c in table.column_names if c != "shard"])
+        table = table.select([c for c in table.column_names if c != "at"])
         if key[0].as_py() < 0:
             return table
-        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, within=False, hot=hot))])
+        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, done, hot=hot))])
 
     def fetch(key: tuple, texts: pa.Table, asked: pa.Table) -> pa.Table:
-        """The contents that the shards ask of this bucket's documents, a line for each."""
-        want = P.from_table(asked, P.WANTED)
+        """What this bucket's documents are asked for: contents for the shards, passages for other buckets."""
+        want, ask = P.from_table(asked, P.WANTED), P.from_table(asked, P.ASKED)
         doc, tag, text = P.texts_of(texts)
+        parcels = PassageParcels()
+
         def pieces() -> Iterator[tuple[int, list[bytes]]]:
             seen = set()
-            for k, mine in enumerate(P.spans_by_document(want, doc, tag)):
-                if not len(mine) or (doc[k], tag[k]) in seen:
+            for k, (mine, theirs) in enumerate(zip(P.spans_by_document(want, doc, tag), P.spans_by_document(ask, doc, tag), strict=True)):
+                if not len(mine) + len(theirs) or (doc[k], tag[k]) in seen:
                     continue
                 seen.add((doc[k], tag[k]))
                 words = text[k].split()
+                if len(theirs):
+                    for parcel in passage_blocks(words, int(doc[k]), ask["lo"][theirs], ask["n"][theirs], ask["src"][theirs], length):
+                        parcels.add(*parcel)
                 for j in mine.tolist():
                     lo, n = int(want["lo"][j]), int(want["n"][j])
                     yield j, words[lo : lo + n + length - 1]
@@ -173,42 +235,48 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
             return P.second_runs(P.word_grams(hashes, GRAM), a, n, length - GRAM + 1)
 
         part = lambda content, start, count: b" ".join(content[start : start + count + length - 1]) + b"\n"
-        return pa.Table.from_batches([P.to_batch(P.contents_by_shard(want, pieces(), shards, runs, part))])
-
-    def confirm(table: pa.Table) -> pa.Table:
-        u = P.from_table(table)
-        found = list(confirmed_windows(P.bodies(table).split(b"\n")[:-1], u["doc"], u["lo"], length))
-        if not found:
-            return pa.Table.from_batches([P.to_batch([])])
-        j, k, source = (np.array(x, np.int64) for x in zip(*found, strict=True))
-        doc, tag = u["doc"][j], u["tag"][j]
-        # windows in a row with the same source travel as one
-        cut = np.concatenate([[True], (j[1:] != j[:-1]) | (k[1:] != k[:-1] + 1) | (source[1:] != source[:-1])])
-        at = np.flatnonzero(cut)
-        columns = {"doc": doc[at], "tag": tag[at], "lo": (u["lo"][j] + k)[at], "n": np.diff(np.append(at, len(j))), "src": source[at]}
-        return pa.Table.from_batches([P.to_batch(list(P.deal(P.bucket_of(doc[at], tag[at], buckets), P.FOUND, columns)))])
+        out = P.contents_by_shard(want, pieces(), shards, runs, part)
+        return pa.Table.from_batches([P.to_batch(out + parcels.blocks())])
+
+    def confirm(key: tuple, table: pa.Table) -> pa.Table:
+        """Runs of windows that contents of an anchor share, for the bucket of the later document; passages go on as they are."""
+        table = table.select([c for c in table.column_names if c != "at"])
+        if key[0].as_py() < 0:
+            return table
+        u, contents = P.from_table(table), P.bodies(table).split(b"\n")[:-1]
+        parcels = PassageParcels()
+        found = list(confirmed_windows(contents, u["doc"], u["lo"], length))
+        if found:
+            j, k, source = (np.array(x, np.int64) for x in zip(*found, strict=True))
+            # windows in a row with the same source are one passage
+            cut = np.concatenate([[True], (j[1:] != j[:-1]) | (k[1:] != k[:-1] + 1) | (source[1:] != source[:-1])])
+            at = np.flatnonzero(cut)
+            target = P.bucket_of(u["doc"][j[at]], u["tag"][j[at]], buckets)
+            zero = np.zeros(1, np.int64)
+            for x, t, n in zip(at.tolist(), target.tolist(), np.diff(np.append(at, len(j))).tolist(), strict=True):
+                words = contents[j[x]].split(b" ")[k[x] : k[x] + n + length - 1]
+                parcels.add(t, int(source[x]), zero, np.array([n]), words)
+        return pa.Table.from_batches([P.to_batch(parcels.blocks())])
 
     def locate(key: tuple, texts: pa.Table, told: pa.Table) -> pa.Table:
-        found = P.from_table(told, P.FOUND)
         doc, tag, text = P.texts_of(texts)
-        machine = PhraseAutomaton(length)
-        done = set()
-        for k, mine in enumerate(P.spans_by_document(found, doc, tag)):
-            if not len(mine) or (doc[k], tag[k]) in done:
-                continue
-            done.add((doc[k], tag[k]))
-            words = text[k].split()
-            for lo, sources in _passages(found["lo"][mine], found["n"][mine], found["src"][mine]):
-                machine.add(machine.ids(words[lo : lo + len(sources) + length - 1]), sources)
-        machine.compile()
+        places: dict[int, tuple[list[int], list[int]]] = {}
+        for machine in automata(told, length, SHARD_WORDS):
+            for k, d in enumerate(doc.tolist()):
+                lo, past = machine.located(text[k].split(), d)
+                if lo:
+                    mine = places.setdefault(k, ([], []))
+                    mine[0].extend(lo)
+                    mine[1].extend(past)
         out = []
         for k, d in enumerate(doc.tolist()):
             words = text[k].split()
             text[k] = b""
-            gone = machine.removed(machine.ids(words), d)
-            if not gone.any():
+            if k not in places:
                 out.append((d, len(words), 0, [], b" ".join(words).decode("utf-8", "replace")))
                 continue
+            lo, past = places.pop(k)
+            gone = P.covered(len(words), np.array(lo, np.int64), np.array(past, np.int64))
             edge = np.flatnonzero(np.diff(np.concatenate([[0], gone.view(np.int8), [0]])))
             spans = [{"start": int(s), "length": int(e - s)} for s, e in zip(edge[::2], edge[1::2], strict=True)]
             kept = b" ".join([w for w, g in zip(words, gone.tolist(), strict=True) if not g])
@@ -218,29 +286,13 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
         columns = list(zip(*out, strict=True)) if out else [[]] * 5
         return pa.table([pa.array(list(c), t) for c, t in zip(columns, types, strict=True)], names=["doc", "n_words", "n_removed", "spans", "kept"])
 
-    blocks = rows.mapInArrow(scan, P.BLOCK)
-    by_shard = blocks.withColumn("shard", F.when(F.col("kind") == P.UNIT, F.col("route")).otherwise(-1 - F.col("route")))
-    settled = materialize(by_shard.groupBy("shard").applyInArrow(settle, P.BLOCK), "phrase-units")
+    # blocks for a shard meet at its number, those for a bucket go through below zero
+    meeting = F.when(F.col("kind") == P.UNIT, F.col("route")).otherwise(-1 - F.col("route"))
+    blocks = rows.mapInArrow(scan, P.BLOCK).withColumn("at", meeting)
+    settled = materialize(blocks.groupBy("at").applyInArrow(settle, P.BLOCK), "phrase-units")
     texts = P.bucketed(rows, buckets)
-    asked = settled.where(F.col("kind") == P.WANTED).withColumnRenamed("route", "q")
-    contents = texts.groupBy("q").cogroup(asked.groupBy("q")).applyInArrow(fetch, P.BLOCK)
-    confirmed = contents.groupBy("route").applyInArrow(confirm, P.BLOCK)
-    told = settled.where(F.col("kind") == P.FOUND).unionByName(confirmed).withColumnRenamed("route", "q")
+    sent = texts.groupBy("q").cogroup(settled.withColumnRenamed("route", "q").groupBy("q")).applyInArrow(fetch, P.BLOCK)
+    told = sent.withColumn("at", meeting).groupBy("at").applyInArrow(confirm, P.BLOCK).withColumnRenamed("route", "q")
     return texts.groupBy("q").cogroup(told.groupBy("q")).applyInArrow(locate, RESULT).withColumn(
         "doc", F.when(F.col("doc") != P.NO_ID, F.col("doc"))
     )
-
-
-def _passages(lo: np.ndarray, n: np.ndarray, src: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-    """Spans of windows joined where they touch or overlap: (start, source of each window)."""
-    order = np.argsort(lo, kind="stable")
-    lo, n, src = lo[order], n[order], src[order]
-    past = np.maximum.accumulate(lo + n)
-    cut = np.concatenate([[0], np.flatnonzero(lo[1:] > past[:-1]) + 1, [len(lo)]])
-    for s, e in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
-        start = int(lo[s])
-        sources = np.full(int(past[e - 1]) - start, np.iinfo(np.int64).max)
-        for k in range(s, e):
-            part = sources[lo[k] - start : lo[k] - start + n[k]]
-            np.minimum(part, src[k], out=part)
-        yield start, sources

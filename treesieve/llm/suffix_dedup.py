@@ -10,6 +10,7 @@ are equal strings; of each such string all places but the first are removed.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -197,12 +198,13 @@ def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col:
     assert length >= 100
     buckets, shards = partitions_for(docs, BUCKET_BYTES), partitions_for(docs, SHARD_BYTES)
     rows = P.numbered(docs, id_col, text_col)
+    done = partial(P.found_within, buckets=buckets)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        yield from P.unit_blocks(_byte_chunks(batches, length), shards, buckets, within=True)
+        yield from P.unit_blocks(_byte_chunks(batches, length), shards, done)
 
     def settle(table: pa.Table) -> pa.Table:
-        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, within=True, hot=hot))])
+        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, done, hot=hot))])
 
     def fetch(key: tuple, texts: pa.Table, asked: pa.Table) -> pa.Table:
         """The contents that the shards ask of this bucket's documents."""
