@@ -116,44 +116,53 @@ def sliding_least(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(x[: len(x) - (width - have)], x[width - have :]) if width > have else x
 
 
-def _named(grams: np.ndarray, width: int) -> np.ndarray:
-    """The place of the run that each window of ``width`` runs names."""
+def _named(grams: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """The place of the run that each window of ``width`` runs names, and where windows nearby may equal it.
+
+    Equal windows that overlap name different places as long as of equal runs
+    the first is named; such stretches, and no others, are named anew.
+    """
     place = (grams & ~U64(CHUNK * 2 - 1)) | np.arange(len(grams), dtype=U64)
     named = (sliding_least(place, width) & U64(CHUNK * 2 - 1)).astype(np.int64)
     # the leftmost least so far; where the same hash follows itself, a place is kept until the window leaves it
     least = grams[named]
     tied = (named[1:] != named[:-1]) & (least[1:] == least[:-1])
+    periodic = np.zeros(len(named), bool)
     if not tied.any():
-        return named
+        return named, periodic
     cut = np.concatenate([[0], np.flatnonzero(least[1:] != least[:-1]) + 1, [len(named)]])
     of = np.unique(np.searchsorted(cut, np.flatnonzero(tied), "right") - 1)
     for s, e in zip(cut[of].tolist(), cut[of + 1].tolist(), strict=True):
         at = np.flatnonzero(grams[s : e + width - 1] == least[s]) + s
+        periodic[s:e] = True
         k = s
         while k < e:
             now = int(at[np.searchsorted(at, k + width) - 1])
             named[k : min(now + 1, e)] = now
             k = now + 1
-    return named
+    return named, periodic
 
 
 def units(grams: np.ndarray, starts: np.ndarray, ends: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, ...]:
-    """(anchor, text, lo, n) of each unit of texts that lie at starts:ends among the items."""
+    """(anchor, text, lo, n, periodic) of each unit of texts that lie at starts:ends among the items.
+
+    Unless it is periodic, a unit's windows differ from each other.
+    """
     none = np.empty(0, np.int64)
     width = length - gram + 1
     if len(grams) < width:
-        return none.astype(U64), none, none, none
-    named = _named(grams, width)
+        return none.astype(U64), none, none, none, none
+    named, periodic = _named(grams, width)
     whole = ends - starts >= length
     first, past = starts[whole], ends[whole] - length + 1
     if not len(first):
-        return none.astype(U64), none, none, none
+        return none.astype(U64), none, none, none, none
     cut = np.unique(np.concatenate([np.flatnonzero(named[1:] != named[:-1]) + 1, first, past]))
     at = np.searchsorted(first, cut, "right") - 1
     inside = (at >= 0) & (cut < past[np.maximum(at, 0)])
     lo = cut[inside]
     hi = np.append(cut[1:], 0)[inside]
-    return grams[named[lo]], np.flatnonzero(whole)[at[inside]], lo, hi - lo
+    return grams[named[lo]], np.flatnonzero(whole)[at[inside]], lo, hi - lo, periodic[lo].astype(np.int64)
 
 
 # ---------------------------------------------------------------- blocks
@@ -213,7 +222,7 @@ def same_content(a: np.ndarray, c: np.ndarray, doc: np.ndarray, tag: np.ndarray,
 
 
 def unit_blocks(chunks: Iterator[tuple], shards: int, settled) -> Iterator[pa.RecordBatch]:
-    """Blocks of units from (anchor, content, doc, tag, lo, n) chunks.
+    """Blocks of units from (anchor, content, doc, tag, lo, n, src) chunks; src marks those to be looked at by themselves.
 
     Per flush, units whose content was met before are settled at once, as
     settled() says; the others go to their anchor's shard.
@@ -222,7 +231,7 @@ def unit_blocks(chunks: Iterator[tuple], shards: int, settled) -> Iterator[pa.Re
     size = 0
 
     def flush() -> Iterator[pa.RecordBatch]:
-        a, c, doc, tag, lo, n = columns = [np.concatenate(x) for x in zip(*gathered, strict=True)]
+        a, c, doc, tag, lo, n, src = columns = [np.concatenate(x) for x in zip(*gathered, strict=True)]
         with np.errstate(over="ignore"):
             key = a * MIX[0] + c
         order = np.argsort(key, kind="stable")
@@ -233,11 +242,11 @@ def unit_blocks(chunks: Iterator[tuple], shards: int, settled) -> Iterator[pa.Re
         again = np.flatnonzero(more)
         drop = np.zeros(len(key), bool)
         if len(again):
-            gone, blocks = settled(*(x[again] for x in columns))
+            gone, blocks = settled(*(x[again] for x in columns[:6]))
             drop[again[gone]] = True
             yield to_batch(blocks)
         rest = np.flatnonzero(~drop)
-        rows = deal(shard_of(a[rest], shards), UNIT, {"a": a[rest], "c": c[rest], "doc": doc[rest], "tag": tag[rest], "lo": lo[rest], "n": n[rest]})
+        rows = deal(shard_of(a[rest], shards), UNIT, {"a": a[rest], "c": c[rest], "doc": doc[rest], "tag": tag[rest], "lo": lo[rest], "n": n[rest], "src": src[rest]})
         yield to_batch(list(rows))
 
     for x in chunks:
@@ -292,21 +301,21 @@ def asked_of_sources(a, c, doc, tag, lo, n, *, buckets: int) -> Settled:
 
 def settle(table: pa.Table, buckets: int, settled, *, hot: int = HOT) -> list[tuple]:
     """What a shard's units tell: what settled() says of those whose content stands earlier, and WANTED for the first of each
-    content whose anchor occurs with other contents too, as these may agree in part."""
+    content that src marks or whose anchor occurs with other contents too, as these may agree in part."""
     u = from_table(table, UNIT)
-    columns = [u[k] for k in ("a", "c", "doc", "tag", "lo", "n")]
+    columns = [u[k] for k in ("a", "c", "doc", "tag", "lo", "n", "src")]
     if not len(columns[0]):
         return []
-    gone, out = settled(*columns)
+    gone, out = settled(*columns[:6])
     left = np.ones(len(columns[0]), bool)
     left[gone] = False
-    a, c, doc, tag, lo, n = (x[left] for x in columns)
+    a, c, doc, tag, lo, n, marked = (x[left] for x in columns)
     # an anchor has several contents if a first of its own follows another; all places in the first document are asked for
     order, new = same_content(a, c, doc, tag, lo)
-    a, doc, tag, lo, n = (x[order] for x in (a, doc, tag, lo, n))
+    a, doc, tag, lo, n, marked = (x[order] for x in (a, doc, tag, lo, n, marked))
     anchor = np.cumsum(np.concatenate([[True], a[1:] != a[:-1]])) - 1
     contents = np.bincount(anchor, new)[anchor]
-    want = np.flatnonzero(contents > 1)
+    want = np.flatnonzero((contents > 1) | (marked > 0))
     is_hot = (contents[want] > hot).astype(np.int64)
     out += deal(bucket_of(doc[want], tag[want], buckets), WANTED, {"a": a[want], "doc": doc[want], "tag": tag[want], "lo": lo[want], "n": n[want], "src": is_hot})
     return out

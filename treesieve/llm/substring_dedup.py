@@ -29,8 +29,8 @@ from .common import materialize, partitions_for
 GRAM = 5
 #: Bytes of input files for a bucket of documents, and for a shard of anchors.
 BUCKET_BYTES, SHARD_BYTES = 2 << 20, 2 << 20
-#: Words of passages in one automaton (about 60 bytes each); a bucket with more has several, one after the other.
-SHARD_WORDS = 1 << 20
+#: Words of passages in one automaton (about 80 bytes each); a bucket with more has several, one after the other.
+SHARD_WORDS = 1 << 19
 RESULT = "doc bigint, n_words bigint, n_removed bigint, spans array<struct<start:bigint,length:bigint>>, kept string"
 
 
@@ -50,44 +50,65 @@ def confirmed_windows(contents: list[bytes], doc: np.ndarray, lo: np.ndarray, le
                 yield j, k, source
 
 
+#: Digits of a word's numeral.  A node of the automaton looks its children up one by one, so a word is two narrow steps.
+BASE = 512
+
+
+def numeral(k: int) -> str:
+    """Two characters, of which the second never stands first, so numerals only match whole."""
+    return chr(1 + k % BASE) + chr(1 + BASE + k // BASE)
+
+
+UNKNOWN = numeral(0)
+
+
+class Numerals(dict):
+    """Words to numerals, new ones for new words."""
+
+    def __missing__(self, word: bytes) -> str:
+        found = self[word] = numeral(len(self) + 1)
+        return found
+
+
 class PhraseAutomaton:
     """Passages, and for each the smallest document known to have it."""
 
     def __init__(self) -> None:
-        self.number: dict[bytes, int] = {}
+        self.numerals = Numerals()
         self.sources: list[int] = []
+        self.lengths: list[int] = []
         self.size = 0
-        self.machine = ahocorasick.Automaton(ahocorasick.STORE_INTS, ahocorasick.KEY_SEQUENCE)
+        self.machine = ahocorasick.Automaton(ahocorasick.STORE_INTS)
 
-    def numbers(self, words: list[bytes]) -> tuple[int, ...]:
-        """The words' numbers, from 1 on, new ones for new words."""
-        number = self.number
-        return tuple([number.setdefault(w, len(number) + 1) for w in words])
+    def holds(self, words: int, most: int) -> bool:
+        """Whether it may take a passage of so many words."""
+        return self.size < most and len(self.numerals) + words < BASE * BASE
 
-    def add(self, passage: tuple[int, ...], source: int) -> None:
-        k = self.machine.get(passage, -1) if self.sources else -1
+    def add(self, passage: list[bytes], source: int) -> None:
+        numerals = self.numerals
+        coded = "".join([numerals[w] for w in passage])
+        k = self.machine.get(coded, -1)
         if k >= 0:
             self.sources[k] = min(self.sources[k], source)
-        else:
-            self.machine.add_word(passage, len(self.sources))
-            self.sources.append(source)
-            self.size += len(passage)
+            return
+        self.machine.add_word(coded, len(self.sources))
+        self.sources.append(source)
+        self.lengths.append(len(passage))
+        self.size += len(passage)
 
     def compile(self) -> None:
-        self.lengths = [0] * len(self.sources)
-        for passage, k in self.machine.items():
-            self.lengths[k] = len(passage)
         self.machine.make_automaton()
 
     def located(self, words: list[bytes], doc: int) -> tuple[list[int], list[int]]:
         """Where passages that a smaller document has begin and end among the words."""
-        number, sources, lengths = self.number, self.sources, self.lengths
+        known, sources, lengths = self.numerals.get, self.sources, self.lengths
         lo: list[int] = []
         past: list[int] = []
-        for end, k in self.machine.iter(tuple([number.get(w, 0) for w in words])):
+        for end, k in self.machine.iter("".join([known(w, UNKNOWN) for w in words])):
             if sources[k] < doc:
-                lo.append(end + 1 - lengths[k])
-                past.append(end + 1)
+                stop = (end + 1) // 2
+                lo.append(stop - lengths[k])
+                past.append(stop)
         return lo, past
 
 
@@ -97,14 +118,12 @@ def automata(told: pa.Table, length: int, most: int) -> Iterator[PhraseAutomaton
     for row in range(told.num_rows):
         part = told.slice(row, 1)
         u, words = P.from_table(part), P.bodies(part).split(b" ")
-        ids = machine.numbers(words)
         for source, lo, n in zip(u["doc"].tolist(), u["lo"].tolist(), u["n"].tolist(), strict=True):
-            if machine.size >= most:
+            if not machine.holds(n + length, most):
                 machine.compile()
                 yield machine
                 machine = PhraseAutomaton()
-                ids = machine.numbers(words)
-            machine.add(ids[lo : lo + n + length - 1], source)
+            machine.add(words[lo : lo + n + length - 1], source)
     if machine.sources:
         machine.compile()
         yield machine
@@ -149,11 +168,11 @@ def _word_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tup
     def of(buf: bytes, starts: list[int], ends: list[int], shift: list[int], ids: list[tuple[int, int]]) -> tuple:
         first, last, hashes = P.word_hashes(np.frombuffer(buf, np.uint8))
         s = np.array(starts)
-        a, text, lo, n = P.units(P.word_grams(hashes, GRAM), s, np.array(ends), length, GRAM)
+        a, text, lo, n, _ = P.units(P.word_grams(hashes, GRAM), s, np.array(ends), length, GRAM)
         at, past = first[lo].tolist(), last[lo + n + length - 2].tolist()
         c = np.fromiter((digest(buf[x:y]) for x, y in zip(at, past, strict=True)), P.U64, len(lo))
         who = np.array(ids, np.int64).reshape(-1, 2)[text]
-        return a, c, who[:, 0], who[:, 1], lo - s[text] + np.array(shift)[text], n
+        return a, c, who[:, 0], who[:, 1], lo - s[text] + np.array(shift)[text], n, np.zeros(len(n), np.int64)
 
     most = P.CHUNK >> 3  # words at a time
     parts: list[bytes] = []
@@ -181,7 +200,7 @@ def _word_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tup
         yield of(b"".join(parts), starts, ends, shift, ids)
 
 
-def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 13, hot: int = P.HOT) -> DataFrame:
+def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 13, hot: int = P.HOT, locate_with=automata) -> DataFrame:
     """(doc, n_words, n_removed, spans, kept): each text's words less those in a window that a smaller id has too.
 
     Words lie between white space [\\x20\\x09-\\x0D] and are compared unchanged;
@@ -261,7 +280,7 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
     def locate(key: tuple, texts: pa.Table, told: pa.Table) -> pa.Table:
         doc, tag, text = P.texts_of(texts)
         places: dict[int, tuple[list[int], list[int]]] = {}
-        for machine in automata(told, length, SHARD_WORDS):
+        for machine in locate_with(told, length, SHARD_WORDS):
             for k, d in enumerate(doc.tolist()):
                 lo, past = machine.located(text[k].split(), d)
                 if lo:

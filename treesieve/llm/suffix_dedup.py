@@ -150,10 +150,10 @@ def _byte_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tup
     def of(buf: bytes, starts: list[int], ends: list[int], shift: list[int], ids: list[tuple[int, int]]) -> tuple:
         items = np.frombuffer(buf, np.uint8)
         s = np.array(starts)
-        a, text, lo, n = P.units(P.byte_grams(items, GRAM), s, np.array(ends), length, GRAM)
+        a, text, lo, n, periodic = P.units(P.byte_grams(items, GRAM), s, np.array(ends), length, GRAM)
         c = np.fromiter((digest(buf[x:y]) for x, y in zip(lo.tolist(), (lo + n + length - 1).tolist(), strict=True)), P.U64, len(lo))
         who = np.array(ids, np.int64).reshape(-1, 2)[text]
-        return a, c, who[:, 0], who[:, 1], lo - s[text] + np.array(shift)[text], n
+        return a, c, who[:, 0], who[:, 1], lo - s[text] + np.array(shift)[text], n, periodic
 
     parts: list[bytes] = []
     starts: list[int] = []
