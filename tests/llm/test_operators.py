@@ -249,6 +249,31 @@ def test_links_of_dense_and_sparse_fingerprints(spark, how, monkeypatch):
     assert same(got) == same(want)
 
 
+def test_one_row_of_each_part_whatever_their_order(spark):
+    a, b = sentence(random.Random(1), 60), sentence(random.Random(2), 60)
+    for rows in ([(3, b), (5, a), (5, b)], [(3, b), (5, b), (5, a)], [(5, a), (5, a), (5, b), (None, b)], [(None, a), (None, a)]):
+        df = spark.createDataFrame(rows, "doc_id bigint, text string")
+        got = sorted((r["doc_id"] or -1, r["text"]) for r in simhash.keep_one_of_each(df).collect())
+        least = {}
+        for i, t in rows:
+            least[t] = min(least.get(t, (True, 0)), (i is None, i or -1))
+        assert got == sorted((i, t) for t, (_, i) in least.items())
+
+
+def test_candidates_foreseen_and_met(spark):
+    r = random.Random(9)
+    fps = [r.getrandbits(64) for _ in range(3000)]
+    df = spark.createDataFrame([(x - 2**64 if x >= 2**63 else x,) for x in fps], "fp bigint")
+    rows = simhash.candidate_report(df).collect()
+    how = simhash.plan(*simhash.bit_statistics(df), 4, sample=simhash.sampled(df))
+    for x in rows:
+        mask = simhash.mask_of(how.groups[x["part"]])
+        own = np.array(fps, np.uint64) & np.uint64(mask)
+        near = sum(int((np.bitwise_count(own[k + 1 :] ^ own[k]) <= x["threshold"]).sum()) for k in range(len(own)))
+        assert x["actual_pairs"] == near
+        assert x["expected_pairs"] <= 3 * near + 3 and near <= 3 * x["expected_pairs"] + 3
+
+
 def _grouped(parts):
     out = defaultdict(set)
     for k, v in parts.items():

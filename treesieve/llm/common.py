@@ -95,6 +95,21 @@ def materialize(df: DataFrame, name: str, *, codec: str = "zstd") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def one_of_each(docs: DataFrame, found: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """The row of docs with the least id of each part; of rows with that id the one of least text_tag; of equal ones one.
+
+    found has (id, tag, part) of every row of docs.
+    """
+    known = F.when(F.col("id").isNull(), 1).otherwise(0)  # a null id only where there is no other
+    heads = found.groupBy("part").agg(F.min(F.struct(known.alias("null"), F.col("id"), F.col("tag"))).alias("h"))
+    heads = materialize(heads.select(F.col("h.id").alias("__id"), F.col("h.tag").alias("__tag")).distinct(), "heads")
+    rows = docs.withColumn("__tag_of", text_tag(whole_text(text_col)))
+    kept = rows.join(heads.hint("shuffle_hash"), F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__tag_of") == F.col("__tag")), "left_semi")
+    if found.groupBy("id", "tag").count().where("count > 1").head(1):  # only then are the texts dealt out once more
+        kept = kept.dropDuplicates([id_col, "__tag_of"])
+    return kept.drop("__tag_of")
+
+
 def input_bytes(df: DataFrame) -> int:
     """The optimizer's estimate of df's size, 0 where it has none."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
