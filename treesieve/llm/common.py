@@ -95,18 +95,38 @@ def materialize(df: DataFrame, name: str, *, codec: str = "zstd") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Written tables up to so many bytes, as their files and rows tell, are sent to every executor.
+SENT_BYTES = 32 << 20
+
+
+def few(written: DataFrame) -> DataFrame:
+    """A written table of narrow rows, marked to be sent to the executors if it is small; else as it is."""
+    wide = 8 * (2 + len(written.columns))
+    small = input_bytes(written) <= SENT_BYTES and written.count() * wide <= SENT_BYTES
+    return F.broadcast(written) if small else written
+
+
 def one_of_each(docs: DataFrame, found: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """The row of docs with the least id of each part; of rows with that id the one of least text_tag; of equal ones one.
 
-    found has (id, tag, part) of every row of docs.
+    found has (id, tag, part) of every row of docs.  Texts are not shuffled as
+    long as the rows that go are few enough to be sent to the executors.
     """
     known = F.when(F.col("id").isNull(), 1).otherwise(0)  # a null id only where there is no other
-    heads = found.groupBy("part").agg(F.min(F.struct(known.alias("null"), F.col("id"), F.col("tag"))).alias("h"))
-    heads = materialize(heads.select(F.col("h.id").alias("__id"), F.col("h.tag").alias("__tag")).distinct(), "heads")
+    found = materialize(found.select("id", "tag", "part"), "parts")
+    heads = found.groupBy("part").agg(F.min(F.struct(known.alias("null"), F.col("id"), F.col("tag"))).alias("h"), F.count("*").alias("n"))
+    several = materialize(heads.where("n > 1").select("part", F.col("h.id").alias("__id"), F.col("h.tag").alias("__tag")), "heads")
+    rest = found.join(few(several), "part")
+    rest = rest.where(~(F.col("id").eqNullSafe(F.col("__id")) & (F.col("tag") == F.col("__tag"))))
+    gone = materialize(rest.select(F.col("id").alias("__id"), F.col("tag").alias("__tag")).distinct(), "gone")
     rows = docs.withColumn("__tag_of", text_tag(whole_text(text_col)))
-    kept = rows.join(heads.hint("shuffle_hash"), F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__tag_of") == F.col("__tag")), "left_semi")
-    if found.groupBy("id", "tag").count().where("count > 1").head(1):  # only then are the texts dealt out once more
-        kept = kept.dropDuplicates([id_col, "__tag_of"])
+    kept = rows.join(few(gone), F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__tag_of") == F.col("__tag")), "left_anti")
+    repeats = found.groupBy("id", "tag").count().where("count > 1").select(F.col("id").alias("__id"), F.col("tag").alias("__tag"))
+    repeats = materialize(repeats, "repeats")
+    if repeats.head(1):  # of equal rows one stays; only these are dealt out
+        again = F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__tag_of") == F.col("__tag"))
+        once = kept.join(few(repeats), again, "left_semi").dropDuplicates([id_col, "__tag_of"])
+        kept = kept.join(few(repeats), again, "left_anti").unionByName(once)
     return kept.drop("__tag_of")
 
 
