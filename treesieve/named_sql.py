@@ -56,7 +56,7 @@ def _axis(u: str, v: str, cond: str) -> str:
 
 
 _IN, _AROUND = "v.s > u.s AND v.e < u.e", "v.s < u.s AND v.e > u.e"
-_CUSTOMER_1 = "name = 'name' AND p[1:4] = (SELECT p FROM site WHERE ident = 'customer1')"
+_CUSTOMER_1 = "name = 'name' AND parent_s = (SELECT s FROM site WHERE ident = 'customer1')"
 _BODY = r"regexp_replace(regexp_replace(html, '<(script|style)>.*?</(script|style)>', '<\1>', 'gs'), '<!.*?>', '', 'gs')"
 _SIDES = "(SELECT conv_id, turn, role FROM conversations)"
 _PER_ORDER = "SELECT o_orderkey AS doc_id, count(l_orderkey) FILTER (l_returnflag = 'R')::BIGINT AS n_matches FROM orders LEFT JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1"
