@@ -7,6 +7,29 @@ _WHITE = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
 _UPPER, _LOWER = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ'", "'abcdefghijklmnopqrstuvwxyz'"
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
+# op10: windows of 100 bytes are told apart by a polynomial hash modulo a prime, from prefix sums over a row for each byte.
+_PRIME, _BASE = (1 << 61) - 1, 257
+_BASE_BACK = pow(_BASE, -1, _PRIME)
+_OP10 = f"""
+WITH RECURSIVE lo(k, p, i) AS (
+    SELECT 0, 1::HUGEINT, 1::HUGEINT UNION ALL SELECT k + 1, p * {_BASE} % {_PRIME}, i * {_BASE_BACK} % {_PRIME} FROM lo WHERE k < 256),
+hi(k, p, i) AS (
+    SELECT 0, 1::HUGEINT, 1::HUGEINT UNION ALL
+    SELECT hi.k + 1, hi.p * lo.p % {_PRIME}, hi.i * lo.i % {_PRIME} FROM hi JOIN lo ON lo.k = 256 WHERE hi.k < (SELECT max(strlen(text)) // 256 + 1 FROM documents)),
+power AS (SELECT hi.k * 256 + lo.k AS k, hi.p * lo.p % {_PRIME} AS p, hi.i * lo.i % {_PRIME} AS i FROM hi, lo WHERE lo.k < 256),
+raw AS (SELECT row_number() OVER (ORDER BY doc_id) AS d, doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+rows AS (SELECT d, unnest(l) AS c, generate_subscripts(l, 1) AS k FROM (SELECT d, regexp_extract_all(x, '..') AS l FROM raw)),
+sums AS (SELECT d, rows.k, c, i, p * (1 + ('0x' || c)::INT) AS t, sum(p * (1 + ('0x' || c)::INT) % {_PRIME}) OVER (PARTITION BY d ORDER BY rows.k) AS h FROM rows JOIN power USING (k)),
+starts AS (SELECT d, k, c, (lead(h, 99) OVER (PARTITION BY d ORDER BY k) - h + t % {_PRIME}) % {_PRIME} * i % {_PRIME} AS w FROM sums),
+first AS (SELECT w, min(d * 4294967296 + k) AS f FROM starts WHERE w IS NOT NULL GROUP BY w HAVING count(*) > 1),
+hit AS (SELECT d, k, c, coalesce(d * 4294967296 + k > f, false) AS again FROM starts LEFT JOIN first USING (w)),
+gone AS (SELECT d, k, c, bool_or(again) OVER (PARTITION BY d ORDER BY k ROWS BETWEEN 99 PRECEDING AND CURRENT ROW) AS g FROM hit),
+edge AS (SELECT d, k, c, g, g AND NOT coalesce(lag(g) OVER (PARTITION BY d ORDER BY k), false) AS opens FROM gone),
+per AS (SELECT d, count(*) AS n, count(*) FILTER (g) AS r, count(*) FILTER (opens) AS o, string_agg(c, '' ORDER BY k) FILTER (NOT g) AS kept FROM edge GROUP BY d)
+SELECT doc_id, coalesce(n, 0)::BIGINT AS n_bytes, coalesce(r, 0)::BIGINT AS n_removed, coalesce(o, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kept, ''))) AS kept_sha256
+FROM raw LEFT JOIN per USING (d)
+"""
+
 ORACLE_SQL = {
     "op1_line_dedup": f"""
         WITH lines AS (
@@ -142,4 +165,5 @@ ORACLE_SQL = {
         SELECT doc_id, len(w)::BIGINT AS n_words, (len(w) - coalesce(n, 0))::BIGINT AS n_removed,
             sha256(coalesce(kept.text, '')) AS kept_sha256
         FROM d LEFT JOIN kept USING (doc_id)""",
+    "op10_suffixes": _OP10,
 }
