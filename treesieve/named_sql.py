@@ -125,6 +125,9 @@ ORACLE_SQL = {
         SELECT owner_s, min(s) AS s, max(e) AS e, arg_min(name, s) AS name, sum(n_nodes)::BIGINT AS n_nodes FROM (
             SELECT *, s - coalesce(sum(2 * n_nodes) OVER (PARTITION BY owner_s ORDER BY s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS run FROM ({_LINKS})) GROUP BY owner_s, run"""),
     "cand_doc_sizes": "SELECT l_orderkey AS doc_id, count(*)::BIGINT AS n_prices FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1",
+    "cand_bypass_flags": f"""
+        SELECT count(*)::BIGINT AS n_docs, count(*) FILTER (inside >= 0.8 * n)::BIGINT AS n_broad FROM (
+            SELECT len(regexp_extract_all(x, '<[A-Za-z]')) AS n, len(regexp_extract_all(regexp_extract(x, '(?is)<body.*'), '<[A-Za-z]')) AS inside FROM (SELECT {_BODY} AS x FROM pages))""",
     "cand_events": f"SELECT conv_id AS doc_id, count(*)::BIGINT AS n FROM {_SIDES} WHERE role = 'assistant' GROUP BY 1",
     "link_expand": f"SELECT conv_id AS doc_id, count(*)::BIGINT AS n FROM {_SIDES} WHERE role = 'user' AND conv_id IN (SELECT conv_id FROM conversations WHERE role = 'assistant') GROUP BY 1",
     "cand_worked_example": "SELECT * FROM (VALUES ('B', 2::BIGINT, 7::BIGINT, 3::BIGINT), ('ns:I', 16, 19, 2)) t(name, s, e, n_nodes)",
