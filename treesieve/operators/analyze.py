@@ -42,22 +42,29 @@ def with_predicates(postings: DataFrame, nodes: DataFrame, step: Step, how: dict
     return nodes
 
 
-def contexts_of(plan: Plan, postings: DataFrame, *, strategy: str = "sweep", segment: int | None = None) -> list[DataFrame]:
-    """The contexts of each link, left to right; the last are the candidate roots."""
+def _by_way_of(plan: Plan, weights: list[int]) -> int:
+    """The step to begin with: the rarest, if it is rare enough against one before it and inverse axes lead there; else 0."""
+    k = min(range(len(weights)), key=lambda j: weights[j])
+    rare = k > 0 and 10 * max(weights[k], 1) <= max(weights[:k])
+    return k if rare and all(inverse(x.relation) is not None for x in plan.links[1 : k + 1]) else 0
+
+
+def contexts_of(plan: Plan, postings: DataFrame, *, strategy: str = "sweep", segment: int | None = None, weights: list[int] | None = None) -> list[DataFrame]:
+    """The contexts of each link; the last are the candidate roots.
+
+    With ``weights``, the lengths of the steps' lists, a far rarer step thins out
+    those to its left by inverse axes first, so the pass forward has short lists.
+    """
     how = {"strategy": strategy, "segment": segment}
-    out: list[DataFrame] = []
-    at = None
-    for link in plan.links:
-        nodes = with_predicates(postings, step_nodes(postings, link.step), link.step, how)
-        if at is None:
-            r = link.relation
-            if plan.absolute and r.kind == "descendant" and r.gap is not None:
-                nodes = nodes.where(F.col("h") == r.gap - 1)  # the document stands one level above its root
-        else:
-            nodes = relate(at, nodes, link.relation, **how)
-        at = nodes
-        out.append(at)
-    return out
+    lists = [with_predicates(postings, step_nodes(postings, x.step), x.step, how) for x in plan.links]
+    first = plan.links[0].relation
+    if plan.absolute and first.kind == "descendant" and first.gap is not None:
+        lists[0] = lists[0].where(F.col("h") == first.gap - 1)  # the document stands one level above its root
+    for j in range(_by_way_of(plan, weights) if weights else 0, 0, -1):
+        lists[j - 1] = relate(lists[j], lists[j - 1], inverse(plan.links[j].relation), **how)
+    for j in range(1, len(lists)):
+        lists[j] = relate(lists[j - 1], lists[j], plan.links[j].relation, **how)
+    return lists
 
 
 def candidate_roots(plan: Plan, postings: DataFrame, **how) -> DataFrame:
@@ -66,26 +73,8 @@ def candidate_roots(plan: Plan, postings: DataFrame, **how) -> DataFrame:
 
 
 def rarest_first(plan: Plan, postings: DataFrame, weights: list[int], **how) -> DataFrame:
-    """Candidate roots by way of the rarest step.
-
-    From it, inverse axes thin out the steps to its left; the forward pass then
-    starts with short lists.  Falls back to left to right where a relation has
-    no inverse.
-    """
-    k = min(range(len(weights)), key=lambda j: weights[j])
-    if k == 0 or any(inverse(x.relation) is None for x in plan.links[1 : k + 1]):
-        return candidate_roots(plan, postings, **how)
-    how = {"strategy": how.get("strategy", "sweep"), "segment": how.get("segment")}
-    lists = [with_predicates(postings, step_nodes(postings, x.step), x.step, how) for x in plan.links]
-    first = plan.links[0].relation
-    if plan.absolute and first.kind == "descendant" and first.gap is not None:
-        lists[0] = lists[0].where(F.col("h") == first.gap - 1)
-    for j in range(k - 1, -1, -1):
-        lists[j] = relate(lists[j + 1], lists[j], inverse(plan.links[j + 1].relation), **how)
-    at = lists[0]
-    for j in range(1, len(lists)):
-        at = relate(at, lists[j], plan.links[j].relation, **how)
-    return at
+    """Candidate roots by way of the rarest step, or left to right where none is much rarer or a relation has no inverse."""
+    return candidate_roots(plan, postings, weights=weights, **how)
 
 
 def evaluate_exact(path: Path, postings: DataFrame, **how) -> DataFrame:

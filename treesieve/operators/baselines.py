@@ -15,9 +15,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.finish import answer
-from ..plans.xpath import Path, parse_path
+from ..plans.simplify import relation_of
+from ..plans.xpath import Key, Path, parse_path
 from .analyze import evaluate_exact
 from .index import edge_index, label_paths
+from .local import related
+from .scan import Node
 
 RESULT = "doc_id bigint, n_matches bigint, peak_bytes bigint, seconds double, n_events bigint, n_buffered bigint"
 
@@ -28,7 +31,14 @@ def full_tree(docs: DataFrame, path: str) -> DataFrame:
 
 
 def _matches_step(node, step) -> bool:
-    return (step.test in ("*", node.nodeName)) and all(node.getAttribute(k.name) == k.value for k in step.keys)
+    """Name and keys; an attribute that is absent equals nothing, not even the empty text."""
+    return step.test in ("*", node.nodeName) and all(node.hasAttribute(k.name) and node.getAttribute(k.name) == k.value for k in step.keys)
+
+
+def _forward_only(path: Path) -> None:
+    for s in path.steps:
+        if s.axis not in ("child", "descendant") or any(not isinstance(p, Key) for p in s.predicates):
+            raise ValueError(f"this processor takes child and descendant steps with keys, not {s.axis}::{s.test} of {path.text}")
 
 
 def _walk(context: list, steps: tuple) -> list:
@@ -77,6 +87,7 @@ def _measured(docs: DataFrame, count: Callable[[str], tuple[int, int, int]], mem
 def library_tree(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
     """A whole tree by the standard library, memory recorded."""
     (parsed,) = parse_path(path)
+    _forward_only(parsed)
 
     def count(body: str) -> tuple[int, int, int]:
         return len(_walk([minidom.parseString(body)], parsed.steps)), 0, 0
@@ -85,41 +96,50 @@ def library_tree(docs: DataFrame, path: str, *, memory: bool = False) -> DataFra
 
 
 def lazy_tree(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
-    """Pull parsing that builds a tree only below the first step that names a match."""
+    """Pull parsing that builds a tree only below an outermost match, in which matches are then looked for too."""
     (parsed,) = parse_path(path)
-    last = parsed.steps[-1]
+    _forward_only(parsed)
 
     def count(body: str) -> tuple[int, int, int]:
-        stream, stack, n, events = pulldom.parseString(body), [], 0, 0
+        stream, states, n, events = pulldom.parseString(body), [_START], 0, 0
         for kind, node in stream:
             events += 1
             if kind == pulldom.START_ELEMENT:
-                stack.append(node)
-                if _matches_step(node, last) and _fits(stack, parsed):
-                    n += 1
+                now = advance(states[-1], node, parsed.steps)
+                if len(parsed.steps) in now:
                     stream.expandNode(node)
-                    stack.pop()
-            elif kind == pulldom.END_ELEMENT and stack:
-                stack.pop()
+                    n += _matches_below(node, now, parsed.steps)
+                else:
+                    states.append(now)
+            elif kind == pulldom.END_ELEMENT and len(states) > 1:
+                states.pop()
         return n, events, 0
 
     return _measured(docs, count, memory)
 
 
-def _fits(stack: list, path: Path) -> bool:
-    """Whether a chain of open elements is one that child and descendant steps select."""
-    states = {0}
-    for node in stack:
-        nxt = set()
-        for k in states:
-            if k < len(path.steps):
-                step = path.steps[k]
-                if _matches_step(node, step):
-                    nxt.add(k + 1)
-                if step.axis == "descendant":
-                    nxt.add(k)
-        states = nxt
-    return len(path.steps) in states
+_START = frozenset({0})
+
+
+def advance(states: frozenset[int], node, steps: tuple) -> frozenset[int]:
+    """Steps done at a node, from those done at its parent."""
+    out = set()
+    for k in states:
+        if k < len(steps):
+            if _matches_step(node, steps[k]):
+                out.add(k + 1)
+            if steps[k].axis == "descendant":
+                out.add(k)
+    return frozenset(out)
+
+
+def _matches_below(node, states: frozenset[int], steps: tuple) -> int:
+    n, todo = 0, [(node, states)]
+    while todo:
+        at, now = todo.pop()
+        n += len(steps) in now
+        todo += [(c, advance(now, c, steps)) for c in at.childNodes if c.nodeType == c.ELEMENT_NODE]
+    return n
 
 
 class _Open:
@@ -128,41 +148,25 @@ class _Open:
     def __init__(self, name: str, attrs) -> None:
         self.nodeName, self.attrs = name, attrs
 
-    def getAttribute(self, name: str) -> str:  # noqa: N802  as the tree nodes have it
+    def hasAttribute(self, name: str) -> bool:  # noqa: N802  as the tree nodes have it
+        return name in self.attrs
+
+    def getAttribute(self, name: str) -> str:  # noqa: N802
         return self.attrs.get(name, "")
 
 
-class _Automaton(xml.sax.ContentHandler):
-    """A set of step numbers for each open element; for preceding siblings it has to buffer."""
+class _Forward(xml.sax.ContentHandler):
+    """A set of step numbers for each open element, from its parent's."""
 
     def __init__(self, path: Path) -> None:
         super().__init__()
-        self.path, self.states, self.n, self.events, self.buffered = path, [{0}], 0, 0, 0
-        self.waiting: list[int] = [0]
-        reverse = [k for k, s in enumerate(path.steps) if s.axis == "preceding-sibling"]
-        self.reverse = reverse[0] if reverse else None
+        self.steps, self.states, self.n, self.events = path.steps, [_START], 0, 0
 
     def startElement(self, name, attrs):  # noqa: N802
         self.events += 1
-        node, nxt, steps = _Open(name, attrs), set(), self.path.steps
-        forward = steps[: self.reverse] if self.reverse is not None else steps
-        for k in self.states[-1]:
-            if k < len(forward):
-                if _matches_step(node, forward[k]):
-                    nxt.add(k + 1)
-                if forward[k].axis == "descendant":
-                    nxt.add(k)
-        if self.reverse is None:
-            self.n += len(steps) in nxt
-        else:
-            if len(forward) in nxt:  # a context: all that waited before it are answers
-                self.n += self.waiting[-1]
-                self.waiting[-1] = 0
-            if _matches_step(node, steps[self.reverse]):
-                self.waiting[-1] += 1
-                self.buffered += 1
-        self.states.append(nxt)
-        self.waiting.append(0)
+        now = advance(self.states[-1], _Open(name, dict(attrs)), self.steps)
+        self.n += len(self.steps) in now
+        self.states.append(now)
 
     def characters(self, content):
         self.events += 1
@@ -170,45 +174,85 @@ class _Automaton(xml.sax.ContentHandler):
     def endElement(self, name):  # noqa: N802
         self.events += 1
         self.states.pop()
-        self.waiting.pop()
 
 
-def stream_automaton(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
-    """A path processor over parse events."""
-    (parsed,) = parse_path(path)
+REVERSE = ("preceding-sibling", "preceding", "parent", "ancestor", "ancestor-or-self")
 
-    def count(body: str) -> tuple[int, int, int]:
-        handler = _Automaton(parsed)
-        xml.sax.parse(io.BytesIO(body.encode()), handler)
-        return handler.n, handler.events, handler.buffered
 
-    return _measured(docs, count, memory)
+class _Automaton(_Forward):
+    """Forward steps, then reverse ones if any: what these may still select has to be buffered.
 
+    Every element that bears the name of a reverse step is kept, with the
+    elements it hangs on, until the end: only then is it known which contexts
+    come after it.  The number kept is the price of reverse axes.
+    """
 
-class _Chain(xml.sax.ContentHandler):
     def __init__(self, path: Path) -> None:
-        super().__init__()
-        self.path, self.stack, self.n, self.events = path, [], 0, 0
+        super().__init__(path)
+        first = next((k for k, s in enumerate(path.steps) if s.axis in REVERSE), len(path.steps))
+        self.steps, self.rest = path.steps[:first], path.steps[first:]
+        _forward_only(Path(path.absolute, self.steps, path.text))
+        wrong = [s for s in self.rest if s.axis not in (*REVERSE, "child", "descendant") or any(not isinstance(p, Key) for p in s.predicates)]
+        if wrong:
+            raise ValueError(f"this processor cannot take {wrong[0].axis}::{wrong[0].test} of {path.text}")
+        self.position = 0
+        self.open: list[Node] = []
+        self.kept: list[list[Node]] = [[] for _ in self.rest]
+        self.contexts: list[Node] = []
 
     def startElement(self, name, attrs):  # noqa: N802
-        self.events += 1
-        self.stack.append(_Open(name, dict(attrs)))
-        self.n += _fits(self.stack, self.path)
-
-    def characters(self, content):
-        self.events += 1
+        super().startElement(name, attrs)
+        if not self.rest:
+            return
+        self.position += 1
+        own = _Open(name, dict(attrs))
+        node = Node(name, self.position, len(self.open), self.open[-1].s if self.open else None, 0, 0, own.attrs)
+        self.open.append(node)
+        if len(self.steps) in self.states[-1]:
+            self.contexts.append(node)
+        for step, kept in zip(self.rest, self.kept, strict=True):
+            if _matches_step(own, step):
+                kept.append(node)
 
     def endElement(self, name):  # noqa: N802
-        self.events += 1
-        self.stack.pop()
+        super().endElement(name)
+        if self.rest:
+            self.position += 1
+            self.open.pop().e = self.position
+
+    def answers(self) -> int:
+        if not self.rest:
+            return self.n
+        at = self.contexts
+        for step, kept in zip(self.rest, self.kept, strict=True):
+            at = related(at, kept, relation_of(step.axis))
+        return len(at)
+
+    @property
+    def buffered(self) -> int:
+        return len({n.s for kept in (*self.kept, self.contexts) for n in kept}) if self.rest else 0
+
+
+def stream_automaton(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
+    """A path processor over parse events; n_buffered counts the elements it had to keep for reverse axes."""
+    (parsed,) = parse_path(path)
+    _Automaton(parsed)  # refuses here what it cannot take
+
+    def count(body: str) -> tuple[int, int, int]:
+        handler = _Automaton(parsed)
+        xml.sax.parse(io.BytesIO(body.encode()), handler)
+        return handler.answers(), handler.events, handler.buffered
+
+    return _measured(docs, count, memory)
 
 
 def full_events(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
     """Every parse event of every document, nothing skipped."""
     (parsed,) = parse_path(path)
+    _forward_only(parsed)
 
     def count(body: str) -> tuple[int, int, int]:
-        handler = _Chain(parsed)
+        handler = _Forward(parsed)
         xml.sax.parse(io.BytesIO(body.encode()), handler)
         return handler.n, handler.events, 0
 

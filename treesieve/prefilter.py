@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from .operators.analyze import contexts_of, step_nodes
 from .operators.events import candidate_events
-from .operators.gather import candidate_documents, external_links, kept_nodes, outermost, witnesses
+from .operators.gather import candidate_documents, external_links, kept_nodes, outermost, split_documents, witnesses
 from .operators.index import build_postings, key_stats, load, save
 from .operators.scan import scan_nodes
 from .plans.simplify import DEFAULT, Plan, Policy, simplify, weights_of
@@ -47,7 +47,7 @@ def stored(nodes: DataFrame, path: str, *, markup: str = "xml") -> Index:
         df.write.mode("overwrite").parquet(f"{path}/{part}")
         return spark.read.parquet(f"{path}/{part}")
 
-    nodes = kept(nodes, "nodes")
+    nodes = kept(nodes.repartitionByRange("doc_id", "s").sortWithinPartitions("doc_id", "s"), "nodes")  # few documents are few row groups
     save(build_postings(nodes), f"{path}/postings")
     postings = load(spark, f"{path}/postings")
     return Index(nodes, postings, kept(key_stats(postings), "stats"), markup)
@@ -57,43 +57,64 @@ def plans_of(path: str, index: Index, policy: str | Policy = DEFAULT, *, scan_ok
     return [simplify(p, index.stats, policy, scan_ok=scan_ok) for p in parse_path(path)]
 
 
+def lists_of(plan: Plan, index: Index) -> list[int]:
+    """The length of each link's list; that of all elements for nameless steps."""
+    weights, total = weights_of(Path(plan.absolute, tuple(x.step for x in plan.links)), index.stats)
+    return [total if w is None else w for w in weights]
+
+
 def roots_of(path: str, index: Index, policy: str | Policy = DEFAULT, *, scan_ok: bool = False, **how) -> DataFrame:
-    """Candidate roots of all paths of a union."""
+    """Candidate roots of all paths of a union, by way of the rarest steps; nothing is read if a step has no list."""
     plans = plans_of(path, index, policy, scan_ok=scan_ok)
     if why := next((p.bypass for p in plans if p.bypass), ""):
         raise ValueError(f"not answerable by the index: {why}")
-    return reduce(DataFrame.unionByName, [contexts_of(p, index.postings, **how)[-1] for p in plans]).distinct()
+    found = []
+    for p in plans:
+        lists = lists_of(p, index)
+        found.append(contexts_of(p, index.postings, weights=lists, **how)[-1] if min(lists) else nothing(index.postings))
+    return reduce(DataFrame.unionByName, found).distinct()
+
+
+def nothing(df: DataFrame) -> DataFrame:
+    return df.sparkSession.createDataFrame([], df.schema)
 
 
-def coverage(roots: DataFrame, nodes: DataFrame) -> DataFrame:
+def coverage(roots: DataFrame, nodes: DataFrame, *, segment: int | None = None) -> DataFrame:
     """(doc_id, share): the share of each document's elements that lies in candidate fragments."""
-    inside = outermost(roots).groupBy("doc_id").agg(F.sum((F.col("e") - F.col("s") + 1) / 2).alias("n"))
+    inside = outermost(roots, segment=segment).groupBy("doc_id").agg(F.sum((F.col("e") - F.col("s") + 1) / 2).alias("n"))
     whole = nodes.where("h = 0").groupBy("doc_id").agg(F.sum((F.col("e") - F.col("s") + 1) / 2).alias("all"))
     return whole.join(inside, "doc_id", "left").select("doc_id", (F.coalesce("n", F.lit(0)) / F.col("all")).alias("share"))
 
 
-#: Up to this many nodes of a rare step, their documents' ids are sent to every executor.
-RARE = 200_000
+#: Up to this many nodes of a rare step, their documents' ids are named in the filters of the files; up to the second, sent to every executor.
+FEW, RARE = 1_000, 200_000
 
 
-def narrowed(plans: list[Plan], index: Index, docs: DataFrame) -> tuple[Index, DataFrame]:
+def narrowed(plans: list[Plan], lists: list[list[int]], index: Index, docs: DataFrame) -> tuple[Index, DataFrame]:
     """Index and documents less those that miss the rarest step of every plan.
 
     A candidate needs all steps of its plan in its document.  The lists' lengths
-    are known, so their documents' ids are only broadcast if they are few; else
-    nothing changes.
+    are known: if they are few, their documents' ids reach the scans as literals,
+    and files sorted by document are read in a few places; more are broadcast up
+    to a bound; else nothing changes.
     """
-    ids = []
-    for plan in plans:
-        steps = tuple(x.step for x in plan.links)
-        weights, total = weights_of(Path(plan.absolute, steps), index.stats)
-        lists = [total if w is None else w for w in weights]
-        rare = min(range(len(lists)), key=lists.__getitem__)
-        if lists[rare] > RARE:
+    ids, most = [], 0
+    for plan, own in zip(plans, lists, strict=True):
+        rare = min(range(len(own)), key=own.__getitem__)
+        most += own[rare]
+        if own[rare] > RARE:
             return index, docs
-        ids.append(step_nodes(index.postings, steps[rare]).select("doc_id"))
-    few = F.broadcast(reduce(DataFrame.union, ids).distinct())
-    keep = lambda df: df.join(few, "doc_id", "left_semi")
+        if own[rare]:
+            ids.append(step_nodes(index.postings, plan.links[rare].step).select("doc_id"))
+    if not ids:
+        return Index(nothing(index.nodes), nothing(index.postings), index.stats, index.markup), nothing(docs)
+    found = reduce(DataFrame.union, ids).distinct()
+    if most <= FEW:
+        few = sorted(r[0] for r in found.collect())
+        keep = lambda df: df.where(F.col("doc_id").isin(few))
+    else:
+        sent = F.broadcast(found)
+        keep = lambda df: df.join(sent, "doc_id", "left_semi")
     return Index(keep(index.nodes), keep(index.postings), index.stats, index.markup), keep(docs)
 
 
@@ -123,13 +144,16 @@ def prefilter(
     bypass_at: float = 0.8,
     scan_ok: bool = False,
     markup: str = "xml",
+    segment: int | None = None,
 ) -> Callable[[DataFrame], DataFrame]:
     """A transformation of (doc_id, body) that keeps what the query may need.
 
-    output is "text" (reduced documents), "nodes", "links" or "events".
-    Documents of which candidates cover bypass_at or more are passed on whole,
-    as are all if the query is one that the index must not answer; documents
-    without a candidate are left out.
+    output is "text" (reduced documents), "split" (doc_id, s, body: a row for
+    each fragment with its ancestors, for documents too large for one row),
+    "nodes", "links" or "events".  Documents of which candidates cover bypass_at
+    or more are passed on whole, as are all if the query is one that the index
+    must not answer; documents without a candidate are left out.  ``segment``
+    is the number of positions that a task takes of one huge document.
     """
 
     def run(docs: DataFrame) -> DataFrame:
@@ -139,27 +163,32 @@ def prefilter(
             return docs.select("doc_id", "body").withColumn("n_links", F.lit(0).cast("bigint")) if output == "text" else found.nodes
         if output == "text" and covers(plans, found, bypass_at):
             return docs.select("doc_id", "body").withColumn("n_links", F.lit(0).cast("bigint"))
-        found, docs = narrowed(plans, found, docs)
+        lists = [lists_of(p, found) for p in plans]
+        found, docs = narrowed(plans, lists, found, docs)
         nodes = found.nodes.drop("attrs")
         roots, stubs, whole = [], [], []
-        for plan in plans:
-            contexts = contexts_of(plan, found.postings)
+        for plan, own in zip(plans, lists, strict=True):
+            contexts = contexts_of(plan, found.postings, weights=own, segment=segment)
             roots.append(contexts[-1])
-            more, full = witnesses(plan, contexts, found.postings)
+            more, full = witnesses(plan, contexts, found.postings, segment=segment)
             stubs += more
             whole += full
         place = ["doc_id", "s", "e", "h", "parent_s"]
         top = reduce(DataFrame.unionByName, [r.select(*place) for r in roots]).distinct()
-        kept = kept_nodes(top, nodes, [s.select(*place) for s in stubs], [w.select(*place) for w in whole])
+        kept = kept_nodes(top, nodes, [s.select(*place) for s in stubs], [w.select(*place) for w in whole], segment=segment)
         if output == "nodes":
             return kept
+        if output == "split":
+            return split_documents(docs, kept, markup=found.markup, segment=segment)
         links = external_links(kept, nodes)
         if output == "links":
             return links
         if output == "events":
             return candidate_events(docs, kept, links, markup=found.markup)
-        broad = coverage(top, nodes).where(F.col("share") >= bypass_at).select("doc_id")
-        cut = candidate_documents(docs, kept.join(broad, "doc_id", "left_anti"), links.join(broad, "doc_id", "left_anti"), markup=found.markup)
+        broad = coverage(top, nodes, segment=segment).where(F.col("share") >= bypass_at).select("doc_id")
+        cut = candidate_documents(
+            docs, kept.join(broad, "doc_id", "left_anti"), links.join(broad, "doc_id", "left_anti"), markup=found.markup, segment=segment
+        )
         same = docs.join(broad, "doc_id", "left_semi").select("doc_id", "body", F.lit(0).cast("bigint").alias("n_links"))
         return cut.unionByName(same)
 

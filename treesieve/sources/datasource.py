@@ -3,8 +3,9 @@
     spark.dataSource.register(PrefilteredSource)
     spark.read.format("treesieve").option("path", dir).option("xpath", "//a/b").load()
 
-Files below the path are documents; each is a partition.  For paths of child
-and descendant steps with keys; a file comes back as its matching fragments.
+Files below the path are documents; each is a partition.  A file comes back as
+its outermost candidate fragments, on any axis; whole where positions cannot
+answer the path.
 Reads through the local file API of the machine, so it is meant for mounted
 storage; on other stores use docs.transform(prefilter(path)).
 """
@@ -17,9 +18,8 @@ from collections.abc import Iterator
 
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from ..operators.baselines import _fits, _Open
+from ..operators.local import plans_without_index, roots
 from ..operators.scan import read_nodes
-from ..plans.xpath import parse_path
 
 
 class _File(InputPartition):
@@ -38,15 +38,8 @@ class _Reader(DataSourceReader):
     def read(self, partition: _File) -> Iterator[tuple]:
         with open(partition.path, encoding="utf-8") as f:
             body = f.read()
-        paths = parse_path(self.xpath)
-        stack: list = []
-        past = 0
-        for n in read_nodes(body, markup=self.markup):
-            del stack[n.h :]
-            stack.append(_Open(n.name, n.attrs))
-            if n.s > past and any(_fits(stack, p) for p in paths):
-                past = n.e
-                yield os.path.basename(partition.path), n.s, n.e, body[n.s_off : n.e_off]
+        for n in roots(read_nodes(body, markup=self.markup), plans_without_index(self.xpath)):
+            yield os.path.basename(partition.path), n.s, n.e, body[n.s_off : n.e_off]
 
 
 class PrefilteredSource(DataSource):

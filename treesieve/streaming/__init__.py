@@ -9,9 +9,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators.baselines import _fits, _Open
+from ..operators.local import plans_without_index, roots
 from ..operators.scan import read_nodes
-from ..plans.xpath import parse_path
 from ..sources import event_documents
 
 __all__ = ["EVENTS", "append_index", "messages", "open_elements", "prefilter_stream", "read_events", "run_to_end", "session_counts", "window_counts"]
@@ -29,30 +28,24 @@ def messages(events: DataFrame) -> DataFrame:
     return event_documents(events)
 
 
-def prefilter_stream(docs: DataFrame, path: str) -> DataFrame:
-    """Messages that hold a candidate; each message is a document of its own, so no state is kept."""
-    parsed = parse_path(path)
+def prefilter_stream(docs: DataFrame, path: str, *, markup: str = "xml") -> DataFrame:
+    """Messages that hold a candidate on any axis; each message is a document of its own, so no state is kept.
+
+    Where positions cannot answer the path, every message stays.
+    """
+    plans = plans_without_index(path)
     names = docs.columns
     at = names.index("body")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bypass = any(p.bypass for p in plans)
         for batch in batches:
-            keep = [any(_any_match(b, p) for p in parsed) for b in batch.column(at).to_pylist()]
+            keep = [bypass or bool(roots(read_nodes(b, markup=markup), plans)) for b in batch.column(at).to_pylist()]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
 
 
-def _any_match(body: str | None, path) -> bool:
-    stack: list = []
-    for n in read_nodes(body):
-        del stack[n.h :]
-        stack.append(_Open(n.name, n.attrs))
-        if _fits(stack, path):
-            return True
-    return False
-
-
 def window_counts(docs: DataFrame, width: str = "1 day", slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """(start, n): messages in each window."""
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
