@@ -25,7 +25,7 @@ from .common import whole_text, without
 # The white space at which texts are cut.
 CUTS = b" \t\n\x0b\x0c\r"
 #: Pre-tokens in a generation of a worker's cache, and words of texts that are not plain; it keeps this one and the last.
-CACHE, WORDS = 100_000, 20_000
+CACHE, WORDS = 80_000, 10_000
 #: Texts of these characters only are the same under NFC and lowered alike by any Unicode version.
 PLAIN = re.compile("[\\x09-\\x0d\\x20-\\x7e\\xa1-\\u02ff]*")
 RESULT = "n_tokens bigint, ids binary, decoded binary"

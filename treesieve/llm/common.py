@@ -14,8 +14,20 @@ WHITE = " \t\n\x0b\x0c\r"
 _WRITTEN: list = []
 
 
+#: Bytes of rows that are handed to a Python worker at once; by rows alone, ten thousand very long texts would be one batch.
+BATCH = "8m"
+
+
+def bound_batches(spark: SparkSession) -> None:
+    """From now on batches for Python workers are bounded by bytes too, unless the session has a bound of its own."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(key, None) is None:
+        spark.conf.set(key, BATCH)
+
+
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables."""
+    bound_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -90,6 +102,7 @@ def materialize(df: DataFrame, name: str, *, codec: str = "zstd") -> DataFrame:
 
     Lost executors cost nothing here: the files are not theirs.
     """
+    bound_batches(df.sparkSession)
     path = new_path(df.sparkSession, name)
     df.write.option("compression", codec).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
@@ -131,9 +144,13 @@ def one_of_each(docs: DataFrame, found: DataFrame, id_col: str, text_col: str) -
 
 
 def input_bytes(df: DataFrame) -> int:
-    """The optimizer's estimate of df's size, 0 where it has none."""
+    """The optimizer's estimate of df's size; where it has none, as after joins, the bytes of its texts, counted."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return size if size < 1 << 56 else 0
+    if size < 1 << 50:
+        return size
+    texts = [c for c, kind in df.dtypes if kind in ("string", "binary")]
+    width = sum((F.coalesce(F.octet_length(c), F.lit(0)) for c in texts), F.lit(8 * len(df.columns)))
+    return df.agg(F.coalesce(F.sum(width.cast("bigint")), F.lit(0))).first()[0]
 
 
 def shuffle_partitions(spark: SparkSession) -> int:
@@ -141,5 +158,5 @@ def shuffle_partitions(spark: SparkSession) -> int:
 
 
 def partitions_for(df: DataFrame, bytes_each: int) -> int:
-    """Partitions of about bytes_each of df's files, at least the session's."""
+    """Partitions of about bytes_each of df, at least the session's."""
     return max(shuffle_partitions(df.sparkSession), -(-input_bytes(df) // bytes_each))

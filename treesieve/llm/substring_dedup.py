@@ -29,6 +29,8 @@ from .common import materialize, partitions_for
 GRAM = 5
 #: Bytes of input files for a bucket of documents, and for a shard of anchors.
 BUCKET_BYTES, SHARD_BYTES = 2 << 20, 2 << 20
+#: And for a task, which takes its buckets and shards one after the other.
+TASK_BYTES = 16 << 20
 #: Words of passages in one automaton (about 80 bytes each); a bucket with more has several, one after the other.
 SHARD_WORDS = 1 << 19
 RESULT = "doc bigint, n_words bigint, n_removed bigint, spans array<struct<start:bigint,length:bigint>>, kept string"
@@ -216,7 +218,7 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
     each other, and each is returned.  An empty table gives no rows.
     """
     assert length > GRAM
-    buckets, shards = partitions_for(docs, BUCKET_BYTES), partitions_for(docs, SHARD_BYTES)
+    buckets, shards, tasks = (partitions_for(docs, n) for n in (BUCKET_BYTES, SHARD_BYTES, TASK_BYTES))
     rows = P.numbered(docs, id_col, text_col)
     done = partial(P.asked_of_sources, buckets=buckets)
 
@@ -308,10 +310,12 @@ def remove_repeated_phrases(docs: DataFrame, *, id_col: str = "doc_id", text_col
     # blocks for a shard meet at its number, those for a bucket go through below zero
     meeting = F.when(F.col("kind") == P.UNIT, F.col("route")).otherwise(-1 - F.col("route"))
     blocks = rows.mapInArrow(scan, P.BLOCK).withColumn("at", meeting)
-    settled = materialize(blocks.groupBy("at").applyInArrow(settle, P.BLOCK), "phrase-units")
-    texts = P.bucketed(rows, buckets)
-    sent = texts.groupBy("q").cogroup(settled.withColumnRenamed("route", "q").groupBy("q")).applyInArrow(fetch, P.BLOCK)
-    told = sent.withColumn("at", meeting).groupBy("at").applyInArrow(confirm, P.BLOCK).withColumnRenamed("route", "q")
+    settled = materialize(blocks.repartition(tasks, "at").groupBy("at").applyInArrow(settle, P.BLOCK), "phrase-units")
+    texts = P.bucketed(rows, buckets).repartition(tasks, "q")
+    asked = settled.withColumnRenamed("route", "q").repartition(tasks, "q")
+    sent = texts.groupBy("q").cogroup(asked.groupBy("q")).applyInArrow(fetch, P.BLOCK)
+    told = sent.withColumn("at", meeting).repartition(tasks, "at").groupBy("at").applyInArrow(confirm, P.BLOCK)
+    told = told.withColumnRenamed("route", "q").repartition(tasks, "q")
     return texts.groupBy("q").cogroup(told.groupBy("q")).applyInArrow(locate, RESULT).withColumn(
         "doc", F.when(F.col("doc") != P.NO_ID, F.col("doc"))
     )

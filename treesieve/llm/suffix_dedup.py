@@ -24,6 +24,8 @@ from .common import materialize, partitions_for
 GRAM = 24
 #: Bytes of input files for a bucket of documents, and for a shard of anchors.
 BUCKET_BYTES, SHARD_BYTES = 6 << 20, 4 << 20
+#: And for a task, which takes its buckets and shards one after the other.
+TASK_BYTES = 16 << 20
 RESULT = "doc bigint, n_bytes bigint, n_removed bigint, spans array<struct<start:bigint,length:bigint>>, kept binary"
 
 
@@ -196,7 +198,7 @@ def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col:
     their texts.  An empty table gives no rows.
     """
     assert length >= 100
-    buckets, shards = partitions_for(docs, BUCKET_BYTES), partitions_for(docs, SHARD_BYTES)
+    buckets, shards, tasks = (partitions_for(docs, n) for n in (BUCKET_BYTES, SHARD_BYTES, TASK_BYTES))
     rows = P.numbered(docs, id_col, text_col)
     done = partial(P.found_within, buckets=buckets)
 
@@ -261,12 +263,12 @@ def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col:
         table = table.select([c for c in table.column_names if c != "shard"])
         return table if key[0].as_py() < 0 else settle(table)
 
-    settled = materialize(by_shard.groupBy("shard").applyInArrow(settle_or_pass, P.BLOCK), "suffix-units")
-    texts = P.bucketed(rows, buckets)
-    asked = settled.where(F.col("kind") == P.WANTED).withColumnRenamed("route", "q")
+    settled = materialize(by_shard.repartition(tasks, "shard").groupBy("shard").applyInArrow(settle_or_pass, P.BLOCK), "suffix-units")
+    texts = P.bucketed(rows, buckets).repartition(tasks, "q")
+    asked = settled.where(F.col("kind") == P.WANTED).withColumnRenamed("route", "q").repartition(tasks, "q")
     contents = texts.groupBy("q").cogroup(asked.groupBy("q")).applyInArrow(fetch, P.BLOCK)
-    repeats = contents.groupBy("route").applyInArrow(sort, P.BLOCK)
-    told = settled.where(F.col("kind") == P.FOUND).unionByName(repeats).withColumnRenamed("route", "q")
+    repeats = contents.repartition(tasks, "route").groupBy("route").applyInArrow(sort, P.BLOCK)
+    told = settled.where(F.col("kind") == P.FOUND).unionByName(repeats).withColumnRenamed("route", "q").repartition(tasks, "q")
     return texts.groupBy("q").cogroup(told.groupBy("q")).applyInArrow(cut, RESULT).withColumn(
         "doc", F.when(F.col("doc") != P.NO_ID, F.col("doc"))
     )
