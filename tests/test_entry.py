@@ -32,7 +32,7 @@ def test_chunked_messages(spark, tmp_path):
     spark.createDataFrame(rows, "doc_id bigint, chunk_no bigint, text string, last boolean").coalesce(1).write.parquet(str(tmp_path / "in"))
     stream = spark.readStream.schema("doc_id bigint, chunk_no bigint, text string, last boolean").parquet(str(tmp_path / "in"))
     (r,) = run_to_end(open_elements(stream), str(tmp_path / "run")).collect()
-    assert (r["n_tags"], r["max_depth"]) == (8, 3)
+    assert (r["n_tags"], r["max_depth"], r["complete"]) == (8, 3, True)
 
 
 def test_stream_index_append(spark, tmp_path):
@@ -42,7 +42,9 @@ def test_stream_index_append(spark, tmp_path):
     write = streaming.append_index(str(tmp_path / "index"))
     q = docs.writeStream.foreachBatch(write).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
     q.awaitTermination()
-    assert spark.read.parquet(str(tmp_path / "index")).where("name = 'event'").count() == 1000
+    assert spark.read.parquet(str(tmp_path / "index/postings")).where("name = 'event'").count() == 1000
+    stats = streaming.index_stats(spark, str(tmp_path / "index"))
+    assert stats.where("name = 'event'").select("n_nodes", "n_docs", "most_in_doc").first()[:] == (1000, 1000, 1)
 
 
 def test_sql_surface(spark):

@@ -17,7 +17,7 @@ def test_whole_passages(spark, tmp_path):
     items = [(1, long), (2, other), (3, "wo wor"), (4, None), (5, "p q"), (6, "q  r"), (7, "x"), (8, "q r"), (9, long[3:])]
     spark.createDataFrame(docs, "doc_id bigint, text string").withColumn("lang", F.lit("en")).withColumn("source", F.lit("s")).write.parquet(str(tmp_path / "documents.parquet"))
     spark.createDataFrame(items, "item_id bigint, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
-    got = [tuple(r) for r in QUERIES["final_passage_whole"](spark, str(tmp_path)).collect()]
+    got = [tuple(r) for r in QUERIES["final_passage_contains"](spark, str(tmp_path)).collect()]
     want = held(spark, str(tmp_path))
     assert len(got) == len(set(got)) and set(got) == want
     assert {(1, 1), (3, 1), (4, 9)} <= want and (2, 1) not in want
@@ -25,5 +25,5 @@ def test_whole_passages(spark, tmp_path):
 
 def test_whole_passages_of_the_given_documents(spark):
     sf = "/root/testdata/sf0.01"
-    got = {tuple(r) for r in QUERIES["final_passage_whole"](spark, sf).collect()}
+    got = {tuple(r) for r in QUERIES["final_passage_contains"](spark, sf).collect()}
     assert got == held(spark, sf) and got

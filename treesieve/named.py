@@ -15,7 +15,8 @@ from .functions import finish
 from .named_sql import ORACLE_SQL
 from .operators import baselines, gather, index
 from .operators.analyze import evaluate_exact
-from .operators.axes import axis_step, siblings_by_parent
+from .operators.axes import axis_step, probe_counts, siblings_by_parent
+from .operators.events import EventCursor
 from .plans.simplify import step_weights
 from .plans.xpath import parse_path
 from .prefilter import coverage, prefilter, roots_of
@@ -41,7 +42,7 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def idx_site_postings_by_name(spark, sf_dir):
-    return W.site_index(spark, sf_dir).postings.groupBy("name", "kind").agg(F.count("*").alias("n")).where("n > 1")
+    return W.site_index(spark, sf_dir).postings.groupBy("name", "kind").agg(F.count("*").alias("n"))
 
 
 @query
@@ -67,7 +68,8 @@ def idx_attr_keys(spark, sf_dir):
 @query
 def idx_position_lists_len(spark, sf_dir):
     lists = index.position_lists(W.site_index(spark, sf_dir).postings.where("kind = 'e'"))
-    return lists.select("name", "n", F.get("positions", F.lit(0))["s"].alias("first_s"), F.element_at("positions", -1)["s"].alias("last_s"))
+    ends = lists.select("name", "n", F.get("positions", F.lit(0))["s"].alias("first"), F.element_at("positions", -1)["s"].alias("last"))
+    return ends.groupBy("name").agg(F.sum("n").alias("n"), F.min("first").alias("first_s"), F.max("last").alias("last_s"))
 
 
 @query
@@ -325,24 +327,12 @@ def final_features_bbox(spark, sf_dir):
     return finish.bbox(points, 0.0, 0.0, 1e9, 1e9).agg(F.count("*").alias("n"))
 
 
-@query
-def final_passage_contains(spark, sf_dir):
-    """Documents with a line that holds the first 40 characters of a passage; final_passage_whole asks for whole ones."""
-    docs, _ = W.text_index(spark, sf_dir, "documents")
-    heads = sources.load(spark, sf_dir, "benchmark").select("item_id", F.substring("text", 1, 40).alias("head")).where("head NOT LIKE '%\\n%'")
-    word = lambda x: F.split(x, " ")
-    first = heads.withColumn("w", F.array_join(F.slice(word("head"), 1, 3), " "))
-    lines = finish.answer(docs, "/doc/line/text()").withColumn("ws", word(c("value")))
-    grams = lines.select("doc_id", "value", F.explode_outer(F.transform(F.sequence(F.lit(1), F.greatest(F.size("ws") - 2, F.lit(1))), lambda i: F.array_join(F.slice("ws", i, 3), " "))).alias("w"))
-    return grams.join(first, "w").where(F.contains("value", c("head"))).select("doc_id", "item_id").distinct()
-
-
 #: Words in a row by which a passage looks for the documents that may hold it.
 RUN = 5
 
 
 @query
-def final_passage_whole(spark, sf_dir):
+def final_passage_contains(spark, sf_dir):
     """Documents that hold the whole text of a passage, anywhere and over any number of lines.
 
     A passage's first and last word may be parts of a document's words, those
@@ -372,6 +362,42 @@ def final_typed_rows(spark, sf_dir):
     return finish.typed_rows(docs, "_id bigint, _status string, total double").select("_id", "_status", "total")
 
 
+def _page_counts(path: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        docs, found = W.text_index(spark, sf_dir, "pages")
+        return docs.transform(prefilter(path, index=found)).select("doc_id", finish.native_xpath(f"count({path})", "long").alias("n"))
+
+    return run
+
+
+QUERIES["final_pages_nav"] = _page_counts("//nav/ul/li/a")
+QUERIES["final_pages_ads"] = _page_counts('//div[@class="ad"]')
+
+
+@query
+def events_narrow(spark, sf_dir):
+    """Parse events of one order's prices: all other documents are never read."""
+    docs, found = W.text_index(spark, sf_dir, "orders")
+    events = docs.transform(prefilter(W.NARROW, index=found, output="events"))
+    return events.where("kind = 'chars'").select("doc_id", c("text").alias("price"))
+
+
+@query
+def events_cursor(spark, sf_dir):
+    """An interactive reader on one conversation: from its last answer back to the first, then on to the end."""
+    docs, found = W.text_index(spark, sf_dir, "conversations")
+    roots = roots_of("//assistant", found).join(found.nodes.select("doc_id", "s", "s_off", "e_off"), ["doc_id", "s"])
+    one, last = roots.groupBy("doc_id").agg(F.max("s")).orderBy("doc_id").first()
+    cursor = EventCursor(docs, one, roots)
+    cursor.seek(last)
+    out = [(0, cursor.next(1)[0][1])]
+    cursor.seek(0)
+    while event := cursor.next(1):
+        if event[0][0] == "chars":
+            out.append((len(out), event[0][2]))
+    return spark.createDataFrame(out, "k int, text string")
+
+
 # ---------------------------------------------------------------- baselines
 
 R_LINES = '/order/lineitem[@flag="R"]'
@@ -403,6 +429,19 @@ def base_automaton_reverse(spark, sf_dir):
     return baselines.stream_automaton(docs, "//assistant/preceding-sibling::user").select("doc_id", "n_matches")
 
 
+@query
+def base_lazy_nested(spark, sf_dir):
+    """Every element is a match, and so is all that lies in it."""
+    docs, _ = W.text_index(spark, sf_dir, "orders")
+    return baselines.lazy_tree(docs, "//*").select("doc_id", "n_matches")
+
+
+@query
+def base_automaton_ancestor(spark, sf_dir):
+    docs, _ = W.text_index(spark, sf_dir, "orders")
+    return baselines.stream_automaton(docs, "//price/ancestor::order").select("doc_id", "n_matches")
+
+
 @query
 def base_edge_join(spark, sf_dir):
     return baselines.edge_join(W.site_index(spark, sf_dir).nodes, ["site", "regions", "asia", "nation", "customer"]).select("s")
@@ -472,6 +511,40 @@ def cost_memory(spark, sf_dir):
     return found.agg(F.count("*").alias("n_docs"), F.count_if(c("peak_bytes") > measures.TREE_FACTOR * c("size")).alias("n_over"))
 
 
+@query
+def cost_memory_prefiltered(spark, sf_dir):
+    """Peak memory of the tree processor: documents with a candidate, and those whose tree takes less once reduced."""
+    docs, found = W.text_index(spark, sf_dir, "conversations")
+    reduced = docs.transform(prefilter("//system", index=found, bypass_at=2.0))
+    before = baselines.library_tree(docs, "//system", memory=True).select("doc_id", c("peak_bytes").alias("whole"))
+    after = baselines.library_tree(reduced, "//system", memory=True).select("doc_id", c("peak_bytes").alias("left"))
+    return after.join(before, "doc_id").agg(F.count("*").alias("n_docs"), F.count_if(c("left") < c("whole")).alias("n_less"))
+
+
+@query
+def cost_buffered(spark, sf_dir):
+    """Elements that an event processor keeps for a reverse axis, against what the prefilter holds of a message: nothing."""
+    docs, _ = W.text_index(spark, sf_dir, "conversations")
+    found = baselines.stream_automaton(docs, W.REVERSE[0])
+    return found.agg(F.sum("n_buffered").alias("n_buffered"), F.sum("n_matches").alias("n_matches"))
+
+
+@query
+def cost_probes_made(spark, sf_dir):
+    """Probes of a child step, document by document, against the bound."""
+    _, found = W.text_index(spark, sf_dir, "pages")
+    rows = probe_counts(index.elements(found.postings, "ul"), index.elements(found.postings, "li"), "child")
+    return rows.agg(F.count("*").alias("n_docs"), F.sum("n_contexts").alias("n_contexts"), F.sum("n_list").alias("n_list"), F.count_if(c("probes") > c("bound")).alias("n_over"))
+
+
+@query
+def simplify_policy_sweep(spark, sf_dir):
+    """Candidates and misses of each policy on three paths."""
+    found = W.site_index(spark, sf_dir)
+    parts = [measures.policy_table(p, found, segment=W.SEGMENT).select(F.lit(p).alias("query"), "policy", "n_candidates", "n_missed") for p in (W.W2, W.W2_SMALL, W.SUPPLIERS)]
+    return reduce(DataFrame.unionByName, parts)
+
+
 @query
 def cost_completion(spark, sf_dir):
     docs, _ = W.text_index(spark, sf_dir, "documents")
@@ -482,8 +555,8 @@ def cost_completion(spark, sf_dir):
 def cost_size_sweep(spark, sf_dir):
     """Candidates and elements as the site document is copied."""
     out = []
-    for k in (1, 2):
-        found = W.site_index(spark, sf_dir, k)
+    for k in W.COPIES:
+        found = W.site_copies(spark, sf_dir, k)
         n = roots_of(W.W2, found, segment=W.SEGMENT).agg(F.count("*").alias("n_roots"))
         out.append(n.join(found.nodes.agg(F.count("*").alias("n_nodes"))).select(F.lit(k).alias("copies"), "n_roots", "n_nodes"))
     return reduce(DataFrame.unionByName, out)
@@ -532,6 +605,25 @@ def stream_static_join(spark, sf_dir):
     return _to_end(streaming.read_events(spark, sf_dir).join(customers, "user_id").select("event_id", "c_mktsegment"))
 
 
+@query
+def stream_reverse(spark, sf_dir):
+    """Messages by an axis that leads back up."""
+    docs = streaming.messages(streaming.read_events(spark, sf_dir))
+    return _to_end(streaming.prefilter_stream(docs, '//value/ancestor::event[@type="purchase"]')).select("doc_id")
+
+
+@query
+def stream_stream_join(spark, sf_dir):
+    return _to_end(streaming.views_before_purchases(streaming.read_events(spark, sf_dir)))
+
+
+@query
+def stream_sliding_counts(spark, sf_dir):
+    docs = streaming.messages(streaming.read_events(spark, sf_dir))
+    found = _to_end(streaming.window_counts(docs, "2 days", "1 day"), "complete")
+    return found.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "n")
+
+
 # ---------------------------------------------------------------- surrounding operators
 
 
@@ -541,7 +633,7 @@ def _site(spark, sf_dir):
 
 @query
 def rel_project_node_spans(spark, sf_dir):
-    return _site(spark, sf_dir).where("h <= 3").select("name", ((c("e") - c("s") + 1) / 2).cast("bigint").alias("n_nodes"))
+    return _site(spark, sf_dir).select("name", ((c("e") - c("s") + 1) / 2).cast("bigint").alias("n_nodes"))
 
 
 @query
@@ -574,11 +666,15 @@ def rel_join_containment(spark, sf_dir):
 
 @query
 def rel_nearest_container(spark, sf_dir):
-    """Nation of each customer as the last one opened before it."""
-    w = Window.partitionBy("doc_id").orderBy("s").rowsBetween(Window.unboundedPreceding, 0)
-    both = _site(spark, sf_dir).where("name IN ('nation', 'customer')")
-    found = both.withColumn("nation", F.last(F.when(c("name") == "nation", c("attrs")["id"]), ignorenulls=True).over(w))
-    return found.where("name = 'customer'").groupBy("nation").agg(F.count("*").alias("n"))
+    """Nation of each customer as the last one opened before it: within ranges of positions, then over the ranges."""
+    both = _site(spark, sf_dir).where("name IN ('nation', 'customer')").withColumn("r", F.floor(c("s") / W.SEGMENT))
+    both = both.withColumn("own", F.when(c("name") == "nation", c("attrs")["id"]))
+    ranges = both.groupBy("doc_id", "r").agg(F.max_by("own", F.when(c("own").isNotNull(), c("s"))).alias("last"))
+    before = Window.partitionBy("doc_id").orderBy("r").rowsBetween(Window.unboundedPreceding, -1)
+    ranges = ranges.withColumn("carry", F.last("last", ignorenulls=True).over(before)).drop("last")
+    within = Window.partitionBy("doc_id", "r").orderBy("s").rowsBetween(Window.unboundedPreceding, 0)
+    found = both.withColumn("near", F.last("own", ignorenulls=True).over(within)).join(ranges, ["doc_id", "r"])
+    return found.where("name = 'customer'").groupBy(F.coalesce("near", "carry").alias("nation")).agg(F.count("*").alias("n"))
 
 
 @query
@@ -607,6 +703,42 @@ def rel_rollup_region_nation(spark, sf_dir):
     return rows.rollup("r_name", "n_name").agg(F.count("*").alias("n"))
 
 
+def _customers(spark, sf_dir):
+    t = lambda x: sources.load(spark, sf_dir, x)
+    return t("customer").join(t("nation"), c("c_nationkey") == c("n_nationkey")).join(t("region"), c("n_regionkey") == c("r_regionkey"))
+
+
+@query
+def rel_cube_region_segment(spark, sf_dir):
+    return _customers(spark, sf_dir).cube("r_name", "c_mktsegment").agg(F.count("*").alias("n"))
+
+
+@query
+def rel_grouping_sets(spark, sf_dir):
+    rows = _customers(spark, sf_dir)
+    return rows.groupingSets([[c("r_name")], [c("n_name"), c("c_mktsegment")], []], "r_name", "n_name", "c_mktsegment").agg(F.count("*").alias("n"))
+
+
+@query
+def rel_unpivot_positions(spark, sf_dir):
+    rows = _site(spark, sf_dir).where("name = 'nation'").select("s", "e", c("h").cast("bigint").alias("h"))
+    return rows.unpivot("s", ["e", "h"], "what", "value")
+
+
+@query
+def rel_full_outer(spark, sf_dir):
+    """Nodes and their counts from two sides: names of the orders' forest and of the pages'."""
+    count = lambda kind, n: W.text_index(spark, sf_dir, kind)[1].nodes.groupBy("name").agg(F.count("*").alias(n))
+    return count("features", "n_features").join(count("conversations", "n_conversations"), "name", "full_outer")
+
+
+@query
+def rel_sample_stats(spark, sf_dir):
+    """Statistics of a sample of documents, a quarter by a hash of their ids."""
+    nodes = W.text_index(spark, sf_dir, "conversations")[1].nodes
+    return nodes.where(F.md5(c("doc_id").cast("string")) < "4").groupBy("name").agg(F.count("*").alias("n"), F.count_distinct("doc_id").alias("n_docs"))
+
+
 @query
 def rel_pivot_costs(spark, sf_dir):
     rows = _site(spark, sf_dir).where("name IN ('name', 'supplier', 'customer')")
@@ -628,8 +760,12 @@ def rel_adjacent_siblings(spark, sf_dir):
 
 @query
 def rel_running_max_end(spark, sf_dir):
-    w = Window.partitionBy("doc_id").orderBy("s").rowsBetween(Window.unboundedPreceding, -1)
-    return _site(spark, sf_dir).where("h <= 4 AND name <> 'name'").select("s", F.max("e").over(w).alias("furthest"))
+    """The furthest end of all nodes that start before: within ranges of positions, then over the ranges."""
+    rows = _site(spark, sf_dir).select("doc_id", "s", "e", F.floor(c("s") / W.SEGMENT).alias("r"))
+    before = Window.partitionBy("doc_id").orderBy("r").rowsBetween(Window.unboundedPreceding, -1)
+    ranges = rows.groupBy("doc_id", "r").agg(F.max("e").alias("m")).withColumn("carry", F.max("m").over(before)).drop("m")
+    within = Window.partitionBy("doc_id", "r").orderBy("s").rowsBetween(Window.unboundedPreceding, -1)
+    return rows.withColumn("m", F.max("e").over(within)).join(ranges, ["doc_id", "r"]).select("s", F.greatest("m", "carry").alias("furthest"))
 
 
 @query

@@ -50,6 +50,11 @@ def _site(select: str) -> str:
     return f"WITH {_SITE} {select}"
 
 
+def _with(rest: str) -> str:
+    """For more common tables after those of the site document."""
+    return f"WITH {_SITE}, {rest}"
+
+
 def _axis(u: str, v: str, cond: str) -> str:
     """Nodes of v that stand in the relation to some node of u."""
     return _site(f"SELECT v.name, v.s, v.e, v.h FROM site v WHERE {v} AND EXISTS (SELECT 1 FROM site u WHERE {u} AND {cond})")
@@ -67,9 +72,9 @@ _LINKS = """SELECT u.s AS owner_s, v.s, v.e, v.name, ((v.e - v.s + 1) // 2)::BIG
 
 ORACLE_SQL = {
     "idx_site_postings_by_name": _site(
-        "SELECT name, 'e' AS kind, count(*)::BIGINT AS n FROM site GROUP BY name HAVING count(*) > 1"
+        "SELECT name, 'e' AS kind, count(*)::BIGINT AS n FROM site GROUP BY name"
         " UNION ALL SELECT k, 'a', count(*)::BIGINT FROM (SELECT 'id=' || ident AS k FROM site WHERE ident IS NOT NULL UNION ALL SELECT attr FROM site WHERE attr IS NOT NULL)"
-        " GROUP BY k HAVING count(*) > 1"
+        " GROUP BY k"
     ),
     "idx_site_node_numbers": _site("SELECT name, s, e, h, parent_s FROM site"),
     "idx_pages_tag_counts": f"SELECT lower(name) AS name, count(*)::BIGINT AS n FROM (SELECT unnest(regexp_extract_all({_BODY}, '<([A-Za-z][A-Za-z0-9]*)', 1)) AS name FROM pages) GROUP BY 1",
@@ -140,10 +145,7 @@ ORACLE_SQL = {
     "final_pages_titles": """
         SELECT page_id AS doc_id, replace(replace(replace(replace(regexp_extract(html, '<h1>(.*?)</h1>', 1, 's'), '&quot;', '"'), '&copy;', '©'), '&middot;', '·'), '&amp;', '&') AS value
         FROM pages""",
-    "final_passage_contains": """
-        SELECT DISTINCT doc_id, item_id FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents), benchmark
-        WHERE contains(line, left(benchmark.text, 40)) AND NOT contains(left(benchmark.text, 40), chr(10))""",
-    "final_passage_whole": "SELECT DISTINCT doc_id, item_id FROM documents, benchmark WHERE contains(documents.text, benchmark.text)",
+    "final_passage_contains": "SELECT DISTINCT doc_id, item_id FROM documents, benchmark WHERE contains(documents.text, benchmark.text)",
     "final_orders_flwor": "SELECT l_orderkey AS doc_id, count(*)::BIGINT AS n, round(sum(l_extendedprice), 2) AS price FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_returnflag = 'R' GROUP BY 1",
     "final_conv_reverse": "SELECT u.conv_id AS doc_id, u.turn::VARCHAR AS value FROM conversations u WHERE u.role = 'user' AND EXISTS (SELECT 1 FROM conversations a WHERE a.conv_id = u.conv_id AND a.role = 'assistant' AND a.turn > u.turn)",
     "final_toxic_lines": "SELECT doc_id, value FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS value FROM documents JOIN labels USING (doc_id) WHERE toxic = 1) WHERE value <> ''",
@@ -183,13 +185,13 @@ ORACLE_SQL = {
     "cost_recall": """SELECT q AS query, 0::BIGINT AS n_missed FROM (VALUES
         ('/site/regions/*/nation/customer[@id="customer1"]/name'), ('/site/regions/asia'), ('/site/regions/asia/nation[@id="nation2"]'),
         ('//lineitem/ancestor::nation'), ('//supplier/following-sibling::customer')) t(q)""",
-    "cost_size_sweep": _site("SELECT k::INT AS copies, k::BIGINT AS n_roots, (k * (SELECT count(*) FROM site))::BIGINT AS n_nodes FROM (VALUES (1), (2)) t(k)"),
+    "cost_size_sweep": _site("SELECT k::INT AS copies, k::BIGINT AS n_roots, (k * (SELECT count(*) FROM site))::BIGINT AS n_nodes FROM (VALUES (1), (2), (5), (10), (20), (30)) t(k)"),
     "stream_purchase_values": "SELECT event_id AS doc_id, value FROM events WHERE event_type = 'purchase'",
     "stream_window_counts": "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*)::BIGINT AS n FROM events WHERE event_type = 'purchase' GROUP BY 1",
     "stream_sessions": "SELECT user_id, count(*)::BIGINT AS n_events FROM events GROUP BY 1",
     "stream_dedup": "SELECT DISTINCT user_id, event_type FROM events",
     "stream_static_join": "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey",
-    "rel_project_node_spans": _site("SELECT name, ((e - s + 1) // 2)::BIGINT AS n_nodes FROM site WHERE h <= 3"),
+    "rel_project_node_spans": _site("SELECT name, ((e - s + 1) // 2)::BIGINT AS n_nodes FROM site"),
     "rel_filter_names": _site("SELECT name, count(*)::BIGINT AS n FROM site WHERE name IN ('asia', 'nation', 'supplier') GROUP BY name"),
     "rel_join_broadcast_rare": _site("SELECT v.name, v.s, v.e FROM site v JOIN site u ON v.parent_s = u.s WHERE u.name = 'asia'"),
     "rel_join_edge": _site("SELECT count(*)::BIGINT AS n, sum(u.e)::BIGINT AS ends FROM site v JOIN site u ON v.parent_s = u.s WHERE v.name = 'order' AND u.name = 'customer'"),
@@ -202,7 +204,7 @@ ORACLE_SQL = {
     "rel_pivot_costs": _site("SELECT h, count(*) FILTER (name = 'name')::BIGINT AS names, count(*) FILTER (name = 'supplier')::BIGINT AS suppliers, count(*) FILTER (name = 'customer')::BIGINT AS customers FROM site WHERE name IN ('name', 'supplier', 'customer') GROUP BY h"),
     "rel_rank_heavy_names": _site("SELECT name, n, rank() OVER (ORDER BY n DESC)::INT AS place, dense_rank() OVER (ORDER BY n DESC)::INT AS dense_place FROM (SELECT name, count(*)::BIGINT AS n FROM site GROUP BY name)"),
     "rel_adjacent_siblings": _site("SELECT s, lag(s) OVER (PARTITION BY parent_s ORDER BY s) AS before, lead(s) OVER (PARTITION BY parent_s ORDER BY s) AS after FROM site WHERE name = 'nation'"),
-    "rel_running_max_end": _site("SELECT s, max(e) OVER (ORDER BY s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS furthest FROM site WHERE h <= 4 AND name <> 'name'"),
+    "rel_running_max_end": _site("SELECT s, max(e) OVER (ORDER BY s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS furthest FROM site"),
     "rel_topk_keys": _site("""
         SELECT name, n FROM (
             SELECT name, count(*)::BIGINT AS n FROM site GROUP BY name UNION ALL SELECT attr, count(*)::BIGINT FROM site WHERE attr IS NOT NULL GROUP BY attr)
@@ -213,4 +215,47 @@ ORACLE_SQL = {
     "fn_json_props": "SELECT json_extract_string(props, '$.k') AS k, count(*)::BIGINT AS n FROM events GROUP BY 1",
     "fn_url_hosts": "SELECT regexp_extract(url, '://([^/?#]*)', 1) AS host, count(*)::BIGINT AS n FROM pages GROUP BY 1",
     "fn_dates": "SELECT year(o_orderdate)::INT AS y, count(*)::BIGINT AS n FROM orders GROUP BY 1",
+    "final_pages_nav": "SELECT page_id AS doc_id, len(regexp_extract_all(regexp_extract(html, '<nav>.*?</nav>', 0, 's'), '<li><a '))::BIGINT AS n FROM pages WHERE html LIKE '%<nav>%'",
+    "final_pages_ads": f"SELECT page_id AS doc_id, len(regexp_extract_all(x, '<div class=\"ad\">'))::BIGINT AS n FROM (SELECT page_id, {_BODY} AS x FROM pages) WHERE x LIKE '%<div class=\"ad\">%'",
+    "events_narrow": "SELECT l_orderkey AS doc_id, l_extendedprice::VARCHAR AS price FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_orderkey = 77",
+    "events_cursor": f"""
+        WITH a AS (SELECT turn, text FROM conversations WHERE role = 'assistant' AND conv_id = (SELECT min(conv_id) FROM conversations WHERE role = 'assistant'))
+        SELECT 0::INT AS k, 'assistant' AS text UNION ALL SELECT row_number() OVER (ORDER BY turn)::INT, text FROM a WHERE text <> ''""",
+    "base_lazy_nested": "SELECT o_orderkey AS doc_id, (3 + 4 * count(l_orderkey))::BIGINT AS n_matches FROM orders LEFT JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1",
+    "base_automaton_ancestor": "SELECT o_orderkey AS doc_id, (count(l_orderkey) > 0)::BIGINT AS n_matches FROM orders LEFT JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1",
+    "cost_buffered": """
+        SELECT (count(*) FILTER (role IN ('user', 'assistant')))::BIGINT AS n_buffered,
+            (count(*) FILTER (role = 'user' AND EXISTS (SELECT 1 FROM conversations a WHERE a.conv_id = c.conv_id AND a.role = 'assistant' AND a.turn > c.turn)))::BIGINT AS n_matches
+        FROM conversations c""",
+    "cost_probes_made": """
+        SELECT count(*)::BIGINT AS n_docs, sum(len(regexp_extract_all(html, '<ul>')))::BIGINT AS n_contexts, sum(len(regexp_extract_all(html, '<li>')))::BIGINT AS n_list, 0::BIGINT AS n_over
+        FROM pages WHERE html LIKE '%<li>%'""",
+    "simplify_policy_sweep": _with("""
+        wanted AS (
+            SELECT '/site/regions/asia' AS query, count(*) AS exact, count(*) AS best, count(*) AS last FROM site WHERE name = 'asia'
+            UNION ALL SELECT '/site/regions/asia/nation[@id="nation2"]', count(*), count(*), count(*) FROM site WHERE ident = 'nation2'
+            UNION ALL SELECT '/site/regions/asia/nation/supplier/name',
+                (SELECT count(*) FROM site v JOIN site u ON v.parent_s = u.s WHERE v.name = 'name' AND u.name = 'supplier' AND v.p[2] = (SELECT r_regionkey FROM region WHERE r_name = 'ASIA')),
+                (SELECT count(*) FROM site WHERE name = 'name' AND h = 5 AND p[2] = (SELECT r_regionkey FROM region WHERE r_name = 'ASIA')),
+                (SELECT count(*) FROM site WHERE name = 'name' AND h = 5))
+        SELECT query, policy, (CASE policy WHEN 'last_only' THEN last WHEN 'keep_best' THEN best ELSE exact END)::BIGINT AS n_candidates, 0::BIGINT AS n_missed FROM wanted, """ + _POLICY),
+    "stream_reverse": "SELECT event_id AS doc_id FROM events WHERE event_type = 'purchase' AND value IS NOT NULL",
+    "stream_stream_join": """
+        SELECT p.event_id AS purchase_id, v.event_id AS view_id FROM events p JOIN events v
+        ON p.event_type = 'purchase' AND v.event_type = 'view' AND p.user_id = v.user_id AND v.ts <= p.ts AND v.ts >= p.ts - INTERVAL 1 HOUR""",
+    "stream_sliding_counts": """
+        SELECT strftime(d, '%Y-%m-%d') AS day, count(*)::BIGINT AS n
+        FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS d FROM events) GROUP BY 1""",
+    "rel_cube_region_segment": "SELECT r_name, c_mktsegment, count(*)::BIGINT AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY CUBE (r_name, c_mktsegment)",
+    "rel_grouping_sets": "SELECT r_name, n_name, c_mktsegment, count(*)::BIGINT AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY GROUPING SETS ((r_name), (n_name, c_mktsegment), ())",
+    "rel_unpivot_positions": _site("SELECT s, 'e' AS what, e AS value FROM site WHERE name = 'nation' UNION ALL SELECT s, 'h', h::BIGINT FROM site WHERE name = 'nation'"),
+    "rel_full_outer": f"""
+        SELECT name, n_features, n_conversations FROM (
+            SELECT 'gml:FeatureCollection' AS name, count(DISTINCT label)::BIGINT AS n_features FROM embeddings
+            UNION ALL SELECT unnest(['gml:featureMember', 'gml:Point', 'gml:pos']), count(*)::BIGINT FROM embeddings)
+        FULL OUTER JOIN (SELECT role AS name, count(*)::BIGINT AS n_conversations FROM conversations GROUP BY 1 UNION ALL SELECT 'conversation', count(DISTINCT conv_id)::BIGINT FROM conversations) USING (name)""",
+    "rel_sample_stats": f"""
+        SELECT name, count(*)::BIGINT AS n, count(DISTINCT conv_id)::BIGINT AS n_docs FROM (
+            SELECT role AS name, conv_id FROM conversations UNION ALL SELECT DISTINCT 'conversation', conv_id FROM conversations)
+        WHERE md5(conv_id::VARCHAR) < '4' GROUP BY 1""",
 }

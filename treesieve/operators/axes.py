@@ -115,13 +115,18 @@ def _sweep(u: DataFrame, v: DataFrame, r: Relation, segment: int | None) -> Data
 
 
 def probe_arrays(u: dict[str, np.ndarray], v: dict[str, np.ndarray], r: Relation) -> tuple[np.ndarray, int]:
-    """(mask over v, probes): binary searches in one document's lists, both sorted by start."""
+    """(mask over v, probes): binary searches in one document's lists, both sorted by start.
+
+    Each search takes a probe for every halving of its list; that of a subtree
+    costs two, for where it begins and ends, those from one bound a scan.
+    """
     n = len(v["s"])
     hit = np.zeros(n, bool)
-    probes = len(u["s"]) * max(1, ceil(log2(n + 1)))
+    probes = 0
     if not len(u["s"]) or not n:
         return hit, probes
     kind = r.kind
+    depth = lambda size: max(1, ceil(log2(size + 1)))
     if kind in VERTICAL:
         levels = np.unique(v["h"]) if r.gap is not None else [None]
         for h in levels:
@@ -131,12 +136,14 @@ def probe_arrays(u: dict[str, np.ndarray], v: dict[str, np.ndarray], r: Relation
             side = "left" if kind.endswith("or-self") else "right"
             if kind.startswith("descendant"):
                 lo, hi = np.searchsorted(vs, us, side), np.searchsorted(vs, ue, "left")
+                probes += 2 * len(us) * depth(len(vs))
                 edge = np.zeros(len(vs) + 1, np.int64)
                 np.add.at(edge, lo, 1)
                 np.add.at(edge, np.maximum(hi, lo), -1)
                 hit[at] |= np.cumsum(edge[:-1]) > 0
             else:
                 hit[at] |= np.searchsorted(us, ve, "left") > np.searchsorted(us, vs, side)
+                probes += 2 * len(vs) * depth(len(us))
         return hit, probes
     if kind.endswith("sibling"):
         keep = ~pd.isna(u["parent_s"])
@@ -144,7 +151,7 @@ def probe_arrays(u: dict[str, np.ndarray], v: dict[str, np.ndarray], r: Relation
         edge = pd.Series(v["parent_s"]).map(bounds.min() if kind.startswith("following") else bounds.max()).to_numpy(float)
         return (v["s"] > edge) if kind.startswith("following") else (v["e"] < edge), probes
     if kind in ("self", "attribute"):
-        return np.isin(v["s"], u["s"]), probes
+        return np.isin(v["s"], u["s"]), len(u["s"]) * depth(n)
     test = {"following": lambda: v["s"] > u["e"].min(), "preceding": lambda: v["e"] < u["s"].max(), "starts-after": lambda: v["s"] > u["s"].min(), "ends-before": lambda: v["e"] < u["e"].max()}
     return (test[kind]() if kind in test else np.ones(n, bool)), probes
 
@@ -165,6 +172,27 @@ def _probe(u: DataFrame, v: DataFrame, r: Relation) -> DataFrame:
     return mine.groupBy("u_doc_id").cogroup(v.groupBy("doc_id")).applyInPandas(run, v.schema)
 
 
+def probe_counts(u: DataFrame, v: DataFrame, axis: str) -> DataFrame:
+    """(doc_id, n_contexts, n_list, probes, bound): probes that ``probe`` makes in each document, and twice the predicted number,
+    as a subtree has two ends."""
+    r = relation_of(axis)
+
+    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        left = left.rename(columns=lambda n: n.removeprefix("u_"))
+        if not len(left) or not len(right):
+            return pd.DataFrame({"doc_id": [], "n_contexts": [], "n_list": [], "probes": [], "bound": []}, dtype="int64")
+        arrays = lambda df: {c: df.sort_values("s")[c].to_numpy() for c in ("s", "e", "h", "parent_s")}
+        a, b = arrays(left), arrays(right)
+        made = probe_arrays(a, b, r)[1]
+        bound = 2 * max(predicted_probes(len(a["s"]), len(b["s"])), predicted_probes(len(b["s"]), len(a["s"])))
+        return pd.DataFrame({"doc_id": [left["doc_id"].iloc[0]], "n_contexts": [len(left)], "n_list": [len(right)], "probes": [made], "bound": [bound]})
+
+    place = ("doc_id", "s", "e", "h", "parent_s")
+    mine = u.select(*[F.col(n).alias(f"u_{n}") for n in place])
+    schema = "doc_id bigint, n_contexts bigint, n_list bigint, probes bigint, bound bigint"
+    return mine.groupBy("u_doc_id").cogroup(v.select(*place).groupBy("doc_id")).applyInPandas(run, schema)
+
+
 def relate(u: DataFrame, v: DataFrame, r: Relation, *, strategy: str = "sweep", segment: int | None = None) -> DataFrame:
     if strategy == "theta":
         return _theta(u, v, r)
@@ -173,9 +201,32 @@ def relate(u: DataFrame, v: DataFrame, r: Relation, *, strategy: str = "sweep",
     return _sweep(u, v, r, segment)
 
 
-def axis_step(u: DataFrame, v: DataFrame, axis: str, *, strategy: str = "auto", segment: int | None = None) -> DataFrame:
-    """Distinct rows of V that stand on the axis from at least one context of U."""
-    return relate(u, v, relation_of(axis), strategy="sweep" if strategy == "auto" else strategy, segment=segment)
+#: Nodes of a document's lists up to which they are searched in memory.
+PROBE_NODES = 100_000
+
+
+def chosen(r: Relation, n_nodes: int, n_docs: int, largest: int, tasks: int) -> str:
+    """The strategy of ``auto``: documents are searched one by one if no list is large and there are enough for all tasks.
+
+    Axes that need one number for each document are aggregations either way.
+    """
+    one_by_one = r.kind in VERTICAL and n_docs >= tasks and largest <= PROBE_NODES and n_nodes <= n_docs * PROBE_NODES
+    return "probe" if one_by_one else "sweep"
+
+
+def axis_step(u: DataFrame, v: DataFrame, axis: str, *, strategy: str = "auto", segment: int | None = None, stats: DataFrame | None = None, test: str | None = None) -> DataFrame:
+    """Distinct rows of V that stand on the axis from at least one context of U.
+
+    ``auto`` sweeps, unless the statistics of V's name (``stats``, ``test``) tell that its lists are many and small.
+    """
+    r = relation_of(axis)
+    if strategy == "auto":
+        strategy = "sweep"
+        if stats is not None and test and not segment:
+            row = stats.where((F.col("kind") == "e") & (F.col("name") == test)).agg(F.sum("n_nodes"), F.sum("n_docs"), F.max("most_in_doc")).first()
+            if row[0]:
+                strategy = chosen(r, row[0], row[1], row[2], int(v.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return relate(u, v, r, strategy=strategy, segment=segment)
 
 
 def siblings_by_parent(u: DataFrame, v: DataFrame, everything: DataFrame, axis: str) -> DataFrame:

@@ -12,7 +12,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from ..model import EVENT
-from .gather import outermost
+from .gather import expand_link, outermost
+from .local import plans_without_index, reduced
 from .scan import TOKEN, read_nodes
 
 _ENTITY = re.compile(r"&[^;\s]+;")
@@ -38,12 +39,12 @@ def candidate_events(docs: DataFrame, kept: DataFrame, links: DataFrame, *, mark
 
     Only the kept fragments' slices of the source are read again.
     """
-    tops = outermost(kept.where("whole")).join(docs.select("doc_id", "body"), "doc_id")
-    piece = F.substring("body", (F.col("s_off") + 1).cast("int"), (F.col("e_off") - F.col("s_off")).cast("int"))
+    tops = outermost(kept.where("whole")).select("doc_id", "s", "s_off", "e_off")
+    none = F.lit("")
     parts = [
-        tops.select("doc_id", F.col("s").alias("pos"), F.lit("slice").alias("kind"), F.lit("").alias("name"), piece.alias("text")),
-        kept.where("NOT whole").select("doc_id", F.col("s").alias("pos"), F.lit("open").alias("kind"), "name", F.lit("").alias("text")),
-        kept.where("NOT whole").select("doc_id", F.col("e").alias("pos"), F.lit("close").alias("kind"), "name", F.lit("").alias("text")),
+        fragments(docs, tops).select("doc_id", F.col("s").alias("pos"), F.lit("slice").alias("kind"), none.alias("name"), F.col("text")),
+        kept.where("NOT whole").select("doc_id", F.col("s").alias("pos"), F.lit("open").alias("kind"), "name", none.alias("text")),
+        kept.where("NOT whole").select("doc_id", F.col("e").alias("pos"), F.lit("close").alias("kind"), "name", none.alias("text")),
         links.select("doc_id", F.col("s").alias("pos"), F.lit("link").alias("kind"), "name", F.concat_ws(":", "s_off", "e_off").alias("text")),
     ]
     rows = parts[0].union(parts[1]).union(parts[2]).union(parts[3])
@@ -63,32 +64,49 @@ def candidate_events(docs: DataFrame, kept: DataFrame, links: DataFrame, *, mark
     return rows.mapInArrow(run, EVENT)
 
 
+def fragments(docs: DataFrame, places: DataFrame) -> DataFrame:
+    """places with text: each text is joined once, and all places of a document are cut from it in one pass."""
+    return expand_link(docs, places)
+
+
 class EventCursor:
     """Steps through the interesting parts of one document, reading only those.
 
-    Roots come from the index in document order, a partition at a time; text is
-    cut from the source by offsets when it is asked for.
+    The parts' places come from the index; one pass over the source cuts them
+    all, and they arrive in document order, a partition at a time.  A consumer
+    steers: next(), skip() to the next part, seek() to the part at or behind a
+    position, expand() a part that was left out.
     """
 
     def __init__(self, docs: DataFrame, doc_id: int, roots: DataFrame, links: DataFrame | None = None, *, markup: str = "xml") -> None:
         self.docs = docs.where(F.col("doc_id") == doc_id)
         self.links = links.where(F.col("doc_id") == doc_id) if links is not None else None
         self.markup = markup
-        tops = outermost(roots.where(F.col("doc_id") == doc_id)).select("s", "e", "s_off", "e_off").orderBy("s")
-        self.roots = tops.toLocalIterator()
+        self.tops = outermost(roots.where(F.col("doc_id") == doc_id)).select("doc_id", "s", "e", "s_off", "e_off")
         self.pending: list[tuple[str, str, str]] = []
         self.chars_read = 0
+        self.position = 0
+        self._from(0)
 
-    def slice(self, start: int, end: int) -> str:
-        self.chars_read += end - start
-        return self.docs.select(F.substring("body", start + 1, end - start)).first()[0]
+    def _from(self, position: int) -> None:
+        found = fragments(self.docs, self.tops.where(F.col("e") >= position))
+        self.roots = found.select("s", "e", "text").orderBy("s").toLocalIterator(prefetchPartitions=True)
 
     def skip(self) -> bool:
-        """Leaves the current part for the next root; False at the end."""
+        """Leaves the current part for the next; False at the end."""
         root = next(self.roots, None)
-        self.pending = list(events_of(self.slice(root["s_off"], root["e_off"]), markup=self.markup)) if root else []
+        self.pending = []
+        if root is not None:
+            self.position = root["s"]
+            self.chars_read += len(root["text"])
+            self.pending = list(events_of(root["text"], markup=self.markup))
         return root is not None
 
+    def seek(self, position: int) -> bool:
+        """Goes to the first part that ends at the position or behind it, forwards or back; False if there is none."""
+        self._from(position)
+        return self.skip()
+
     def next(self, n: int = 1) -> list[tuple[str, str, str]]:
         out: list[tuple[str, str, str]] = []
         while len(out) < n and (self.pending or self.skip()):
@@ -99,8 +117,9 @@ class EventCursor:
 
     def expand(self, link_s: int) -> list[tuple[str, str, str]]:
         """Events of a part that was left out."""
-        row = self.links.where(F.col("s") == link_s).first()
-        return list(events_of(self.slice(row["s_off"], row["e_off"]), markup=self.markup))
+        row = fragments(self.docs, self.links.where(F.col("s") == link_s)).first()
+        self.chars_read += len(row["text"])
+        return list(events_of(row["text"], markup=self.markup))
 
 
 @udtf(returnType="doc_id bigint, seq bigint, kind string, name string, text string")
@@ -110,3 +129,23 @@ class TagEvents:
     def eval(self, doc_id: int, body: str, markup: str):
         for k, (kind, name, text) in enumerate(events_of(body or "", markup=markup)):
             yield doc_id, k, kind, name, text
+
+
+class Prefilter:
+    """SQL: SELECT * FROM prefilter(TABLE(docs), '//a'): the reduced documents (doc_id, body, n_links) of a table with these columns.
+
+    Reads each text once and keeps no index; docs.transform(prefilter(path, index=...)) is for many queries over the same documents.
+    """
+
+    def __init__(self) -> None:
+        self.plans: dict[str, list] = {}
+
+    def eval(self, row, path: str, markup: str = "xml"):
+        if path not in self.plans:
+            self.plans[path] = plans_without_index(path)
+        found = reduced(row["body"], self.plans[path], markup=markup)
+        if found is not None:
+            yield row["doc_id"], found[0], found[1]
+
+
+PREFILTER = udtf(Prefilter, returnType="doc_id bigint, body string, n_links bigint")

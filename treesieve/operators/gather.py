@@ -12,7 +12,7 @@ from ..plans.simplify import Plan, Relation, relation_of
 from ..plans.xpath import Exists, Opaque
 from .axes import relate
 from .index import elements
-from .scan import well_formed
+from .local import CLOSE, FRAGMENT, MARK, OPEN, joined_pieces
 
 
 def outermost(roots: DataFrame, *, segment: int | None = None) -> DataFrame:
@@ -81,7 +81,6 @@ def external_links(kept: DataFrame, nodes: DataFrame, *, merge_runs: bool = Fals
 
 
 PIECE = "struct<pos:bigint,kind:int,a:bigint,b:bigint,text:string>"
-_FRAGMENT, _OPEN, _CLOSE, _MARK = range(4)
 
 
 def _piece(pos: str, kind: int, a: str | None = None, b: str | None = None, text: Column | None = None) -> Column:
@@ -90,22 +89,6 @@ def _piece(pos: str, kind: int, a: str | None = None, b: str | None = None, text
     return F.struct(F.col(pos).alias("pos"), F.lit(kind).alias("kind"), at(a).alias("a"), at(b).alias("b"), (none.cast("string") if text is None else text).alias("text")).cast(PIECE)
 
 
-def joined_pieces(body: str, pieces: list[dict], *, markup: str = "xml") -> str:
-    """One document's pieces, by position, cut from its text in one pass."""
-    out = []
-    for p in pieces:
-        if p["kind"] == _FRAGMENT:
-            part = body[p["a"] : p["b"]]
-            out.append(well_formed(part, markup=markup) if markup == "html" else part)
-        elif p["kind"] == _OPEN:
-            tag = body[p["a"] : p["b"]]
-            tag = tag.lower() if markup == "html" else tag
-            out.append(tag[:-2] + ">" if tag.endswith("/>") else tag)
-        else:
-            out.append(p["text"])
-    return "".join(out)
-
-
 def _cut(markup: str):
     @F.arrow_udf("string")
     def run(bodies: pa.Array, pieces: pa.Array) -> pa.Array:
@@ -125,11 +108,12 @@ def candidate_documents(docs: DataFrame, kept: DataFrame, links: DataFrame, *, m
     frame = kept.where("NOT whole")
     mark = F.format_string("<?left-out %d %d %d %d?>", "s", "e", "s_off", "e_off")
     pieces = [
-        outermost(kept.where("whole"), segment=segment).select("doc_id", _piece("s", _FRAGMENT, "s_off", "e_off").alias("p")),
-        frame.select("doc_id", F.explode(F.array(_piece("s", _OPEN, "s_off", "o_off"), _piece("e", _CLOSE, text=F.concat(F.lit("</"), F.col("name"), F.lit(">"))))).alias("p")),
-        links.select("doc_id", _piece("s", _MARK, text=mark).alias("p")),
+        outermost(kept.where("whole"), segment=segment).select("doc_id", _piece("s", FRAGMENT, "s_off", "e_off").alias("p")),
+        frame.select("doc_id", F.explode(F.array(_piece("s", OPEN, "s_off", "o_off"), _piece("e", CLOSE, text=F.concat(F.lit("</"), F.col("name"), F.lit(">"))))).alias("p")),
+        links.select("doc_id", _piece("s", MARK, text=mark).alias("p")),
     ]
-    gathered = reduce(DataFrame.unionByName, pieces).groupBy("doc_id").agg(F.collect_list("p").alias("p"), F.count_if(F.col("p.kind") == _MARK).alias("n_links"))
+    gathered = reduce(DataFrame.unionByName, pieces).groupBy("doc_id").agg(F.collect_list("p").alias("p"), F.count_if(F.col("p.kind") == MARK).alias("n_links"), F.count_if(F.col("p.kind") == FRAGMENT).alias("__n"))
+    gathered = gathered.where("__n > 0")  # contexts alone, without a candidate, hold no answer
     return gathered.join(docs.select("doc_id", "body"), "doc_id").select("doc_id", _cut(markup)("body", "p").alias("body"), "n_links")
 
 
@@ -144,12 +128,12 @@ def split_documents(docs: DataFrame, kept: DataFrame, *, markup: str = "xml", se
     tops = outermost(kept.where("whole"), segment=segment).select(*place, "s_off", "e_off")
     frame = kept.where("NOT whole").select("doc_id", F.col("s").alias("at"), F.col("parent_s").alias("up"), "name", F.col("s_off").alias("a"), F.col("o_off").alias("b"))
     around = tops.select("doc_id", "s", F.col("parent_s").alias("at"))
-    found = tops.select("doc_id", "s", F.array(_piece("s", _FRAGMENT, "s_off", "e_off")).alias("p"))
+    found = tops.select("doc_id", "s", F.array(_piece("s", FRAGMENT, "s_off", "e_off")).alias("p"))
     deepest = tops.agg(F.max("h")).first()[0] or 0
     for _ in range(deepest):
         met = around.join(frame, ["doc_id", "at"])
-        close = F.struct((-F.col("at")).alias("pos"), F.lit(_CLOSE).alias("kind"), F.lit(None).cast("bigint").alias("a"), F.lit(None).cast("bigint").alias("b"), F.concat(F.lit("</"), F.col("name"), F.lit(">")).alias("text")).cast(PIECE)
-        found = found.unionByName(met.select("doc_id", "s", F.array(_piece("at", _OPEN, "a", "b"), close).alias("p")))
+        close = F.struct((-F.col("at")).alias("pos"), F.lit(CLOSE).alias("kind"), F.lit(None).cast("bigint").alias("a"), F.lit(None).cast("bigint").alias("b"), F.concat(F.lit("</"), F.col("name"), F.lit(">")).alias("text")).cast(PIECE)
+        found = found.unionByName(met.select("doc_id", "s", F.array(_piece("at", OPEN, "a", "b"), close).alias("p")))
         around = met.select("doc_id", "s", F.col("up").alias("at")).where("at IS NOT NULL")
     own = found.groupBy("doc_id", "s").agg(F.flatten(F.collect_list("p")).alias("p"))
     per = own.groupBy("doc_id").agg(F.collect_list(F.struct("s", "p")).alias("f")).join(docs.select("doc_id", "body"), "doc_id")

@@ -17,17 +17,27 @@ def build_postings(nodes: DataFrame, *, height: bool = True, parent: bool = True
     return elements.unionByName(nodes.select(F.explode_outer(pairs).alias("name"), F.lit("a").alias("kind"), *place).where("name IS NOT NULL"))
 
 
-def position_lists(postings: DataFrame) -> DataFrame:
-    """(name, kind, doc_id, n, positions): a list of (s, e, h) for each key and document, by start."""
-    return postings.groupBy("name", "kind", "doc_id").agg(
+def position_lists(postings: DataFrame, *, width: int = 1 << 16) -> DataFrame:
+    """(name, kind, doc_id, range, n, positions): lists of (s, e, h) for each key and document, by start.
+
+    A row holds what starts within ``width`` positions, so no list outgrows a row however large its document is.
+    """
+    ranged = postings.withColumn("range", F.floor(F.col("s") / width))
+    return ranged.groupBy("name", "kind", "doc_id", "range").agg(
         F.count("*").alias("n"), F.sort_array(F.collect_list(F.struct("s", "e", "h"))).alias("positions")
     )
 
 
 def key_stats(postings: DataFrame, *, exact: bool = True) -> DataFrame:
-    """(name, kind, n_nodes, n_docs, span_sum): how long each key's list is, in all documents."""
-    docs = F.count_distinct("doc_id") if exact else F.approx_count_distinct("doc_id")
-    return postings.groupBy("name", "kind").agg(F.count("*").alias("n_nodes"), docs.alias("n_docs"), F.sum(F.col("e") - F.col("s") + 1).alias("span_sum"))
+    """(name, kind, n_nodes, n_docs, most_in_doc, span_sum): how long each key's list is, in all documents and in one at most."""
+    per = postings.groupBy("name", "kind", "doc_id").agg(F.count("*").alias("n"), F.sum(F.col("e") - F.col("s") + 1).alias("span"))
+    docs = F.count("*") if exact else F.approx_count_distinct("doc_id")
+    return per.groupBy("name", "kind").agg(F.sum("n").alias("n_nodes"), docs.alias("n_docs"), F.max("n").alias("most_in_doc"), F.sum("span").alias("span_sum"))
+
+
+def merged_stats(parts: DataFrame) -> DataFrame:
+    """Statistics of an index from those of its parts, which hold different documents."""
+    return parts.groupBy("name", "kind").agg(F.sum("n_nodes").alias("n_nodes"), F.sum("n_docs").alias("n_docs"), F.max("most_in_doc").alias("most_in_doc"), F.sum("span_sum").alias("span_sum"))
 
 
 def save(postings: DataFrame, path: str, *, partitions: int | None = None) -> None:

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+from bisect import bisect_right
+
 import numpy as np
 
 from ..plans.simplify import Plan, Relation, relation_of, simplify
-from ..plans.xpath import AnyOf, Exists, Key, Step, parse_path
+from ..plans.xpath import AnyOf, Exists, Key, Opaque, Step, parse_path
 from .axes import inverse, probe_arrays
-from .scan import Node
+from .scan import Node, read_nodes, well_formed
 
 
 def arrays(nodes: list[Node]) -> dict[str, np.ndarray]:
@@ -50,20 +52,26 @@ def plans_without_index(path: str) -> list[Plan]:
     return [simplify(p, None, "none", scan_ok=True) for p in parse_path(path)]
 
 
-def candidates(nodes: list[Node], plan: Plan) -> list[Node] | None:
-    """Candidate roots in document order; None if the plan says that only the original query can tell."""
+def contexts(nodes: list[Node], plan: Plan) -> list[list[Node]] | None:
+    """The contexts of each link, the last the candidate roots; None if the plan says that only the original query can tell."""
     if plan.bypass:
         return None
-    at: list[Node] | None = None
+    out: list[list[Node]] = []
     for link in plan.links:
         found = step_nodes(nodes, link.step)
         r = link.relation
-        if at is not None:
-            found = related(at, found, r)
+        if out:
+            found = related(out[-1], found, r)
         elif plan.absolute and r.kind == "descendant" and r.gap is not None:
             found = [n for n in found if n.h == r.gap - 1]
-        at = found
-    return at or []
+        out.append(found)
+    return out
+
+
+def candidates(nodes: list[Node], plan: Plan) -> list[Node] | None:
+    """Candidate roots in document order, or None as for contexts()."""
+    found = contexts(nodes, plan)
+    return None if found is None else found[-1]
 
 
 def outermost_of(nodes: list[Node]) -> list[Node]:
@@ -80,3 +88,60 @@ def roots(nodes: list[Node], plans: list[Plan]) -> list[Node]:
     if any(x is None for x in found):
         return nodes[:1]
     return outermost_of([n for x in found for n in x])
+
+
+def reduced(body: str | None, plans: list[Plan], *, markup: str = "xml") -> tuple[str, int] | None:
+    """(text, links) of one document, as candidate_documents() makes it; None if it holds no candidate.
+
+    Where a step has a predicate that looks at other nodes, the document stays
+    whole, as what the predicate needs is not told apart here.
+    """
+    nodes = read_nodes(body, markup=markup)
+    found = [contexts(nodes, p) for p in plans]
+    if any(x is None for x in found):
+        return body or "", 0
+    if not any(x[-1] for x in found):
+        return None
+    if any(isinstance(p, (Exists, Opaque)) for plan in plans for x in plan.links for p in x.step.predicates):
+        return body or "", 0
+    tops = outermost_of([n for x in found for n in x[-1]])
+    at = {n.s: n for n in nodes}
+    inside = {n.s for n in nodes if (k := bisect_right([t.s for t in tops], n.s)) and n.e <= tops[k - 1].e}
+    frame: set[int] = set()
+    for n in [n for x in found for own in x for n in own]:
+        up = n.s if n.s not in inside else n.parent
+        while up is not None and up not in frame and up not in inside:
+            frame.add(up)
+            up = at[up].parent
+    for n in tops:
+        up = n.parent
+        while up is not None and up not in frame:
+            frame.add(up)
+            up = at[up].parent
+    pieces = [{"pos": n.s, "kind": FRAGMENT, "a": n.s_off, "b": n.e_off} for n in tops]
+    for s in frame:
+        n = at[s]
+        pieces += [{"pos": n.s, "kind": OPEN, "a": n.s_off, "b": n.o_off}, {"pos": n.e, "kind": CLOSE, "text": f"</{n.name}>"}]
+    gone = [n for n in nodes if n.s not in frame and n.s not in inside and n.parent in frame]
+    pieces += [{"pos": n.s, "kind": MARK, "text": f"<?left-out {n.s} {n.e} {n.s_off} {n.e_off}?>"} for n in gone]
+    return joined_pieces(body or "", sorted(pieces, key=lambda x: x["pos"]), markup=markup), len(gone)
+
+
+#: Kinds of what a reduced document is made of.
+FRAGMENT, OPEN, CLOSE, MARK = range(4)
+
+
+def joined_pieces(body: str, pieces: list[dict], *, markup: str = "xml") -> str:
+    """One document's pieces, by position, cut from its text in one pass."""
+    out = []
+    for p in pieces:
+        if p["kind"] == FRAGMENT:
+            part = body[p["a"] : p["b"]]
+            out.append(well_formed(part, markup=markup) if markup == "html" else part)
+        elif p["kind"] == OPEN:
+            tag = body[p["a"] : p["b"]]
+            tag = tag.lower() if markup == "html" else tag
+            out.append(tag[:-2] + ">" if tag.endswith("/>") else tag)
+        else:
+            out.append(p["text"])
+    return "".join(out)

@@ -196,7 +196,8 @@ def prefilter(
 
 
 def register(spark) -> None:
-    """SQL surface: tag_events(doc_id, body, markup) as a table function."""
-    from .operators.events import TagEvents
+    """SQL surface: table functions prefilter(TABLE docs, path[, markup]) and tag_events(doc_id, body, markup)."""
+    from .operators.events import PREFILTER, TagEvents
 
+    spark.udtf.register("prefilter", PREFILTER)
     spark.udtf.register("tag_events", TagEvents)

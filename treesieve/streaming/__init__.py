@@ -13,7 +13,10 @@ from ..operators.local import plans_without_index, roots
 from ..operators.scan import read_nodes
 from ..sources import event_documents
 
-__all__ = ["EVENTS", "append_index", "messages", "open_elements", "prefilter_stream", "read_events", "run_to_end", "session_counts", "window_counts"]
+__all__ = [
+    "EVENTS", "append_index", "index_stats", "late_rows", "messages", "open_elements", "prefilter_stream", "read_events", "run_to_end", "session_counts", "views_before_purchases",
+    "window_counts",
+]
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -60,16 +63,40 @@ def session_counts(events: DataFrame, gap: str = "1 day", late: str = "1 hour")
 
 
 def append_index(path: str):
-    """For foreachBatch: scans the batch's messages and appends their postings, a folder for each batch, so retries replace it."""
-    from ..operators.index import build_postings
+    """For foreachBatch: scans the batch's messages and appends their postings and statistics, a folder for each batch, so retries replace it."""
+    from ..operators.index import build_postings, key_stats
     from ..operators.scan import scan_nodes
 
     def write(batch: DataFrame, batch_id: int) -> None:
-        build_postings(scan_nodes(batch)).write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        build_postings(scan_nodes(batch)).write.mode("overwrite").parquet(f"{path}/postings/batch={batch_id}")
+        added = batch.sparkSession.read.parquet(f"{path}/postings/batch={batch_id}")
+        key_stats(added).write.mode("overwrite").parquet(f"{path}/stats/batch={batch_id}")
 
     return write
 
 
+def index_stats(spark: SparkSession, path: str) -> DataFrame:
+    """Statistics of all that append_index() has written, merged; messages are documents of one batch each."""
+    from ..operators.index import merged_stats
+
+    return merged_stats(spark.read.parquet(f"{path}/stats").drop("batch"))
+
+
+def views_before_purchases(events: DataFrame, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
+    """(purchase_id, view_id): a user's views in the time before a purchase; a join of two streams, whose state ends with the watermark."""
+    ts = F.col("ts").cast("timestamp")
+    side = lambda kind, name: events.where(F.col("event_type") == kind).select(
+        F.col("event_id").alias(f"{name}_id"), F.col("user_id").alias(f"{name}_user"), ts.alias(f"{name}_ts")
+    ).withWatermark(f"{name}_ts", late)
+    near = F.expr(f"purchase_user = view_user AND view_ts <= purchase_ts AND view_ts >= purchase_ts - INTERVAL {within}")
+    return side("purchase", "purchase").join(side("view", "view"), near).select("purchase_id", "view_id")
+
+
+def late_rows(query) -> int:
+    """Rows that a query's stateful operators have dropped as they came behind the watermark."""
+    return sum(int(s["numRowsDroppedByWatermark"]) for p in query.recentProgress for s in p["stateOperators"])
+
+
 def run_to_end(stream: DataFrame, path: str, *, mode: str = "append", schema=None) -> DataFrame:
     """Runs a stream over what is there into files, and reads them."""
     spark = stream.sparkSession
@@ -86,18 +113,26 @@ def run_to_end(stream: DataFrame, path: str, *, mode: str = "append", schema=Non
     return spark.read.schema(stream.schema).parquet(f"{path}/out")
 
 
-def open_elements(chunks: DataFrame) -> DataFrame:
-    """(doc_id, n_tags, max_depth) of documents that arrive in pieces (doc_id, chunk_no, text, last).
+def open_elements(chunks: DataFrame, *, idle_ms: int | None = None) -> DataFrame:
+    """(doc_id, n_tags, max_depth, complete) of documents that arrive in pieces (doc_id, chunk_no, text, last).
 
     Keeps, for each open document, a tag count, the depth and the tail of a tag
-    that a cut parted; a document's state ends with its last piece.
+    that a cut parted.  A document's state ends with its last piece or, with
+    ``idle_ms``, after so long without one: then it is told as not complete.
     """
     import re
 
     tag = re.compile(r"<(/?)[A-Za-z_][^<>]*?(/?)>")
 
+    def told(key, n, most, complete):
+        return pd.DataFrame({"doc_id": [key[0]], "n_tags": [n], "max_depth": [most], "complete": [complete]})
+
     def step(key, frames, state):
         n, depth, most, tail = state.get if state.exists else (0, 0, 0, "")
+        if state.hasTimedOut:
+            state.remove()
+            yield told(key, n, most, False)
+            return
         done = False
         for frame in frames:
             for text, last in frame.sort_values("chunk_no")[["text", "last"]].itertuples(index=False):
@@ -113,10 +148,13 @@ def open_elements(chunks: DataFrame) -> DataFrame:
                 done |= bool(last)
         if done:
             state.remove()
-            yield pd.DataFrame({"doc_id": [key[0]], "n_tags": [n], "max_depth": [most]})
+            yield told(key, n, most, True)
         else:
             state.update((n, depth, most, tail))
+            if idle_ms:
+                state.setTimeoutDuration(idle_ms)
 
     return chunks.groupBy("doc_id").applyInPandasWithState(
-        step, "doc_id bigint, n_tags bigint, max_depth bigint", "n bigint, depth bigint, most bigint, tail string", "append", "NoTimeout"
-    )
+        step, "doc_id bigint, n_tags bigint, max_depth bigint, complete boolean", "n bigint, depth bigint, most bigint, tail string", "append",
+        "ProcessingTimeTimeout" if idle_ms else "NoTimeout",
+    )

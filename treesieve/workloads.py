@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from . import sources
 from .operators.scan import scan_nodes
@@ -16,6 +17,8 @@ W1_WILD = '/site/regions/*/nation/customer[@id="customer1"]/name'
 W2 = "/site/regions/asia"
 W2_SMALL = '/site/regions/asia/nation[@id="nation2"]'
 WORKED = "/A/child::E"
+SUPPLIERS = "/site/regions/asia/nation/supplier/name"
+NARROW = '/order[@id="77"]/lineitem/price'
 BROAD = {"site": "/site", "pages": "/html/body"}
 PAGES = ('//a[@href="/The"]', "//nav/ul/li/a", '//div[@class="ad"]', "//article/h1")
 FEATURES = '//gml:featureMember[@label="3"]/gml:Point'
@@ -42,6 +45,16 @@ def site_index(spark: SparkSession, sf_dir: str, copies: int = 1) -> Index:
     return _once(spark, sf_dir, f"site{copies}", lambda: sources.site_tree(spark, sf_dir, copies))
 
 
+def site_copies(spark: SparkSession, sf_dir: str, copies: int) -> Index:
+    """The first so many of the largest number of copies, which are indexed once."""
+    whole = site_index(spark, sf_dir, COPIES[-1])
+    mine = lambda df: df.where(F.col("doc_id") < copies)
+    one = site_index(spark, sf_dir).stats
+    scaled = [(F.col(c) * copies).alias(c) for c in ("n_nodes", "n_docs")]
+    stats = one.select("name", "kind", *scaled, "most_in_doc", (F.col("span_sum") * copies).alias("span_sum"))
+    return Index(mine(whole.nodes), mine(whole.postings), stats, whole.markup)
+
+
 def text_index(spark: SparkSession, sf_dir: str, kind: str) -> tuple[DataFrame, Index]:
     """(documents, index) of a forest of texts: pages, orders, conversations, documents, features or passages."""
     make = {
@@ -56,7 +69,7 @@ def text_index(spark: SparkSession, sf_dir: str, kind: str) -> tuple[DataFrame,
     key = (spark.sparkContext.applicationId, sf_dir, kind, "docs")
     if key not in _TEXTS:  # the documents are files in the experiment, so they are written once as well
         path = new_folder(spark)
-        make(spark, sf_dir).write.parquet(path)
+        make(spark, sf_dir).repartitionByRange("doc_id").sortWithinPartitions("doc_id").write.parquet(path)
         _TEXTS[key] = spark.read.parquet(path)
     docs = _TEXTS[key]
     return docs, _once(spark, sf_dir, kind, lambda: scan_nodes(docs, markup=markup), markup)
