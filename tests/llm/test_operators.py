@@ -381,6 +381,8 @@ def test_suffixes(spark, seed):
     docs += [(200, docs[4][1][:300] + " tail " + docs[9][1][-300:]), (201, docs[4][1][5:] + docs[4][1]), (202, "abcdefg" * 60 + "é" * 200)]
     got = suffix_dedup.remove_repeated_bytes(table(spark, docs), hot=2 if seed == 2 else 2048).collect()
     assert {r["doc"]: (r["n_bytes"], r["n_removed"], len(r["spans"]), bytes(r["kept"])) for r in got} == brute_bytes(docs)
+    whole = suffix_dedup.remove_repeated_bytes(table(spark, docs), by_hash=False).collect()
+    assert {r["doc"]: (r["n_bytes"], r["n_removed"], len(r["spans"]), bytes(r["kept"])) for r in whole} == brute_bytes(docs)
     assert suffix_dedup.remove_repeated_bytes(empty(spark)).count() == 0
 
 

@@ -46,9 +46,9 @@ def shared_opening_pairs(convs: DataFrame, *, answer_role: str = "assistant") ->
         "__key", F.unhex(F.sha2(F.concat(first["role"], F.lit("\n"), first["text"]), 256))
     )
     best = rows.groupBy("__key").agg(
-        F.max(F.struct(said.alias("said"), (-F.col("conv")).alias("minus"))).alias("best"), F.count("*").alias("n")
+        F.min(F.struct((-said).alias("unsaid"), F.col("conv"))).alias("best"), F.count("*").alias("n")
     )
-    best = best.where(F.col("n") > 1).select("__key", (-F.col("best.minus")).alias("chosen_id"))
+    best = best.where(F.col("n") > 1).select("__key", F.col("best.conv").alias("chosen_id"))
     chosen = best.join(rows.select(F.col("conv").alias("chosen_id"), F.col("turns").alias("chosen")), "chosen_id")
     return (
         rows.join(chosen, "__key")

@@ -275,6 +275,16 @@ def found_within(a, c, doc, tag, lo, n, *, buckets: int) -> Settled:
     return o[later | itself], list(deal(bucket_of(doc[later], tag[later], buckets), FOUND, found))
 
 
+def repeated_rows_only(a, c, doc, tag, lo, n) -> Settled:
+    """(which units are done, blocks): none but those of rows that repeat id and text."""
+    o = np.lexsort((lo, tag, doc, c, a))
+    same = np.ones(len(o), bool)
+    for x in (a, c, doc, tag, lo):
+        same[1:] &= x[o[1:]] == x[o[:-1]]
+    same[:1] = False
+    return o[same], []
+
+
 def asked_of_sources(a, c, doc, tag, lo, n, *, buckets: int) -> Settled:
     """(which units are done, blocks): ASKED, for the bucket of a smaller document with the same content, to send it as a
     passage to the buckets whose later documents hold it.
@@ -299,9 +309,10 @@ def asked_of_sources(a, c, doc, tag, lo, n, *, buckets: int) -> Settled:
     return o[(rank > 0) | repeat], list(deal(bucket_of(doc[source], tag[source], buckets), ASKED, asked))
 
 
-def settle(table: pa.Table, buckets: int, settled, *, hot: int = HOT) -> list[tuple]:
+def settle(table: pa.Table, buckets: int, settled, *, hot: int = HOT, every: bool = False) -> list[tuple]:
     """What a shard's units tell: what settled() says of those whose content stands earlier, and WANTED for the first of each
-    content that src marks or whose anchor occurs with other contents too, as these may agree in part."""
+    content that src marks or whose anchor occurs with other contents too, as these may agree in part.  every: WANTED for all
+    units whose anchor occurs more than once, whatever their contents."""
     u = from_table(table, UNIT)
     columns = [u[k] for k in ("a", "c", "doc", "tag", "lo", "n", "src")]
     if not len(columns[0]):
@@ -314,7 +325,7 @@ def settle(table: pa.Table, buckets: int, settled, *, hot: int = HOT) -> list[tu
     order, new = same_content(a, c, doc, tag, lo)
     a, doc, tag, lo, n, marked = (x[order] for x in (a, doc, tag, lo, n, marked))
     anchor = np.cumsum(np.concatenate([[True], a[1:] != a[:-1]])) - 1
-    contents = np.bincount(anchor, new)[anchor]
+    contents = np.bincount(anchor, None if every else new)[anchor]
     want = np.flatnonzero((contents > 1) | (marked > 0))
     is_hot = (contents[want] > hot).astype(np.int64)
     out += deal(bucket_of(doc[want], tag[want], buckets), WANTED, {"a": a[want], "doc": doc[want], "tag": tag[want], "lo": lo[want], "n": n[want], "src": is_hot})

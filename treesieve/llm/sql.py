@@ -7,6 +7,25 @@ _WHITE = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
 _UPPER, _LOWER = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ'", "'abcdefghijklmnopqrstuvwxyz'"
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
+# op8: what each document measures.
+_MEASURED = rf"""
+        WITH d AS (SELECT doc_id, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
+        grams AS (
+            SELECT doc_id, s, array_to_string(w[s:s + 2], ' ') AS g
+            FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS s FROM d WHERE len(w) >= 3)),
+        often AS (SELECT doc_id, s FROM (SELECT *, count(*) OVER (PARTITION BY doc_id, g) AS n FROM grams) WHERE n > 1),
+        again AS (SELECT doc_id, count(DISTINCT p) AS n FROM (SELECT doc_id, unnest(range(s, s + 3)) AS p FROM often) GROUP BY doc_id),
+        lines AS (
+            SELECT doc_id, count(*) AS n_text_lines, count(*) - count(DISTINCT line) AS n_dup
+            FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM d)
+            WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY doc_id),
+        m AS (
+            SELECT doc_id, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars,
+                length(regexp_replace(text, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols,
+                coalesce(n_dup, 0)::BIGINT AS n_dup_lines, coalesce(again.n, 0)::BIGINT AS n_repeat_words,
+                coalesce(n_text_lines, 0) AS n_text_lines
+            FROM d LEFT JOIN lines USING (doc_id) LEFT JOIN again USING (doc_id))"""
+
 # op10: windows of 100 bytes are told apart by a polynomial hash modulo a prime, from prefix sums over a row for each byte.
 _PRIME, _BASE = (1 << 61) - 1, 257
 _BASE_BACK = pow(_BASE, -1, _PRIME)
@@ -128,28 +147,24 @@ ORACLE_SQL = {
         SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(n_items, 0)::BIGINT AS n_items,
             sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
         FROM d LEFT JOIN covered USING (doc_id) LEFT JOIN items USING (doc_id)""",
-    "op8_quality": rf"""
-        WITH d AS (SELECT doc_id, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
-        grams AS (
-            SELECT doc_id, s, array_to_string(w[s:s + 2], ' ') AS g
-            FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS s FROM d WHERE len(w) >= 3)),
-        often AS (SELECT doc_id, s FROM (SELECT *, count(*) OVER (PARTITION BY doc_id, g) AS n FROM grams) WHERE n > 1),
-        again AS (SELECT doc_id, count(DISTINCT p) AS n FROM (SELECT doc_id, unnest(range(s, s + 3)) AS p FROM often) GROUP BY doc_id),
-        lines AS (
-            SELECT doc_id, count(*) AS n_text_lines, count(*) - count(DISTINCT line) AS n_dup
-            FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM d)
-            WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY doc_id),
-        m AS (
-            SELECT doc_id, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars,
-                length(regexp_replace(text, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols,
-                coalesce(n_dup, 0)::BIGINT AS n_dup_lines, coalesce(again.n, 0)::BIGINT AS n_repeat_words,
-                coalesce(n_text_lines, 0) AS n_text_lines
-            FROM d LEFT JOIN lines USING (doc_id) LEFT JOIN again USING (doc_id)),
+    "op8_quality": _MEASURED + """,
         judged AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM m)
         SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
             NOT (base_failed OR 10 * n_symbols > n_words OR word_chars < 3 * n_words - n_words // 2
                 OR word_chars > 12 * n_words OR 10 * n_dup_lines > 3 * n_text_lines) AS kept
         FROM judged""",
+    "op8_ablations": _MEASURED + """,
+        f AS (SELECT list_filter([
+            CASE WHEN n_words < 50 THEN 'few_words' END, CASE WHEN 100 * n_repeat_words > 50 * n_words THEN 'repeated_words' END,
+            CASE WHEN 10 * n_symbols > n_words THEN 'symbols' END, CASE WHEN word_chars < 3 * n_words - n_words // 2 THEN 'short_words' END,
+            CASE WHEN word_chars > 12 * n_words THEN 'long_words' END, CASE WHEN 10 * n_dup_lines > 3 * n_text_lines THEN 'repeated_lines' END],
+            lambda x: x IS NOT NULL) AS failed FROM m),
+        policies AS (
+            SELECT 'base' AS version, ['few_words', 'repeated_words'] AS rules UNION ALL SELECT '2024-01', ['few_words', 'repeated_words', 'symbols']
+            UNION ALL SELECT '2024-02', ['few_words', 'repeated_words', 'symbols', 'short_words', 'long_words', 'repeated_lines'])
+        SELECT version, rule, count(*)::BIGINT AS n_docs, (count(*) FILTER (len(list_intersect(failed, rules)) > 0))::BIGINT AS n_rejected,
+            (count(*) FILTER (list_contains(failed, rule)))::BIGINT AS n_failing, (count(*) FILTER (list_intersect(failed, rules) = [rule]))::BIGINT AS n_only
+        FROM f, (SELECT version, rules, unnest(rules) AS rule FROM policies) GROUP BY version, rule""",
     "op9_phrases": rf"""
         WITH d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
         wins AS (

@@ -181,18 +181,23 @@ def _byte_chunks(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tup
         yield of(b"".join(parts), starts, ends, shift, ids)
 
 
-def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, hot: int = P.HOT) -> DataFrame:
+def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = 100, hot: int = P.HOT, by_hash: bool = True) -> DataFrame:
     """(doc, n_bytes, n_removed, spans, kept): the UTF-8 bytes of each text less every byte that a repeated string covers.
 
     A string of ``length`` bytes is repeated if it also starts earlier, in a
     smaller id or before in the same text; all is judged on the input.  spans
     lists the maximal removed runs; kept is binary, as a cut may part a character.
 
+    Units whose whole content equals an earlier one by 64 bits of anchor and 64
+    of content are settled by that; with ``by_hash`` off, all units whose anchor
+    occurs twice are sorted, and every repeat is found by comparing bytes.
+
     Documents are held a bucket at a time and anchors a shard at a time, both
     in numbers that grow with the input; an anchor with over ``hot`` contents is
     dealt out by a second one.  The texts are shuffled once.
 
-    Cases: null and empty texts have no bytes.  A null id comes before all
+    Cases: null and empty texts have no bytes.  Very long texts are read in
+    pieces, and a text must fit a worker.  A null id comes before all
     others.  Rows that repeat id and text are one document, returned for each
     row; rows that repeat only the id follow each other in an order fixed by
     their texts.  An empty table gives no rows.
@@ -200,13 +205,13 @@ def remove_repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col:
     assert length >= 100
     buckets, shards, tasks = (partitions_for(docs, n) for n in (BUCKET_BYTES, SHARD_BYTES, TASK_BYTES))
     rows = P.numbered(docs, id_col, text_col)
-    done = partial(P.found_within, buckets=buckets)
+    done = partial(P.found_within, buckets=buckets) if by_hash else P.repeated_rows_only
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from P.unit_blocks(_byte_chunks(batches, length), shards, done)
 
     def settle(table: pa.Table) -> pa.Table:
-        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, done, hot=hot))])
+        return pa.Table.from_batches([P.to_batch(P.settle(table, buckets, done, hot=hot, every=not by_hash))])
 
     def fetch(key: tuple, texts: pa.Table, asked: pa.Table) -> pa.Table:
         """The contents that the shards ask of this bucket's documents."""

@@ -25,8 +25,8 @@ PAYLOADS = "sha256 binary, sha1 string, bytes bigint, payload binary"
 
 
 def _record_uri(key: Column) -> Column:
-    """A record id that depends on the key alone, so that retries repeat it."""
-    h = F.md5(F.concat(F.lit("record:"), key.cast("string")))
+    """A record id that depends on key and payload alone, so that retries repeat it."""
+    h = F.md5(F.concat(F.lit("record:"), F.coalesce(key.cast("string"), F.lit("null")), F.lit(":"), F.hex("sha256")))
     cuts = [F.substring(h, a, n) for a, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))]
     return F.concat(F.lit("<urn:uuid:"), F.concat_ws("-", *cuts), F.lit(">"))
 
@@ -47,8 +47,10 @@ def make_records(
     payloads always get responses.  Only digests and lengths are shuffled.
 
     Cases: a null body is an empty payload.  Rows that repeat the largest key
-    are all responses.  Null keys come before all others.  A null url leaves
-    the target header out.
+    are all responses; rows that repeat key and payload share a record id, rows
+    that repeat the key alone do not.  Null keys come before all others.  A null
+    url leaves the target header out.  Very long payloads are values within a
+    row.  An empty table gives an empty archive.
     """
     body = F.coalesce(F.col(body_col).cast("string"), F.lit("")).cast("binary")
     rows = pages.select(
@@ -64,7 +66,7 @@ def make_records(
     lines = [
         F.lit(VERSION),
         F.concat(F.lit("WARC-Type: "), F.when(revisit, "revisit").otherwise("response")),
-        F.concat(F.lit("WARC-Record-ID: "), _record_uri(F.coalesce(F.col("key"), F.lit(-1)))),
+        F.concat(F.lit("WARC-Record-ID: "), _record_uri(F.col("key"))),
         F.lit(f"WARC-Date: {date}"),
         F.concat(F.lit("WARC-Target-URI: "), F.regexp_replace("url", "[\\r\\n]", "")),
         F.concat(F.lit("WARC-Payload-Digest: sha1:"), F.col("sha1")),
