@@ -2,20 +2,30 @@
 
 from __future__ import annotations
 
+import json
+import subprocess
+import sys
+import tempfile
+import time
+from pathlib import Path as File
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import measures as K
 from . import workloads as W
 from .functions import finish
+from .model import NODE
 from .operators import baselines
 from .operators.analyze import candidate_roots, evaluate_exact
 from .operators.axes import axis_step
 from .operators.gather import external_links, kept_nodes
 from .operators.index import build_postings, elements
+from .operators.scan import scan_nodes
 from .plans.simplify import POLICIES, simplify
 from .plans.xpath import parse_path
-from .prefilter import prefilter, roots_of
+from .prefilter import prefilter, roots_of, stored
+from .sources.shared import new_folder, written
 
 NOT_FINISHED = float("nan")
 
@@ -129,6 +139,111 @@ def rarest_step(spark: SparkSession, sf_dir: str) -> DataFrame:
     return K.rows(spark, found)
 
 
+# ---------------------------------------------------------------- one document of growing size against trees in memory
+
+_PROCESSOR = """
+import resource, sys, time
+from xml.dom import minidom, pulldom
+sys.path.insert(0, sys.argv[5])
+from treesieve.operators.baselines import _START, _matches_below, _walk, advance
+from treesieve.plans.xpath import parse_path
+file, path, kind, most = sys.argv[1:5]
+most = int(most) + int(open("/proc/self/statm").read().split()[0]) * resource.getpagesize()
+resource.setrlimit(resource.RLIMIT_AS, (most, most))
+base = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+began = time.perf_counter()
+(parsed,) = parse_path(path)
+if kind == "tree":
+    n = len(_walk([minidom.parse(file)], parsed.steps))
+else:
+    n, states, stream = 0, [_START], pulldom.parse(file)
+    for what, node in stream:
+        if what == pulldom.START_ELEMENT:
+            now = advance(states[-1], node, parsed.steps)
+            if len(parsed.steps) in now:
+                stream.expandNode(node)
+                n += _matches_below(node, now, parsed.steps)
+            else:
+                states.append(now)
+        elif what == pulldom.END_ELEMENT and len(states) > 1:
+            states.pop()
+print(n, time.perf_counter() - began, (resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - base) / 1024)
+"""
+
+
+def processed(file: str, path: str, kind: str, budget_mb: int, limit_s: int = 120) -> tuple[int, float, float] | None:
+    """(matches, seconds, MB) of a processor in a process of its own; None if it ran out of memory or time."""
+    home = str(File(__file__).resolve().parent.parent)
+    try:
+        run = subprocess.run(
+            [sys.executable, "-c", _PROCESSOR, file, path, kind, str(budget_mb << 20), home], capture_output=True, text=True, timeout=limit_s, env={"MALLOC_ARENA_MAX": "1"}
+        )
+    except subprocess.TimeoutExpired:
+        return None
+    if run.returncode:
+        return None
+    n, seconds, mb = run.stdout.split()
+    return int(n), float(seconds), float(mb)
+
+
+def site_text(spark: SparkSession, sf_dir: str) -> str:
+    """The site document as text, one copy."""
+    nodes = W.site_index(spark, sf_dir).nodes
+    shown = F.array_join(F.transform(F.array_sort(F.map_entries("attrs")), lambda p: F.concat(F.lit(" "), p["key"], F.lit('="'), p["value"], F.lit('"'))), "")
+    marks = nodes.select(F.col("s").alias("at"), F.concat(F.lit("<"), "name", shown, F.lit(">")).alias("tag")).union(nodes.select("e", F.concat(F.lit("</"), "name", F.lit(">"))))
+    return "".join(marks.orderBy("at").toPandas()["tag"])
+
+
+def grafted(spark: SparkSession, text: str, copies: int) -> tuple[DataFrame, DataFrame]:
+    """(document, its nodes): that many copies of a document below one root; the nodes of one copy are scanned and shifted."""
+    one = written(scan_nodes(spark.createDataFrame([(0, text)], "doc_id bigint, body string")), "copy")
+    size = one.agg(F.max("e")).first()[0]
+    k = F.explode(F.sequence(F.lit(0), F.lit(copies - 1))).alias("k")
+    at = lambda c: (F.col(c) + 1 + F.col("k") * size).cast("bigint").alias(c)
+    off = lambda c: (F.col(c) + len("<sites>") + F.col("k") * len(text)).cast("bigint").alias(c)
+    own = one.select("*", k).select(
+        "doc_id", "name", at("s"), at("e"), (F.col("h") + 1).alias("h"), F.coalesce(at("parent_s"), F.lit(1)).cast("bigint").alias("parent_s"), off("s_off"), off("o_off"), off("e_off"), "attrs"
+    )
+    end = len("<sites>") + copies * len(text) + len("</sites>")
+    root = spark.createDataFrame([(0, "sites", 1, 2 + copies * size, 0, None, 0, len("<sites>"), end, {})], NODE)
+    body = "<sites>" + text * copies + "</sites>"
+    return spark.createDataFrame([(0, body)], "doc_id bigint, body string"), root.unionByName(own)
+
+
+def tables(spark: SparkSession, sf_dir: str, *, budget_mb: int = 400, copies: tuple[int, ...] = W.COPIES) -> list[dict]:
+    """Both measured queries over one document of growing size: the same processors on it and on what the prefilter leaves.
+
+    Seconds of the prefilter are those of loading the index, evaluating and
+    writing the reduced document; building the index is told apart.  A
+    processor that does not finish within the memory is None.
+    """
+    text, out = site_text(spark, sf_dir), []
+    queries = {"one_node": W.W1_WILD, "region": W.W2_SMALL}
+    with tempfile.TemporaryDirectory() as folder:
+        for k in copies:
+            docs, nodes = grafted(spark, text, k)
+            began = time.perf_counter()
+            index = stored(nodes, new_folder(spark))
+            built = time.perf_counter() - began
+            whole = f"{folder}/{k}.xml"
+            File(whole).write_text(docs.first()["body"])
+            for name, path in queries.items():
+                asked = "/sites" + path
+                began = time.perf_counter()
+                left = docs.transform(prefilter(asked, index=index, segment=W.SEGMENT, bypass_at=2.0)).collect()
+                phase1 = time.perf_counter() - began
+                reduced = f"{folder}/{k}-{name}.xml"
+                File(reduced).write_text(left[0]["body"] if left else "<sites></sites>")
+                row = {"query": name, "copies": k, "mb": round(File(whole).stat().st_size / 1e6, 2), "reduced_mb": round(File(reduced).stat().st_size / 1e6, 3), "index_s": round(built, 2), "prefilter_s": round(phase1, 2)}
+                for kind in ("tree", "lazy"):
+                    for side, file in (("whole", whole), ("reduced", reduced)):
+                        found = processed(file, asked, kind, budget_mb)
+                        row[f"{kind}_{side}"] = None if found is None else {"matches": found[0], "s": round(found[1], 2), "mb": round(found[2], 1)}
+                out.append(row)
+            File(whole).unlink()
+    return out
+
+
 ALL = {
     "one_node": lambda spark, sf_dir: size_sweep(spark, sf_dir, W.W1_WILD),
     "region": lambda spark, sf_dir: size_sweep(spark, sf_dir, W.W2_SMALL),
@@ -138,3 +253,18 @@ ALL = {
     "pruning": pruning,
     "rarest_step": rarest_step,
 }
+
+
+def main(args: list[str]) -> None:
+    """python -m treesieve.experiments NAME SF_DIR [FILE]: tables, or one of ALL, as JSON."""
+    name, sf_dir, *rest = args
+    spark = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").getOrCreate()
+    spark.sparkContext.setLogLevel("ERROR")
+    found = tables(spark, sf_dir) if name == "tables" else [r.asDict() for r in ALL[name](spark, sf_dir).collect()]
+    text = json.dumps(found, indent=1)
+    File(rest[0]).write_text(text + "\n") if rest else print(text)
+    spark.stop()
+
+
+if __name__ == "__main__":
+    main(sys.argv[1:])
