@@ -14,6 +14,7 @@ import hashlib
 import json
 import re
 import unicodedata
+from collections.abc import Callable
 from functools import lru_cache
 
 import pyarrow as pa
@@ -179,21 +180,27 @@ def encoder(path: str) -> Encoder:
     return Encoder(path)
 
 
-def _texts(texts: pa.Array) -> list[bytes]:
-    return texts.cast(pa.binary()).to_pylist()
+def _in_slices(texts: pa.Array, of: Callable[[list[bytes]], pa.Array], kind: pa.DataType, rows: int = 64) -> pa.Array:
+    """of() for a few texts at a time; what that took is given back, as an idle worker keeps what it holds."""
+    whole = texts.cast(pa.binary())
+    parts = [of(whole.slice(at, rows).to_pylist()) for at in range(0, len(whole), rows)]
+    out = pa.concat_arrays(parts) if parts else pa.array([], kind)
+    del whole, parts
+    pa.default_memory_pool().release_unused()
+    return out
 
 
 def encoded(text: Column, path: str | None = None) -> Column:
     """struct(n_tokens, ids, decoded): ids in decimal joined by spaces, and the text they decode to."""
     path = path or default_path()
 
+    def of(texts: list[bytes]) -> pa.Array:
+        n, ids, decoded = zip(*[encoder(path).encode(x or b"") for x in texts], strict=True)
+        return pa.StructArray.from_arrays([pa.array(n, pa.int64()), pa.array(ids, pa.binary()), pa.array(decoded, pa.binary())], ["n_tokens", "ids", "decoded"])
+
     @F.arrow_udf(RESULT)
     def run(texts: pa.Array) -> pa.Array:
-        found = [encoder(path).encode(x or b"") for x in _texts(texts)]
-        n, ids, decoded = zip(*found, strict=True) if found else ((), (), ())
-        return pa.StructArray.from_arrays(
-            [pa.array(n, pa.int64()), pa.array(ids, pa.binary()), pa.array(decoded, pa.binary())], ["n_tokens", "ids", "decoded"]
-        )
+        return _in_slices(texts, of, pa.struct([("n_tokens", pa.int64()), ("ids", pa.binary()), ("decoded", pa.binary())]))
 
     return run(text)
 
@@ -202,15 +209,16 @@ def digests(text: Column, path: str | None = None) -> Column:
     """struct(n_tokens, ids_sha256, decoded_sha256), for which ids and text need not leave the worker."""
     path = path or default_path()
 
+    names = ["n_tokens", "ids_sha256", "decoded_sha256"]
+
+    def of(texts: list[bytes]) -> pa.Array:
+        sha = lambda x: hashlib.sha256(x).hexdigest()
+        found = [(n, sha(i), sha(d)) for n, i, d in (encoder(path).encode(x or b"") for x in texts)]
+        return pa.StructArray.from_arrays([pa.array(c) for c in zip(*found, strict=True)], names)
+
     @F.arrow_udf("n_tokens bigint, ids_sha256 string, decoded_sha256 string")
     def run(texts: pa.Array) -> pa.Array:
-        sha = lambda x: hashlib.sha256(x).hexdigest()
-        found = [(n, sha(i), sha(d)) for n, i, d in (encoder(path).encode(x or b"") for x in _texts(texts))]
-        n, ids, decoded = zip(*found, strict=True) if found else ((), (), ())
-        return pa.StructArray.from_arrays(
-            [pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())],
-            ["n_tokens", "ids_sha256", "decoded_sha256"],
-        )
+        return _in_slices(texts, of, pa.struct(list(zip(names, (pa.int64(), pa.string(), pa.string()), strict=True))))
 
     return run(text)
 
