@@ -145,29 +145,17 @@ _PROCESSOR = """
 import resource, sys, time
 from xml.dom import minidom, pulldom
 sys.path.insert(0, sys.argv[5])
-from treesieve.operators.baselines import _START, _matches_below, _walk, advance
+from treesieve.operators.states import pulled, walk
 from treesieve.plans.xpath import parse_path
 file, path, kind, most = sys.argv[1:5]
 most = int(most) + int(open("/proc/self/statm").read().split()[0]) * resource.getpagesize()
 resource.setrlimit(resource.RLIMIT_AS, (most, most))
-base = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+peak = lambda: int(open("/proc/self/status").read().split("VmHWM:")[1].split()[0])
+base = peak()
 began = time.perf_counter()
 (parsed,) = parse_path(path)
-if kind == "tree":
-    n = len(_walk([minidom.parse(file)], parsed.steps))
-else:
-    n, states, stream = 0, [_START], pulldom.parse(file)
-    for what, node in stream:
-        if what == pulldom.START_ELEMENT:
-            now = advance(states[-1], node, parsed.steps)
-            if len(parsed.steps) in now:
-                stream.expandNode(node)
-                n += _matches_below(node, now, parsed.steps)
-            else:
-                states.append(now)
-        elif what == pulldom.END_ELEMENT and len(states) > 1:
-            states.pop()
-print(n, time.perf_counter() - began, (resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - base) / 1024)
+n = len(walk([minidom.parse(file)], parsed.steps)) if kind == "tree" else pulled(pulldom.parse(file), parsed.steps)[0]
+print(n, time.perf_counter() - began, (peak() - base) / 1024)
 """
 
 

@@ -21,6 +21,7 @@ from .analyze import evaluate_exact
 from .index import edge_index, label_paths
 from .local import related
 from .scan import Node
+from .states import START, advance, matches_step, pulled, walk
 
 RESULT = "doc_id bigint, n_matches bigint, peak_bytes bigint, seconds double, n_events bigint, n_buffered bigint"
 
@@ -30,36 +31,12 @@ def full_tree(docs: DataFrame, path: str) -> DataFrame:
     return answer(docs, path)
 
 
-def _matches_step(node, step) -> bool:
-    """Name and keys; an attribute that is absent equals nothing, not even the empty text."""
-    return step.test in ("*", node.nodeName) and all(node.hasAttribute(k.name) and node.getAttribute(k.name) == k.value for k in step.keys)
-
-
 def _forward_only(path: Path) -> None:
     for s in path.steps:
         if s.axis not in ("child", "descendant") or any(not isinstance(p, Key) for p in s.predicates):
             raise ValueError(f"this processor takes child and descendant steps with keys, not {s.axis}::{s.test} of {path.text}")
 
 
-def _walk(context: list, steps: tuple) -> list:
-    """Child and descendant steps over a tree of the standard library."""
-    for step in steps:
-        nxt = []
-        for c in context:
-            children = [n for n in c.childNodes if n.nodeType == n.ELEMENT_NODE]
-            if step.axis == "child":
-                nxt += [n for n in children if _matches_step(n, step)]
-            else:
-                todo = children[::-1]
-                while todo:
-                    n = todo.pop()
-                    if _matches_step(n, step):
-                        nxt.append(n)
-                    todo += [x for x in n.childNodes if x.nodeType == x.ELEMENT_NODE][::-1]
-        context = list({id(n): n for n in nxt}.values())
-    return context
-
-
 def _measured(docs: DataFrame, count: Callable[[str], tuple[int, int, int]], memory: bool) -> DataFrame:
     """Runs count(body) -> (matches, events, buffered) for each document, with time and, if asked for, peak memory.
 
@@ -90,7 +67,7 @@ def library_tree(docs: DataFrame, path: str, *, memory: bool = False) -> DataFra
     _forward_only(parsed)
 
     def count(body: str) -> tuple[int, int, int]:
-        return len(_walk([minidom.parseString(body)], parsed.steps)), 0, 0
+        return len(walk([minidom.parseString(body)], parsed.steps)), 0, 0
 
     return _measured(docs, count, memory)
 
@@ -99,47 +76,7 @@ def lazy_tree(docs: DataFrame, path: str, *, memory: bool = False) -> DataFrame:
     """Pull parsing that builds a tree only below an outermost match, in which matches are then looked for too."""
     (parsed,) = parse_path(path)
     _forward_only(parsed)
-
-    def count(body: str) -> tuple[int, int, int]:
-        stream, states, n, events = pulldom.parseString(body), [_START], 0, 0
-        for kind, node in stream:
-            events += 1
-            if kind == pulldom.START_ELEMENT:
-                now = advance(states[-1], node, parsed.steps)
-                if len(parsed.steps) in now:
-                    stream.expandNode(node)
-                    n += _matches_below(node, now, parsed.steps)
-                else:
-                    states.append(now)
-            elif kind == pulldom.END_ELEMENT and len(states) > 1:
-                states.pop()
-        return n, events, 0
-
-    return _measured(docs, count, memory)
-
-
-_START = frozenset({0})
-
-
-def advance(states: frozenset[int], node, steps: tuple) -> frozenset[int]:
-    """Steps done at a node, from those done at its parent."""
-    out = set()
-    for k in states:
-        if k < len(steps):
-            if _matches_step(node, steps[k]):
-                out.add(k + 1)
-            if steps[k].axis == "descendant":
-                out.add(k)
-    return frozenset(out)
-
-
-def _matches_below(node, states: frozenset[int], steps: tuple) -> int:
-    n, todo = 0, [(node, states)]
-    while todo:
-        at, now = todo.pop()
-        n += len(steps) in now
-        todo += [(c, advance(now, c, steps)) for c in at.childNodes if c.nodeType == c.ELEMENT_NODE]
-    return n
+    return _measured(docs, lambda body: (*pulled(pulldom.parseString(body), parsed.steps), 0), memory)
 
 
 class _Open:
@@ -160,7 +97,7 @@ class _Forward(xml.sax.ContentHandler):
 
     def __init__(self, path: Path) -> None:
         super().__init__()
-        self.steps, self.states, self.n, self.events = path.steps, [_START], 0, 0
+        self.steps, self.states, self.n, self.events = path.steps, [START], 0, 0
 
     def startElement(self, name, attrs):  # noqa: N802
         self.events += 1
@@ -211,7 +148,7 @@ class _Automaton(_Forward):
         if len(self.steps) in self.states[-1]:
             self.contexts.append(node)
         for step, kept in zip(self.rest, self.kept, strict=True):
-            if _matches_step(own, step):
+            if matches_step(own, step):
                 kept.append(node)
 
     def endElement(self, name):  # noqa: N802

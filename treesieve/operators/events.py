@@ -12,8 +12,9 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from ..model import EVENT
+from ..plans.simplify import Plan
 from .gather import expand_link, outermost
-from .local import plans_without_index, reduced
+from .local import parts_of, plans_without_index, reduced
 from .scan import TOKEN, read_nodes
 
 _ENTITY = re.compile(r"&[^;\s]+;")
@@ -64,6 +65,46 @@ def candidate_events(docs: DataFrame, kept: DataFrame, links: DataFrame, *, mark
     return rows.mapInArrow(run, EVENT)
 
 
+def reduced_few(docs: DataFrame, plans: list[Plan], *, markup: str = "xml", bypass_at: float = 2.0) -> DataFrame:
+    """Reduced documents of a few small ones, each evaluated in memory where it is read: no shuffle."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [(d, reduced(b, plans, markup=markup, bypass_at=bypass_at)) for d, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)]
+            rows = [(d, *x) for d, x in found if x is not None]
+            columns = zip(*rows, strict=True) if rows else ((), (), ())
+            types = (pa.int64(), pa.string(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, types, strict=True)], ["doc_id", "body", "n_links"])
+
+    return docs.select(F.col("doc_id").cast("bigint"), "body").mapInArrow(run, "doc_id bigint, body string, n_links bigint")
+
+
+def events_few(docs: DataFrame, plans: list[Plan], *, markup: str = "xml") -> DataFrame:
+    """Events of a few small documents, as candidate_events() gives them; each is evaluated in memory where it is read."""
+
+    def of(d: int, body: str | None) -> Iterator[tuple]:
+        found = parts_of(read_nodes(body, markup=markup), plans)
+        if found is None:
+            return
+        for n in found.tops:
+            for k, x in enumerate(events_of(body[n.s_off : n.e_off], markup=markup)):
+                yield (d, (n.s << 24) + k, *x)
+        for n in found.frame:
+            yield d, n.s << 24, "open", n.name, ""
+            yield d, n.e << 24, "close", n.name, ""
+        for n in found.gone:
+            yield d, n.s << 24, "link", n.name, f"{n.s_off}:{n.e_off}"
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names, types = ["doc_id", "seq", "kind", "name", "text"], [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string()]
+        for batch in batches:
+            out = [x for d, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for x in of(d, b)]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names)
+
+    return docs.select(F.col("doc_id").cast("bigint"), "body").mapInArrow(run, EVENT)
+
+
 def fragments(docs: DataFrame, places: DataFrame) -> DataFrame:
     """places with text: each text is joined once, and all places of a document are cut from it in one pass."""
     return expand_link(docs, places)

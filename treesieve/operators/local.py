@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from bisect import bisect_right
+from dataclasses import dataclass
 
 import numpy as np
 
@@ -90,41 +91,68 @@ def roots(nodes: list[Node], plans: list[Plan]) -> list[Node]:
     return outermost_of([n for x in found for n in x])
 
 
-def reduced(body: str | None, plans: list[Plan], *, markup: str = "xml") -> tuple[str, int] | None:
-    """(text, links) of one document, as candidate_documents() makes it; None if it holds no candidate.
+@dataclass
+class Parts:
+    """What is left of a document: outermost fragments, elements kept as tags only, subtrees left out, and the share that candidates cover."""
 
-    Where a step has a predicate that looks at other nodes, the document stays
-    whole, as what the predicate needs is not told apart here.
+    tops: list[Node]
+    frame: list[Node]
+    gone: list[Node]
+    share: float
+
+
+def parts_of(nodes: list[Node], plans: list[Plan]) -> Parts | None:
+    """What the queries of the plans may need of a document; None if it holds no candidate.
+
+    The same parts as the engine's: candidates, contexts, what predicates look
+    at, and all that lies around these.
     """
-    nodes = read_nodes(body, markup=markup)
-    found = [contexts(nodes, p) for p in plans]
-    if any(x is None for x in found):
-        return body or "", 0
-    if not any(x[-1] for x in found):
+    roots, tips, whole = [], [], []
+    for plan in plans:
+        found = contexts(nodes, plan) or [[]]
+        roots += found[-1]
+        for link, own in zip(plan.links, found, strict=True):
+            tips += own
+            for p in link.step.predicates:
+                if isinstance(p, Opaque):
+                    named = step_nodes(nodes, Step(link.step.axis, link.step.test))
+                    whole += own
+                    tips += related(own, named, Relation("preceding-sibling")) + related(own, named, Relation("following-sibling"))
+                if isinstance(p, Exists):
+                    at = own
+                    for s in p.path.steps:
+                        at = related(at, step_nodes(nodes, Step(s.axis, s.test)), relation_of(s.axis))
+                        tips += at
+    tops = outermost_of(list({n.s: n for n in roots + whole}.values()))
+    if not tops:
         return None
-    if any(isinstance(p, (Exists, Opaque)) for plan in plans for x in plan.links for p in x.step.predicates):
-        return body or "", 0
-    tops = outermost_of([n for x in found for n in x[-1]])
-    at = {n.s: n for n in nodes}
-    inside = {n.s for n in nodes if (k := bisect_right([t.s for t in tops], n.s)) and n.e <= tops[k - 1].e}
+    at, starts = {n.s: n for n in nodes}, [t.s for t in tops]
+    inside = {n.s for n in nodes if (k := bisect_right(starts, n.s)) and n.e <= tops[k - 1].e}
     frame: set[int] = set()
-    for n in [n for x in found for own in x for n in own]:
-        up = n.s if n.s not in inside else n.parent
+    for n in tops + tips:
+        up = n.parent if n.s in inside else n.s
         while up is not None and up not in frame and up not in inside:
             frame.add(up)
             up = at[up].parent
-    for n in tops:
-        up = n.parent
-        while up is not None and up not in frame:
-            frame.add(up)
-            up = at[up].parent
-    pieces = [{"pos": n.s, "kind": FRAGMENT, "a": n.s_off, "b": n.e_off} for n in tops]
-    for s in frame:
-        n = at[s]
-        pieces += [{"pos": n.s, "kind": OPEN, "a": n.s_off, "b": n.o_off}, {"pos": n.e, "kind": CLOSE, "text": f"</{n.name}>"}]
     gone = [n for n in nodes if n.s not in frame and n.s not in inside and n.parent in frame]
-    pieces += [{"pos": n.s, "kind": MARK, "text": f"<?left-out {n.s} {n.e} {n.s_off} {n.e_off}?>"} for n in gone]
-    return joined_pieces(body or "", sorted(pieces, key=lambda x: x["pos"]), markup=markup), len(gone)
+    share = sum((n.e - n.s + 1) // 2 for n in outermost_of(roots)) / len(nodes)
+    return Parts(tops, sorted((at[s] for s in frame), key=lambda n: n.s), gone, share)
+
+
+def reduced(body: str | None, plans: list[Plan], *, markup: str = "xml", bypass_at: float = 2.0) -> tuple[str, int] | None:
+    """(text, links) of one document, as candidate_documents() makes it; None if it holds no candidate."""
+    if any(p.bypass for p in plans):
+        return body or "", 0
+    found = parts_of(read_nodes(body, markup=markup), plans)
+    if found is None:
+        return None
+    if found.share >= bypass_at:
+        return body or "", 0
+    pieces = [{"pos": n.s, "kind": FRAGMENT, "a": n.s_off, "b": n.e_off} for n in found.tops]
+    for n in found.frame:
+        pieces += [{"pos": n.s, "kind": OPEN, "a": n.s_off, "b": n.o_off}, {"pos": n.e, "kind": CLOSE, "text": f"</{n.name}>"}]
+    pieces += [{"pos": n.s, "kind": MARK, "text": f"<?left-out {n.s} {n.e} {n.s_off} {n.e_off}?>"} for n in found.gone]
+    return joined_pieces(body or "", sorted(pieces, key=lambda x: x["pos"]), markup=markup), len(found.gone)
 
 
 #: Kinds of what a reduced document is made of.

@@ -10,12 +10,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .operators.analyze import contexts_of, step_nodes
-from .operators.events import candidate_events
+from .operators.events import candidate_events, events_few, reduced_few
 from .operators.gather import candidate_documents, external_links, kept_nodes, outermost, split_documents, witnesses
 from .operators.index import build_postings, key_stats, load, save
 from .operators.scan import scan_nodes
 from .plans.simplify import DEFAULT, Plan, Policy, simplify, weights_of
 from .plans.xpath import Path, parse_path
+from .sources.shared import written
 
 
 @dataclass(frozen=True)
@@ -88,10 +89,12 @@ def coverage(roots: DataFrame, nodes: DataFrame, *, segment: int | None = None)
 
 #: Up to this many nodes of a rare step, their documents' ids are named in the filters of the files; up to the second, sent to every executor.
 FEW, RARE = 1_000, 200_000
+#: Bytes of a document up to which it is evaluated in memory if only few are concerned.
+SMALL = 4 << 20
 
 
-def narrowed(plans: list[Plan], lists: list[list[int]], index: Index, docs: DataFrame) -> tuple[Index, DataFrame]:
-    """Index and documents less those that miss the rarest step of every plan.
+def narrowed(plans: list[Plan], lists: list[list[int]], index: Index, docs: DataFrame) -> tuple[Index, DataFrame, bool]:
+    """Index and documents less those that miss the rarest step of every plan, and whether their ids were few enough to name.
 
     A candidate needs all steps of its plan in its document.  The lists' lengths
     are known: if they are few, their documents' ids reach the scans as literals,
@@ -103,11 +106,11 @@ def narrowed(plans: list[Plan], lists: list[list[int]], index: Index, docs: Data
         rare = min(range(len(own)), key=own.__getitem__)
         most += own[rare]
         if own[rare] > RARE:
-            return index, docs
+            return index, docs, False
         if own[rare]:
             ids.append(step_nodes(index.postings, plan.links[rare].step).select("doc_id"))
     if not ids:
-        return Index(nothing(index.nodes), nothing(index.postings), index.stats, index.markup), nothing(docs)
+        return Index(nothing(index.nodes), nothing(index.postings), index.stats, index.markup), nothing(docs), False
     found = reduce(DataFrame.union, ids).distinct()
     if most <= FEW:
         few = sorted(r[0] for r in found.collect())
@@ -115,7 +118,7 @@ def narrowed(plans: list[Plan], lists: list[list[int]], index: Index, docs: Data
     else:
         sent = F.broadcast(found)
         keep = lambda df: df.join(sent, "doc_id", "left_semi")
-    return Index(keep(index.nodes), keep(index.postings), index.stats, index.markup), keep(docs)
+    return Index(keep(index.nodes), keep(index.postings), index.stats, index.markup), keep(docs), most <= FEW
 
 
 def covers(plans: list[Plan], index: Index, share: float) -> bool:
@@ -164,7 +167,13 @@ def prefilter(
         if output == "text" and covers(plans, found, bypass_at):
             return docs.select("doc_id", "body").withColumn("n_links", F.lit(0).cast("bigint"))
         lists = [lists_of(p, found) for p in plans]
-        found, docs = narrowed(plans, lists, found, docs)
+        if not any(min(own) for own in lists) and output == "text":  # some step of every plan has no list at all
+            return nothing(docs.select("doc_id", "body").withColumn("n_links", F.lit(0).cast("bigint")))
+        found, docs, few = narrowed(plans, lists, found, docs)
+        if few and output in ("text", "events") and (docs.agg(F.max(F.octet_length("body"))).first()[0] or 0) <= SMALL:
+            if output == "events":
+                return events_few(docs, plans, markup=found.markup)
+            return reduced_few(docs, plans, markup=found.markup, bypass_at=bypass_at)
         nodes = found.nodes.drop("attrs")
         roots, stubs, whole = [], [], []
         for plan, own in zip(plans, lists, strict=True):
@@ -178,6 +187,7 @@ def prefilter(
         kept = kept_nodes(top, nodes, [s.select(*place) for s in stubs], [w.select(*place) for w in whole], segment=segment)
         if output == "nodes":
             return kept
+        kept, top = written(kept, "kept"), written(top, "top")  # each is read several times below
         if output == "split":
             return split_documents(docs, kept, markup=found.markup, segment=segment)
         links = external_links(kept, nodes)
