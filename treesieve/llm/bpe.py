@@ -232,8 +232,9 @@ def encode_documents(docs: DataFrame, *, text_col: str = "text", path: str | Non
 
     Cases: a null or empty text has no tokens and decodes to the empty text.
     Repeated rows are encoded alike; an empty table gives an empty one.
-    Columns of the input with the result's names give way.  Parts between two
-    white spaces longer than 256 bytes are encoded without being remembered.
+    Columns of the input with the result's names give way.  Pre-tokens
+    longer than 256 characters are encoded without being remembered, and very
+    long texts are values within a row.
     """
     docs = without(docs, "n_tokens", "ids", "decoded")
     rows = docs.withColumn("__bpe", encoded(whole_text(text_col), path))

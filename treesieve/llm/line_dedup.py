@@ -48,7 +48,8 @@ def drop_repeated_lines(
     Rows that repeat an id count as one document, and each keeps or loses its
     own lines.  Rows with a null id count as no document and never keep a
     repeated line.  Columns of the input named n_lines or n_dropped give way;
-    all others pass through.  An empty table gives an empty one.
+    all others pass through.  Very long texts are arrays of lines within a row.
+    An empty table gives an empty one.
     """
     docs = without(docs, "n_lines", "n_dropped")
     lines = line_keys(docs, id_col, text_col, min_chars)

@@ -97,8 +97,8 @@ def ledger(docs: DataFrame, *, text_col: str = "text") -> DataFrame:
     """docs with a column for each measure, and fail_bits.
 
     One pass, no shuffle.  Cases: a null or empty text has zero of everything
-    and fails the rule on few words only.  Repeated rows are judged alike; an
-    empty table gives an empty ledger.  Columns of the input with the names of
+    and fails the rule on few words only.  Repeated rows are judged alike, very
+    long texts whole, one at a time; an empty table gives an empty ledger.  Columns of the input with the names of
     measures or fail_bits give way; all others pass through.
     """
     docs = without(docs, *MEASURES, "fail_bits")

@@ -414,7 +414,8 @@ def near_duplicates(
 
     Cases: null and empty texts have the fingerprint zero and link like any
     other.  Repeated rows give a row each.  A null id never names a component
-    unless all of its members' ids are null.  An empty table gives no rows.
+    unless all of its members' ids are null.  Very long texts are read whole,
+    their shingles counted in parts.  An empty table gives no rows.
     """
     rows = docs.select(F.col(id_col).alias("id"), fingerprints(whole_text(text_col), shingle, seed).alias("fp"), *keep)
     rows = materialize(rows, "simhash")
