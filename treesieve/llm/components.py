@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_path, new_path
+from .common import drop_path, new_path, shuffles_given_back
 
 
 def _least(links: DataFrame, by: str, other: str) -> DataFrame:
@@ -42,12 +42,14 @@ def connected_components(links: DataFrame, a: str = "a", b: str = "b", *, most_r
     """
     spark = links.sparkSession
     path = new_path(spark, "links")
-    links.select(F.col(a).cast("bigint").alias("a"), F.col(b).cast("bigint").alias("b")).where("a <> b").distinct().write.parquet(path)
+    with shuffles_given_back(spark):
+        links.select(F.col(a).cast("bigint").alias("a"), F.col(b).cast("bigint").alias("b")).where("a <> b").distinct().write.parquet(path)
     now = spark.read.schema("a bigint, b bigint").parquet(path)
     mark = None
     for _ in range(most_rounds):
         following = new_path(spark, "links")
-        _small_star(_large_star(now)).write.parquet(following)
+        with shuffles_given_back(spark):
+            _small_star(_large_star(now)).write.parquet(following)
         drop_path(spark, path)
         path, now = following, spark.read.schema("a bigint, b bigint").parquet(following)
         seen = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
